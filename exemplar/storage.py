@@ -2,12 +2,22 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+def importable(spark: SparkSession) -> SparkSession:
+    """Let the Python workers of this session import the package from where the driver has it."""
+    root, env = str(Path(__file__).resolve().parents[1]), spark.sparkContext.environment
+    if root not in (have := env.get("PYTHONPATH", "").split(os.pathsep)):
+        env["PYTHONPATH"] = os.pathsep.join(x for x in [root, *have] if x)
+    return spark
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The session's ``spark.checkpoint.dir``; only where it is unset (tests), a temporary folder of this machine."""
     path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
@@ -24,7 +34,7 @@ def materialize(df: DataFrame, label: str = "table") -> DataFrame:
 
     The written table survives the loss of any executor. Its path is kept in ``_exemplar_path`` for :func:`release`.
     """
-    spark = df.sparkSession
+    spark = importable(df.sparkSession)
     path = f"{shared_dir(spark)}/exemplar-{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)

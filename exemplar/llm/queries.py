@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from exemplar.llm.bpe import op3_bpe
 from exemplar.llm.minmax_dedup import op9_minmax_dedup
+from exemplar.llm.packing import op5_best_fit_packing
 
 QUERIES = {
+    "op3_bpe": op3_bpe,
+    "op5_best_fit_packing": op5_best_fit_packing,
     "op9_minmax_dedup": op9_minmax_dedup,
 }
 ORACLES: dict[str, str] = {}

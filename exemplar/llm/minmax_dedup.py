@@ -6,8 +6,13 @@ Groups of ``rows`` values are the bands; documents that agree on a band are cand
 their full sets, and components are the classes of confirmed links.
 
 No bucket emits all its pairs. Documents with equal sets are one class from the start. Each bucket links its members
-to its smallest one; only members that this leaves in different components are compared across, so every candidate
-pair is either compared or already joined by confirmed links.
+to its smallest one. Members that this leaves in different components get ``FINE`` bands, each of more rows, and those
+that share one of these too are compared across components. Documents with only a passage in common share many coarse
+buckets and hardly a fine one, so what is compared grows with the links and not with the square of a passage's copies.
+
+A pair at the threshold shares no coarse band with a probability of 5e-6 and no fine one with 1e-5. Before full sets
+are moved, the last bytes of the signatures must agree in ``AGREE`` places, which such a pair misses by six standard
+deviations.
 """
 
 from __future__ import annotations
@@ -25,6 +30,10 @@ from exemplar.operators.graph import connected_components
 from exemplar.storage import importable, materialize, release
 
 PERMUTATIONS, ROWS = 64, 4
+#: Orders and rows of the bands that are used within buckets of several components.
+FINE = 280, 7
+#: Of 128 places of two signatures; 96 agree on average at a similarity of 75 per cent, with a deviation of 4.9.
+AGREE = 66
 THRESHOLD = 75  # per cent
 
 
@@ -39,33 +48,69 @@ def min_max_signature(hashes: np.ndarray, factors: np.ndarray) -> np.ndarray:
     return np.stack([low, high], axis=1).ravel()
 
 
-def _signatures(permutations: int, rows: int, seed: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        factors = random_words(permutations, seed) | U(1)
-        steps = random_words(rows, seed + 1) | U(1)
+class Banding:
+    """Signatures of sets and the keys of their bands."""
+
+    def __init__(self, permutations: int, rows: int, seed: int):
+        self.factors = random_words(permutations, seed) | U(1)
+        self.steps = random_words(rows, seed + 1) | U(1)
         n_bands = 2 * permutations // rows
         # Values of one band come from as many different orders as it has rows.
-        spread = np.arange(n_bands * rows).reshape(rows, n_bands).T
-        marks = random_words(n_bands, seed + 2)
+        self.spread = np.arange(n_bands * rows).reshape(rows, n_bands).T
+        self.marks = random_words(n_bands, seed + 2)
+
+    def __call__(self, hashes: np.ndarray) -> tuple[np.ndarray, bytes]:
+        values = min_max_signature(hashes, self.factors)
+        keys = mix((mix(values[self.spread]) * self.steps[None, :]).sum(axis=1, dtype=np.uint64) ^ self.marks)
+        return keys.astype(np.int64), mix(values).astype(np.uint8).tobytes()
+
+
+def _lists(arrays: list[np.ndarray]) -> pa.Array:
+    ends = np.cumsum([0, *map(len, arrays)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(arrays).view(np.int64) if arrays else np.zeros(0, np.int64)))
+
+
+def _signatures(permutations: int, rows: int, seed: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        banding = Banding(permutations, rows, seed)
         for batch in batches:
             data, bounds = text_bytes(batch.column(1))
-            sizes, first, second, bands = [], [], [], []
+            sizes, first, second, bands, sketches = [], [], [], [], []
             for i, j in pieces(bounds):
                 for s in shingles(data[bounds[i] : bounds[j]], bounds[i : j + 1] - bounds[i]):
                     sizes.append(len(s))
                     first.append(int(s.sum().astype(np.int64)))
                     second.append(int(mix(s ^ U(seed)).sum().astype(np.int64)))
-                    if len(s):
-                        values = min_max_signature(s, factors)[spread]
-                        bands.append(mix((mix(values) * steps[None, :]).sum(axis=1, dtype=np.uint64) ^ marks).astype(np.int64))
-                    else:
-                        bands.append(np.zeros(0, np.int64))
-            ends = np.cumsum([0, *map(len, bands)]).astype(np.int32)
-            flat = pa.array(np.concatenate(bands) if bands else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(first, pa.int64()), pa.array(second, pa.int64()), pa.ListArray.from_arrays(pa.array(ends), flat)],
-                ["doc_id", "n_shingles", "h1", "h2", "bands"],
-            )
+                    keys, sketch = banding(s) if len(s) else (np.zeros(0, np.int64), b"")
+                    bands.append(keys)
+                    sketches.append(sketch)
+            counts = [pa.array(x, pa.int64()) for x in (sizes, first, second)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *counts, _lists(bands), pa.array(sketches, pa.binary())], ["doc_id", "n_shingles", "h1", "h2", "bands", "sketch"])
+
+    return run
+
+
+def _fine_bands(permutations: int, rows: int, seed: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        banding = Banding(permutations, rows, seed)
+        for batch in batches:
+            sets = batch.column(3)
+            flat, ends = sets.flatten().to_numpy(zero_copy_only=False).view(np.uint64), np.cumsum([0, *sets.value_lengths().to_pylist()])
+            keys = [banding(flat[a:b])[0] for a, b in zip(ends[:-1], ends[1:])]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], _lists(keys)], ["node", "n", "component", "bands"])
+
+    return run
+
+
+def _alike(least: int):
+    """Pairs whose sketches agree in ``least`` places."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (text_bytes(batch.column(k))[0] for k in (4, 5))
+            if batch.num_rows:
+                same = (x == y).reshape(batch.num_rows, -1).sum(axis=1) >= least
+                yield batch.select([0, 1, 2, 3]).filter(pa.array(same))
 
     return run
 
@@ -80,15 +125,15 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.ListArray.from_arrays(pa.array(ends), flat)], ["id", "set"])
 
 
-def _confirmed(pairs: DataFrame, texts: DataFrame, threshold: int) -> DataFrame:
-    """The pairs ``(a, na, b, nb)`` whose full sets agree; sets are made for the documents of the pairs only."""
-    ids = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
-    sets = materialize(texts.join(ids, "doc_id", "left_semi").select("doc_id", "text").mapInArrow(_sets, "id long, set array<long>").dropDuplicates(["id"]), "sets")
-    with_b = pairs.join(sets.select(F.col("id").alias("b"), F.col("set").alias("sb")), "b")
-    both = with_b.join(sets.select(F.col("id").alias("a"), F.col("set").alias("sa")), "a")
+def _confirmed(pairs: DataFrame, sketches: DataFrame, sets: DataFrame, threshold: int, agree: int) -> DataFrame:
+    """The pairs ``(a, na, b, nb)`` whose full sets agree; sets move only where the sketches do."""
+    near = pairs.join(sketches.select(F.col("rep").alias("b"), F.col("sketch").alias("kb")), "b")
+    near = near.join(sketches.select(F.col("rep").alias("a"), F.col("sketch").alias("ka")), "a")
+    near = materialize(near.select("a", "na", "b", "nb", "ka", "kb").mapInArrow(_alike(agree), "a long, na long, b long, nb long"), "near")
+    both = near.join(sets.select(F.col("id").alias("b"), F.col("set").alias("sb")), "b").join(sets.select(F.col("id").alias("a"), F.col("set").alias("sa")), "a")
     inter = F.size(F.array_intersect("sa", "sb"))
     out = materialize(both.select("a", "b", (F.lit(100) * inter >= F.lit(threshold) * (F.col("na") + F.col("nb") - inter)).alias("ok")).where("ok").select("a", "b"), "links")
-    release(sets)
+    release(near)
     return out
 
 
@@ -101,27 +146,37 @@ def near_duplicates(docs: DataFrame, permutations: int = PERMUTATIONS, rows: int
     """
     importable(docs.sparkSession)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = materialize(base.mapInArrow(_signatures(permutations, rows, seed), "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>"), "signatures")
+    agree = AGREE * permutations // PERMUTATIONS
+    signed = materialize(base.mapInArrow(_signatures(permutations, rows, seed), "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>, sketch binary"), "signatures")
     # Documents with equal sets are one class, under its smallest member.
     classes = materialize(signed.where("n_shingles > 0").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("rep")), "classes")
     heads = signed.join(classes.select("rep"), F.col("doc_id") == F.col("rep"), "left_semi")
-    cells = heads.dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), F.explode("bands").alias("cell"))
+    heads = heads.select(F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bands", "sketch").dropDuplicates(["rep"])
+    cells = heads.select("rep", "n", F.explode("bands").alias("cell"))
     leaders = cells.groupBy("cell").agg(F.min(F.struct("rep", "n")).alias("top"), F.count("*").alias("members")).where("members > 1")
-    filled = materialize(cells.join(leaders.select("cell", "top.*").withColumnsRenamed({"rep": "a", "n": "na"}), "cell").select("cell", "a", "na", F.col("rep").alias("b"), F.col("n").alias("nb")), "cells")
+    leaders = leaders.select("cell", F.col("top.rep").alias("a"), F.col("top.n").alias("na"))
+    filled = materialize(cells.join(leaders, "cell").select("cell", "a", "na", F.col("rep").alias("b"), F.col("n").alias("nb")), "cells")
     near_size = F.lit(100) * F.least("na", "nb") >= F.lit(threshold) * F.greatest("na", "nb")
-    star = filled.where("a <> b").where(near_size).select("a", "na", "b", "nb").distinct()
-    links = _confirmed(materialize(star, "star"), base, threshold)
+    star = materialize(filled.where("a <> b").where(near_size).select("a", "na", "b", "nb").distinct(), "star")
+    members = filled.select(F.col("b").alias("doc_id")).distinct()
+    sets = materialize(base.join(members, "doc_id", "left_semi").mapInArrow(_sets, "id long, set array<long>"), "sets")
+    sketches = heads.select("rep", "sketch")
+    links = _confirmed(star, sketches, sets, threshold, agree)
     parts = materialize(connected_components(links, "a", "b"), "parts")
-    # Members of one bucket that are still apart are compared across the components.
+    # Members of one bucket that are still apart are compared across the components, where they share a fine band.
     own = filled.select("cell", F.col("b").alias("node"), F.col("nb").alias("n")).join(parts, "node", "left").withColumn("component", F.coalesce("component", "node"))
     mixed = own.groupBy("cell").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("cell")
-    own = materialize(own.join(mixed, "cell", "left_semi"), "apart")
+    apart = own.join(mixed, "cell", "left_semi").select("node", "n", "component").distinct()
+    fine = apart.join(sets, apart.node == sets.id).select("node", "n", "component", "set").mapInArrow(_fine_bands(*FINE, seed + 7), "node long, n long, component long, bands array<long>")
+    fine = materialize(fine.select("node", "n", "component", F.explode("bands").alias("cell")), "fine")
+    mixed = fine.groupBy("cell").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("cell")
+    own = materialize(fine.join(mixed, "cell", "left_semi"), "apart")
     left = own.select("cell", F.col("node").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
     right = own.select("cell", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-    across = left.join(right, "cell").where("ca < cb").where(near_size).select("a", "na", "b", "nb").distinct()
-    more = _confirmed(materialize(across, "across"), base, threshold)
+    across = materialize(left.join(right, "cell").where("ca < cb").where(near_size).select("a", "na", "b", "nb").distinct(), "across")
+    more = _confirmed(across, sketches, sets, threshold, agree)
     joined = materialize(connected_components(links.unionByName(more), "a", "b"), "components")
-    release(filled, parts, own)
+    release(filled, star, sets, parts, fine, own, across)
     full = (
         signed.select("doc_id", "n_shingles", "h1", "h2")
         .join(classes.select("h1", "h2", F.col("n_shingles").alias("n"), "rep"), ["h1", "h2"], "left")

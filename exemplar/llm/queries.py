@@ -5,11 +5,13 @@ from __future__ import annotations
 from exemplar.llm.bpe import op3_bpe
 from exemplar.llm.minmax_dedup import op9_minmax_dedup
 from exemplar.llm.packing import op5_best_fit_packing
+from exemplar.llm.quality_rules import op4_quality_rules
 from exemplar.llm.suffix_dedup import op2_suffix_dedup
 
 QUERIES = {
     "op2_suffix_dedup": op2_suffix_dedup,
     "op3_bpe": op3_bpe,
+    "op4_quality_rules": op4_quality_rules,
     "op5_best_fit_packing": op5_best_fit_packing,
     "op9_minmax_dedup": op9_minmax_dedup,
 }

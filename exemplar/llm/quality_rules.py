@@ -91,8 +91,9 @@ def statistics(docs: DataFrame, text: str = "text", window: int = WINDOW) -> Dat
     repeated = F.when(m > 0, F.aggregate(F.when(m > 1, gaps).otherwise(F.array().cast("array<int>")), F.lit(window), lambda s, x: s + x)).otherwise(0)
     lines = F.size("_lines")
     n_words = F.size("_words").cast("long")
+    made = {*FEATURES, "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines"}
     df = df.select(
-        *docs.columns,
+        *[c for c in docs.columns if c.lower() not in made],
         n_words.alias("n_words"),
         F.length(F.array_join("_words", "")).cast("long").alias("word_chars"),
         F.length(F.regexp_replace("_t", f"[^{SYMBOLS}]+", "")).cast("long").alias("n_symbols"),
@@ -230,7 +231,7 @@ def judge(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED) -> Data
 
     Null and empty texts have no words and fail the base rule. Each row is judged by itself, so repeated rows get equal
     verdicts. Without usable labels every text that passes the base rule is kept. Columns of ``docs`` whose names clash
-    with a statistic must be renamed before; ``op4`` and the pipeline pass doc_id and text only.
+    with a statistic are replaced by it.
     """
     rules = learn(labelled_rows(docs, labels, limit))
     scored = statistics(docs)

@@ -3,9 +3,12 @@
 from __future__ import annotations
 
 from exemplar.llm.bpe import op3_bpe
+from exemplar.llm.kd_sharding import op8_kd_sharding
 from exemplar.llm.minmax_dedup import op9_minmax_dedup
 from exemplar.llm.packing import op5_best_fit_packing
+from exemplar.llm.pii import op10_pii
 from exemplar.llm.quality_rules import op4_quality_rules
+from exemplar.llm.secrets import op7_secret_scan
 from exemplar.llm.suffix_dedup import op2_suffix_dedup
 
 QUERIES = {
@@ -13,6 +16,9 @@ QUERIES = {
     "op3_bpe": op3_bpe,
     "op4_quality_rules": op4_quality_rules,
     "op5_best_fit_packing": op5_best_fit_packing,
+    "op7_secret_scan": op7_secret_scan,
+    "op8_kd_sharding": op8_kd_sharding,
     "op9_minmax_dedup": op9_minmax_dedup,
+    "op10_pii": op10_pii,
 }
 ORACLES: dict[str, str] = {}

@@ -32,6 +32,8 @@ from exemplar.storage import importable, materialize, release
 PERMUTATIONS, ROWS = 64, 4
 #: Orders and rows of the bands that are used within buckets of several components.
 FINE = 280, 7
+#: Classes of shingles by which the overlap of two sets is bounded before they are paired.
+PARTS = 128
 #: Of 128 places of two signatures; 96 agree on average at a similarity of 75 per cent, with a deviation of 4.9.
 AGREE = 66
 THRESHOLD = 75  # per cent
@@ -91,13 +93,25 @@ def _signatures(permutations: int, rows: int, seed: int):
 
 
 def _fine_bands(permutations: int, rows: int, seed: int):
+    """Fine bands of each set, the number of its shingles that another set has too, and how many of those fall into each
+    of ``PARTS`` classes: what two sets have in common is at most the sum of the smaller counts."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         banding = Banding(permutations, rows, seed)
         for batch in batches:
-            sets = batch.column(3)
-            flat, ends = sets.flatten().to_numpy(zero_copy_only=False).view(np.uint64), np.cumsum([0, *sets.value_lengths().to_pylist()])
-            keys = [banding(flat[a:b])[0] for a, b in zip(ends[:-1], ends[1:])]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], _lists(keys)], ["node", "n", "component", "bands"])
+            both = []
+            for column in (batch.column(3), batch.column(4)):
+                ends = np.cumsum([0, *(x or 0 for x in column.value_lengths().to_pylist())])
+                both.append((column.flatten().to_numpy(zero_copy_only=False).view(np.uint64), ends))
+            (flat, ends), (alone, at) = both
+            keys, counts, profiles = [], [], []
+            for i in range(batch.num_rows):
+                own = flat[ends[i] : ends[i + 1]]
+                keys.append(banding(own)[0])
+                shared = own[~np.isin(own, alone[at[i] : at[i + 1]])]
+                counts.append(len(shared))
+                profiles.append(np.bincount((shared % U(PARTS)).astype(np.int64), minlength=PARTS))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(counts, pa.int64()), _lists(profiles), _lists(keys)], ["node", "n", "component", "shared", "profile", "bands"])
 
     return run
 
@@ -167,16 +181,24 @@ def near_duplicates(docs: DataFrame, permutations: int = PERMUTATIONS, rows: int
     own = filled.select("cell", F.col("b").alias("node"), F.col("nb").alias("n")).join(parts, "node", "left").withColumn("component", F.coalesce("component", "node"))
     mixed = own.groupBy("cell").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("cell")
     apart = own.join(mixed, "cell", "left_semi").select("node", "n", "component").distinct()
-    fine = apart.join(sets, apart.node == sets.id).select("node", "n", "component", "set").mapInArrow(_fine_bands(*FINE, seed + 7), "node long, n long, component long, bands array<long>")
-    fine = materialize(fine.select("node", "n", "component", F.explode("bands").alias("cell")), "fine")
-    mixed = fine.groupBy("cell").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("cell")
-    own = materialize(fine.join(mixed, "cell", "left_semi"), "apart")
-    left = own.select("cell", F.col("node").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    right = own.select("cell", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-    across = materialize(left.join(right, "cell").where("ca < cb").where(near_size).select("a", "na", "b", "nb").distinct(), "across")
+    held = materialize(apart.join(sets, apart.node == sets.id).select("node", "n", "component", "set"), "held")
+    # Shingles that no other of these sets has are in no overlap.
+    alone = held.select("node", F.explode("set").alias("s")).groupBy("s").agg(F.count("*").alias("k"), F.min("node").alias("node")).where("k = 1")
+    alone = alone.groupBy("node").agg(F.collect_list("s").alias("alone"))
+    fine = held.join(alone, "node", "left").select("node", "n", "component", "set", F.coalesce("alone", F.array().cast("array<long>")).alias("alone"))
+    fine = materialize(fine.mapInArrow(_fine_bands(*FINE, seed + 7), "node long, n long, component long, shared long, profile array<long>, bands array<long>"), "fine")
+    banded = fine.select("node", "component", F.explode("bands").alias("cell"))
+    mixed = banded.groupBy("cell").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("cell")
+    own = banded.join(mixed, "cell", "left_semi").join(fine.select("node", "n", "shared", "profile"), "node")
+    own = materialize(own, "apart")
+    left, right = (own.select("cell", *[F.col(c).alias(x + c) for c in ("node", "n", "component", "shared", "profile")]) for x in "ab")
+    reach = lambda most: F.lit(100) * most >= F.lit(threshold) * (F.col("an") + F.col("bn") - most)
+    overlap = F.aggregate(F.zip_with("aprofile", "bprofile", lambda x, y: F.least(x, y)), F.lit(0).cast("long"), lambda s, x: s + x)
+    met = left.join(right.withColumnRenamed("cell", "bcell"), (F.col("cell") == F.col("bcell")) & (F.col("acomponent") < F.col("bcomponent")) & reach(F.least("ashared", "bshared")) & reach(overlap))
+    across = materialize(met.select(F.col("anode").alias("a"), F.col("an").alias("na"), F.col("bnode").alias("b"), F.col("bn").alias("nb")).distinct(), "across")
     more = _confirmed(across, sketches, sets, threshold, agree)
     joined = materialize(connected_components(links.unionByName(more), "a", "b"), "components")
-    release(filled, star, sets, parts, fine, own, across)
+    release(filled, star, sets, parts, held, fine, own, across)
     full = (
         signed.select("doc_id", "n_shingles", "h1", "h2")
         .join(classes.select("h1", "h2", F.col("n_shingles").alias("n"), "rep"), ["h1", "h2"], "left")

@@ -9,6 +9,7 @@ into one nested ``CASE WHEN``.
 
 from __future__ import annotations
 
+import bisect
 import math
 from typing import NamedTuple
 
@@ -54,9 +55,14 @@ def _text(text: str) -> Column:
     return F.coalesce(F.col(text).cast("string"), F.lit(""))
 
 
+def _let(value: Column, body) -> Column:
+    """``body`` of a value that is worked out once, however often it is used."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
 def _pairs(a: Column, shift: int) -> Column:
-    """Each element hashed with the one ``shift`` places on."""
-    return F.zip_with(F.slice(a, 1, F.greatest(F.size(a) - shift, F.lit(0))), F.slice(a, F.lit(1 + shift), F.greatest(F.size(a) - shift, F.lit(0))), lambda x, y: F.xxhash64(x, y))
+    """Each element hashed with the one ``shift`` places on; the last ``shift`` elements have none."""
+    return _let(a, lambda x: F.zip_with(x, F.slice(x, F.lit(1 + shift), F.lit(1 << 28)), lambda u, v: F.xxhash64(u, v)))
 
 
 def statistics(docs: DataFrame, text: str = "text", window: int = WINDOW) -> DataFrame:
@@ -73,7 +79,7 @@ def statistics(docs: DataFrame, text: str = "text", window: int = WINDOW) -> Dat
     hashed = F.transform("_words", lambda w: F.xxhash64(w))
     for s in steps:
         hashed = _pairs(hashed, s)
-    df = df.withColumn("_h", hashed)
+    df = df.withColumn("_h", F.when(F.size("_words") >= window, F.slice(hashed, F.lit(1), F.size("_words") - (window - 1))).otherwise(F.array().cast("array<bigint>")))
     df = df.withColumn(
         "_at",
         F.when(
@@ -151,12 +157,17 @@ def grow(rows: list[dict], features: tuple[str, ...], longest: int = 4) -> Rule:
             break
         best, top = None, 1e-9
         for f in features:
-            for value in _cuts([r[f] for r in rows]):
-                for above in (True, False):
-                    c = Condition(f, above, value)
-                    gain = _gain(_count([r for r in rows if c.holds(r)]), now)
+            ordered = sorted((r[f], r["bad"]) for r in rows)
+            values, bad = [v for v, _ in ordered], [0]
+            for _, x in ordered:
+                bad.append(bad[-1] + x)
+            for value in _cuts(values):
+                k = bisect.bisect_right(values, value)
+                below = bad[k], k - bad[k]
+                for above, covered in ((True, (now[0] - below[0], now[1] - below[1])), (False, below)):
+                    gain = _gain(covered, now)
                     if gain > top:
-                        best, top = c, gain
+                        best, top = Condition(f, above, value), gain
         if best is None:
             break
         conditions.append(best)
@@ -220,8 +231,8 @@ def labelled_rows(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELLED)
     chosen = labels.where("doc_id is not null and quality is not null").groupBy(F.col("doc_id").cast("long").alias("_id")).agg(F.min("quality").alias("_quality"))
     chosen = chosen.orderBy(F.xxhash64(F.lit("labels"), "_id"), "_id").limit(limit)
     texts = docs.select(F.col("doc_id").cast("long").alias("_doc"), F.col("text")).join(F.broadcast(chosen), F.col("_doc") == F.col("_id"))
-    stats = statistics(texts).where(~base_failed())
-    rows = [r.asDict() for r in stats.select("_doc", "_quality", *FEATURES).collect()]
+    stats = statistics(texts).withColumn("_failed", base_failed())
+    rows = [r.asDict() for r in stats.select("_doc", "_quality", "_failed", *FEATURES).collect() if not r["_failed"]]
     rows.sort(key=lambda r: (hash((r["_doc"] * 2654435761) % 2**32), r["_doc"]))
     return [{f: float(r[f]) for f in FEATURES} | {"bad": int(r["_quality"] == 0)} for r in rows]
 
@@ -248,5 +259,6 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents that the rules reject go."""
     slim = docs.select(F.col("doc_id"), F.col("text"), F.struct(*docs.columns).alias("_row"))
     rules = learn(labelled_rows(docs, table(spark, sf_dir, "labels")))
-    scored = statistics(slim).where(~base_failed() & verdict(rules))
-    return scored.select("_row.*")
+    # The row number keeps the optimiser from repeating the statistics inside the filter.
+    scored = statistics(slim).withColumn("_kept", ~base_failed() & verdict(rules)).withColumn("_at", F.monotonically_increasing_id())
+    return scored.where(F.col("_kept") & (F.col("_at") >= 0)).select("_row.*")

@@ -29,6 +29,8 @@ from exemplar.llm.textbytes import CHUNK, U, Prefix, mix, pieces, random_words,
 from exemplar.storage import importable, materialize, n_shuffle, release
 
 WIDTH, GRAM = 100, 40
+#: Bytes of text whose runs are compared and sent on at a time.
+FLUSH = 12 << 20
 _OTHER = random_words(256, 23)
 _RUN = np.dtype([("g", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("n", "<i2"), ("at", "<i2")])
 _SPAN = np.dtype([("start", "<i8"), ("end", "<i8")])
@@ -82,33 +84,39 @@ def _anchors(width: int, gram: int, buckets: int):
         for batch in batches:
             data, bounds = text_bytes(batch.column(1))
             ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-            found = []
+            found, held = [], 0
             for own, texts in _long_pieces(bounds, width):
                 got = list(runs_of(data[own[0] : own[-1]], own - own[0], width, gram))
                 got[1] = got[1] + (own[:-1] - bounds[texts])[got[0]]
                 got[0] = texts[got[0]]
                 found.append(got)
-            if not found:
-                continue
-            doc, start, n, at, g, c1, c2 = (np.concatenate(x) for x in zip(*found))
-            # Equal runs of this batch: the earliest in (document, start) goes on.
-            order = np.lexsort((start, ids[doc], n, at, c2, c1))
-            same = np.zeros(len(order), bool)
-            x, y = order[1:], order[:-1]
-            same[1:] = (c1[x] == c1[y]) & (c2[x] == c2[y]) & (n[x] == n[y]) & (at[x] == at[y])
-            # A repeated row is the same place, not a later one.
-            lead = order[np.maximum.accumulate(np.where(same, 0, np.arange(len(order))))] if len(order) else order
-            later = same & ((ids[doc[order]] != ids[doc[lead]]) | (start[order] != start[lead]))
-            gone, left = order[later], order[~same]
-            out = np.zeros(len(left), _RUN)
-            out["g"], out["doc"], out["start"], out["n"], out["at"] = g[left], ids[doc[left]], start[left], n[left], at[left]
-            part = (out["g"] >> U(20)) % U(buckets)
-            by = np.argsort(part, kind="stable")
-            out, part = out[by], part[by]
-            cuts = np.append(np.flatnonzero(np.diff(part, prepend=part[:1] - 1) if len(part) else part), len(part))
-            rows = [("run", int(part[a]), out[a:b].tobytes()) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())]
-            rows += [("gone", d, b) for d, b in _by_doc(ids[doc[gone]], start[gone], start[gone] + n[gone] - 1 + width)]
-            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.binary()))], ["kind", "key", "data"])
+                held += int(own[-1] - own[0])
+                if held > FLUSH:
+                    yield packed(ids, found)
+                    found, held = [], 0
+            if found:
+                yield packed(ids, found)
+
+    def packed(ids: np.ndarray, found: list[list[np.ndarray]]) -> pa.RecordBatch:
+        doc, start, n, at, g, c1, c2 = (np.concatenate(x) for x in zip(*found))
+        # Equal runs of these texts: the earliest in (document, start) goes on.
+        order = np.lexsort((start, ids[doc], n, at, c2, c1))
+        same = np.zeros(len(order), bool)
+        x, y = order[1:], order[:-1]
+        same[1:] = (c1[x] == c1[y]) & (c2[x] == c2[y]) & (n[x] == n[y]) & (at[x] == at[y])
+        # A repeated row is the same place, not a later one.
+        lead = order[np.maximum.accumulate(np.where(same, 0, np.arange(len(order))))] if len(order) else order
+        later = same & ((ids[doc[order]] != ids[doc[lead]]) | (start[order] != start[lead]))
+        gone, left = order[later], order[~same]
+        out = np.zeros(len(left), _RUN)
+        out["g"], out["doc"], out["start"], out["n"], out["at"] = g[left], ids[doc[left]], start[left], n[left], at[left]
+        part = (out["g"] >> U(20)) % U(buckets)
+        by = np.argsort(part, kind="stable")
+        out, part = out[by], part[by]
+        cuts = np.append(np.flatnonzero(np.diff(part, prepend=part[:1] - 1) if len(part) else part), len(part))
+        rows = [("run", int(part[a]), out[a:b].tobytes()) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())]
+        rows += [("gone", d, b) for d, b in _by_doc(ids[doc[gone]], start[gone], start[gone] + n[gone] - 1 + width)]
+        return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.binary()))], ["kind", "key", "data"])
 
     return run
 

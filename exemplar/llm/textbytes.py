@@ -12,7 +12,7 @@ U = np.uint64
 SPACE = np.zeros(256, bool)
 SPACE[[32, 9, 10, 11, 12, 13]] = True
 #: Texts are worked on in pieces of about so many bytes, which bounds the memory of a task.
-CHUNK = 2 << 20
+CHUNK = 1 << 20
 
 
 def random_words(n: int, seed: int) -> np.ndarray:

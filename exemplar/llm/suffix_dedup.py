@@ -33,6 +33,7 @@ WIDTH, GRAM = 100, 40
 FLUSH = 12 << 20
 _OTHER = random_words(256, 23)
 _RUN = np.dtype([("g", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("n", "<i2"), ("at", "<i2")])
+_WINDOW = np.dtype([("f1", "<u8"), ("f2", "<u8"), ("doc", "<i8"), ("start", "<i8")])
 _SPAN = np.dtype([("start", "<i8"), ("end", "<i8")])
 
 
@@ -251,8 +252,9 @@ def _agree(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.where(unlike.any(axis=1), unlike.argmax(axis=1), a.shape[1])
 
 
-def _sorted_bucket(width: int, gram: int, pairs_up_to: int = 6):
-    """Sort one bucket of suffixes; rows ``gone`` are repeated spans, rows ``edge`` windows to compare across buckets."""
+def _sorted_bucket(width: int, gram: int, parts: int, pairs_up_to: int = 6):
+    """Sort one bucket of suffixes; rows ``gone`` are repeated spans by document, rows ``edge`` packed windows to compare
+    across buckets, by a part of their fingerprint."""
     span = width - gram
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -308,7 +310,7 @@ def _sorted_bucket(width: int, gram: int, pairs_up_to: int = 6):
                     ok = (least <= most) & ((doc[i] != doc[j]) | (start[i] + ln[i] != start[j] + ln[j]))
                     remove(j[ok], (ln[j] - most)[ok], (ln[j] - least)[ok])
         wide = np.flatnonzero(count > pairs_up_to)
-        rows = []
+        edges = []
         for k in np.union1d(wide, np.flatnonzero(at_edge)):
             members = one[first[k] : first[k] + count[k]]
             d_doc, d_start, f1, f2 = _windows(members, right, left, ln, n, doc, start, width)
@@ -322,17 +324,17 @@ def _sorted_bucket(width: int, gram: int, pairs_up_to: int = 6):
             gone_end.append(d_start[o[later]] + width)
             if at_edge[k]:
                 o = o[~same]
-                edge = np.stack([f1[o].astype(np.int64), f2[o].astype(np.int64), d_doc[o], d_start[o]], axis=1)
-                rows.append(edge)
-        for d, b in _by_doc(np.concatenate(gone_doc), np.concatenate(gone_start), np.concatenate(gone_end)):
-            rows.append(("gone", d, b))
-        spans = [r for r in rows if isinstance(r, tuple)]
-        edges = np.concatenate([r for r in rows if not isinstance(r, tuple)] or [np.zeros((0, 4), np.int64)])
-        kinds = pa.array(["gone"] * len(spans) + ["edge"] * len(edges), pa.string())
-        keys = pa.array(np.concatenate([np.array([r[1] for r in spans], np.int64), edges[:, 2]]), pa.int64())
-        blobs = pa.array([r[2] for r in spans] + [None] * len(edges), pa.binary())
-        extra = [pa.array(np.concatenate([np.zeros(len(spans), np.int64), edges[:, k]]), pa.int64()) for k in (3, 0, 1)]
-        yield pa.RecordBatch.from_arrays([kinds, keys, blobs, *extra], ["kind", "key", "data", "start", "f1", "f2"])
+                own = np.zeros(len(o), _WINDOW)
+                own["f1"], own["f2"], own["doc"], own["start"] = f1[o], f2[o], d_doc[o], d_start[o]
+                edges.append(own)
+        rows = [("gone", d, b) for d, b in _by_doc(np.concatenate(gone_doc), np.concatenate(gone_start), np.concatenate(gone_end))]
+        own = np.concatenate(edges)
+        part = (own["f1"] >> U(24)) % U(parts)
+        by = np.argsort(part, kind="stable")
+        own, part = own[by], part[by]
+        cuts = np.append(np.flatnonzero(np.append(True, part[1:] != part[:-1])), len(part))
+        rows += [("edge", int(part[a]), own[a:b].tobytes()) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())]
+        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.binary()))], ["kind", "key", "data"])
 
     return run
 
@@ -352,6 +354,24 @@ def _windows(members, right, left, ln, n, doc, start, width):
     return tuple(np.concatenate(x) for x in zip(*out))
 
 
+def _across(width: int):
+    """Windows of several buckets: all but the earliest of each are repeats."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = np.frombuffer(b"".join(b.as_py() for batch in batches for b in batch.column(1)), _WINDOW)
+        if not len(own):
+            return
+        own = own[np.lexsort((own["start"], own["doc"], own["f2"], own["f1"]))]
+        same = np.zeros(len(own), bool)
+        same[1:] = (own["f1"][1:] == own["f1"][:-1]) & (own["f2"][1:] == own["f2"][:-1])
+        lead = np.maximum.accumulate(np.where(same, 0, np.arange(len(own))))
+        later = own[same & ((own["doc"] != own["doc"][lead]) | (own["start"] != own["start"][lead]))]
+        rows = list(_by_doc(later["doc"].astype(np.int64), later["start"].astype(np.int64), later["start"].astype(np.int64) + width))
+        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.binary())], ["doc_id", "data"])
+
+    return run
+
+
 def _kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Each text without its repeated spans."""
     kinds = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
@@ -402,24 +422,16 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
     shape = "suffix binary, left binary, doc_id long, start long, n short"
     records = materialize(base.join(per_doc, "doc_id").select("doc_id", "text", "runs").mapInArrow(_suffixes(width), shape), "suffixes")
     bucketed = records.repartitionByRange(n, "suffix", "left")
-    result = materialize(bucketed.mapInArrow(_sorted_bucket(width, gram), "kind string, key long, data binary, start long, f1 long, f2 long"), "buckets")
+    result = materialize(bucketed.mapInArrow(_sorted_bucket(width, gram, 2 * n), "kind string, key long, data binary"), "buckets")
     # Windows of tokens at a splitter: the earliest of each stays, from whichever bucket.
-    edge = result.where("kind = 'edge'").select(F.col("key").alias("doc_id"), "start", "f1", "f2")
-    earliest = edge.groupBy("f1", "f2").agg(F.min(F.struct("doc_id", "start")).alias("top"))
-    crossed = edge.join(earliest, ["f1", "f2"]).where("doc_id <> top.doc_id or start <> top.start")
-    packed = crossed.select("doc_id", F.unhex(F.concat(_hex_le("start"), _hex_le(F.col("start") + width))).alias("data"))
-    gone = found.where("kind = 'gone'").select(F.col("key").alias("doc_id"), "data").unionByName(result.where("kind = 'gone'").select(F.col("key").alias("doc_id"), "data")).unionByName(packed)
+    crossed = result.where("kind = 'edge'").select("key", "data").repartition(n, "key").mapInArrow(_across(width), "doc_id long, data binary")
+    local = found.select("kind", "key", "data").unionByName(result).where("kind = 'gone'").select(F.col("key").alias("doc_id"), "data")
+    gone = local.unionByName(crossed)
     out = materialize(gone, "spans")
     release(found, shared, records, result)
     return out
 
 
-def _hex_le(value) -> F.Column:
-    """A long as 16 hexadecimal digits, lowest byte first."""
-    big = F.lpad(F.hex(F.col(value) if isinstance(value, str) else value), 16, "0")
-    return F.concat(*[F.substring(big, 15 - 2 * i, 2) for i in range(8)])
-
-
 def _joined(docs: DataFrame, width: int, gram: int) -> DataFrame:
     spans = repeated_spans(docs, width, gram).groupBy("doc_id").agg(F.collect_list("data").alias("spans"))
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))

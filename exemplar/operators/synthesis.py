@@ -186,11 +186,11 @@ class Search:
         if call is not None:
             out.append(call)
         for name, table in self.mappings.items():
-            # The task is rewritten by the inverse mapping when all outputs are on its right side.
-            if set(goal) <= set(table.values()) and len(table) <= 200:
-                for before in rewrite(goal, table):
-                    if before in self.units:
-                        out.append(Lookup(self.units[before], name, tuple(sorted(table.items()))))
+            # When all outputs are on the right side, the task becomes one for their pre-images: those that a unit gives.
+            if set(goal) <= set(table.values()) and len(table) <= 10_000:
+                for made, unit in self.ordered:
+                    if all(table.get(m) == y for m, y in zip(made, goal)):
+                        out.append(Lookup(unit, name, tuple(sorted(table.items()))))
                         break
         parts = self.parts(goal, DEPTH)
         if parts:

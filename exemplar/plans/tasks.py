@@ -14,7 +14,7 @@ DATE_BY_KEY = (
     "case pmod({k}, 8) when 0 then date_format({d}, 'EEE, dd MMM yyyy') when 1 then date_format({d}, 'yyyy-MMM-dd HH:mm:ss') when 2 then date_format({d}, 'yyyy-MMM-dd') "
     "when 3 then date_format({d}, 'M/d/yyyy') when 4 then date_format({d}, 'yyyy-MM-dd') when 5 then date_format({d}, 'MMMM d, yyyy') when 6 then date_format({d}, 'dd MMM yyyy') else date_format({d}, 'yyyy.MM.dd') end"
 )
-PHONE_PARTS = "lpad(cast(200 + c_custkey % 700 as string), 3, '0'), lpad(cast(100 + c_custkey * 7 % 900 as string), 3, '0'), lpad(cast(c_custkey * 37 % 10000 as string), 4, '0')"
+PHONE_PARTS = ("lpad(cast(200 + c_custkey % 700 as string), 3, '0')", "lpad(cast(100 + c_custkey * 7 % 900 as string), 3, '0')", "lpad(cast(c_custkey * 37 % 10000 as string), 4, '0')")
 FIRST = "element_at(array('Ann','John','Mary','Peter','Lucy','Omar','Nina','Karl','Ida','Hugo','Eva','Leo','Rosa','Ivan','Tess','Abel','Vera','Otto','Cleo','Finn'), cast(c_custkey % 20 + 1 as int))"
 LAST = "element_at(array('Smith','Jones','van Dyke','Brown','Lopez','Klein','Novak','Moreau','Rossi','Larsen','Costa','Weber','Kovac','Silva','Berg','Hall','Reed'), cast(c_custkey % 17 + 1 as int))"
 NAME = (
@@ -85,8 +85,7 @@ def _source(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, str
     if name == "customer_nation":
         return read("customer").join(read("nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(read("region"), F.col("n_regionkey") == F.col("r_regionkey")), "c_custkey"
     if name == "phones":
-        a, b, c = PHONE_PARTS.split("), ")
-        return read("customer").select(F.col("c_custkey").alias("k"), F.expr(a + ")").alias("a"), F.expr(b + ")").alias("b"), F.expr(c).alias("c")), "k"
+        return read("customer").select(F.col("c_custkey").alias("k"), *[F.expr(e).alias(x) for e, x in zip(PHONE_PARTS, "abc")]), "k"
     key = {"part": "p_partkey", "orders": "o_orderkey", "customer": "c_custkey", "supplier": "s_suppkey", "nation": "n_nationkey", "pages": "page_id", "conversations": "conv_id * 1000 + turn", "events": "event_id", "lineitem": "l_orderkey * 10 + l_linenumber"}[name]
     return read(name), key
 

@@ -89,7 +89,7 @@ def name_last_first_program(spark: SparkSession, sf_dir: str) -> DataFrame:
     from exemplar.plans.tasks import FIRST, LAST, NAME
 
     rows = read(spark, sf_dir, "customer").withColumn("input", F.expr(NAME)).withColumn("want", F.expr(f"concat({LAST}, ', ', {FIRST})"))
-    few = rows.where("c_custkey in (0, 1, 2, 5, 7)").select("input", F.col("want").alias("output"))
+    few = rows.where("c_custkey in (0, 1, 3, 5)").select("input", F.col("want").alias("output"))
     return apply_program(rows, learn_program(few), "input").select("c_custkey", "output")
 
 

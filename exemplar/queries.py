@@ -443,3 +443,75 @@ def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _drained(_stream(spark, sf_dir).join(c, F.col("user_id") == F.col("c_custkey")).select("event_id", "c_mktsegment"), "append")
 
 
+
+
+# --- further operators, sources and sinks ---
+def _roundtrip(spark: SparkSession, sf_dir: str, name: str, form: str, partition: str | None = None) -> DataFrame:
+    df, path = read(spark, sf_dir, name), f"{shared_dir(spark)}/roundtrip-{uuid.uuid4().hex}"
+    writer = df.write.partitionBy(partition) if partition else df.write
+    writer.format(form).save(path)
+    return spark.read.schema(df.schema).format(form).load(path).select(*df.columns)
+
+
+query("scan_csv_roundtrip", "select * from nation")(lambda spark, sf_dir: _roundtrip(spark, sf_dir, "nation", "csv"))
+query("scan_json_roundtrip", "select * from supplier")(lambda spark, sf_dir: _roundtrip(spark, sf_dir, "supplier", "json"))
+query("scan_orc_roundtrip", "select * from customer")(lambda spark, sf_dir: _roundtrip(spark, sf_dir, "customer", "orc"))
+query("sink_roundtrip", "select * from part")(lambda spark, sf_dir: _roundtrip(spark, sf_dir, "part", "parquet", "p_type"))
+same_sql("scan_parquet", "select o_orderkey, o_orderstatus from orders where o_orderkey > 100")
+same_sql("fn_math", "select p_partkey, p_size % 7 as m, abs(p_size - 25) as a, greatest(p_size, 10) as g, sign(p_size - 20) as s from part", "select p_partkey, p_size % 7 as m, abs(p_size - 25) as a, greatest(p_size, 10) as g, cast(sign(p_size - 20) as double) as s from part")
+same_sql("fn_array", "select p_partkey, size(split(p_name, ' ')) as n, array_join(array_sort(split(p_name, ' ')), '+') as s from part", "select p_partkey, len(string_split(p_name, ' ')) as n, array_to_string(list_sort(string_split(p_name, ' ')), '+') as s from part")
+same_sql("fn_json", "select event_id, cast(get_json_object(props, '$.k') as int) as k from events", "select event_id, cast(json_extract_string(props, '$.k') as int) as k from events")
+same_sql("fn_html_extract", "select page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) as title from pages")
+same_sql("gen_explode", "select p_partkey, explode(split(p_name, ' ')) as w from part", "select p_partkey, unnest(string_split(p_name, ' ')) as w from part")
+same_sql("agg_mode_share", "select p_type, count(*) as n, count(*) * 100 div (select count(*) from part) as pct from part group by p_type", "select p_type, count(*) as n, count(*) * 100 // (select count(*) from part) as pct from part group by p_type")
+same_sql("join_theta", "select r.r_name, count(*) as n from region r join nation n on r.r_regionkey < n.n_regionkey group by r.r_name")
+same_sql("join_interval", "select e.event_id, count(*) as n from events e join orders o on o.o_custkey = e.user_id and o.o_orderdate < e.ts and o.o_orderdate > e.ts - interval '10' year group by e.event_id")
+same_sql("win_range_frame", "select event_id, count(*) over (partition by user_id order by event_id range between 100 preceding and current row) as n from events")
+same_sql("win_ntile", "select o_orderkey, ntile(4) over (partition by o_orderpriority order by o_orderkey) as q from orders")
+
+
+@query("enum_params", "with p as (select 'orders' as fn_id, 0 as param_pos, o_orderpriority as value from orders union all select 'orders', 1, o_orderstatus from orders union all select 'orders', 2, cast(o_orderkey as varchar) from orders), c as (select fn_id, param_pos, value, count(*) as support from p group by all) select * from c where (fn_id, param_pos) in (select (fn_id, param_pos) from c group by fn_id, param_pos having count(*) <= 64)")
+def enum_params(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from exemplar.operators.params import learn_enum_params
+
+    values = F.posexplode(F.array("o_orderpriority", "o_orderstatus", F.col("o_orderkey").cast("string"))).alias("param_pos", "value")
+    return learn_enum_params(read(spark, sf_dir, "orders").select(F.lit("orders").alias("fn_id"), values))
+
+
+@query("strict_acceptance", "with v as (select unnest([{'t': 'int', 'v': cast(p_size as varchar)}, {'t': 'int', 'v': p_brand}, {'t': 'int', 'v': cast(p_partkey as varchar)}, {'t': 'brand', 'v': p_brand}, {'t': 'brand', 'v': p_name}]) as r from part) select r.t as fn_id, count(*) as n_inputs, count(*) filter (where case r.t when 'int' then regexp_full_match(r.v, '[0-9]+') else regexp_full_match(r.v, 'Brand#[0-9]+') end) as n_accepted from v group by 1")
+def strict_acceptance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cells = [("int", F.col("p_size")), ("int", F.col("p_brand")), ("int", F.col("p_partkey")), ("brand", F.col("p_brand")), ("brand", F.col("p_name"))]
+    v = read(spark, sf_dir, "part").select(F.explode(F.array(*[F.struct(F.lit(t).alias("fn_id"), c.cast("string").alias("v")) for t, c in cells])).alias("r")).select("r.*")
+    ok = F.when(F.col("fn_id") == "int", F.col("v").rlike("^[0-9]+$")).otherwise(F.col("v").rlike("^Brand#[0-9]+$"))
+    return v.groupBy("fn_id").agg(F.count("*").alias("n_inputs"), F.count_if(ok).alias("n_accepted"))
+
+
+@query("sample_hash")
+def sample_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    order = F.row_number().over(Window.partitionBy("p_type").orderBy(F.xxhash64(F.lit(42), "p_partkey"), "p_partkey"))
+    return read(spark, sf_dir, "part").withColumn("rank", order).where("rank <= 5").select("p_type", "p_partkey")
+
+
+@query("agg_approx_distinct")
+def agg_approx_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read(spark, sf_dir, "orders").groupBy("o_orderpriority").agg(F.approx_count_distinct("o_custkey").alias("customers"), F.percentile_approx("o_totalprice", 0.5).alias("median"))
+
+
+@query("month_add_is_no_inverse", "select count(*) as n_tested, count(*) filter (where cast((cast(o_orderdate as date) + interval 1 month) - interval 1 month as date) = cast(o_orderdate as date)) as n_held from orders")
+def month_add_is_no_inverse(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from exemplar.operators.params import learn_inverses
+
+    pairs = read(spark, sf_dir, "orders").select(F.lit(1).alias("o1"), F.to_date("o_orderdate").alias("o2"))
+    return learn_inverses(pairs, lambda n, d: F.add_months(d, n), lambda n, d: F.add_months(d, -n))
+
+
+@query("stream_sliding", "with b as (select time_bucket(interval 1 hour, ts) as s from events), w as (select s as start from b union all select s - interval 1 hour from b) select start, count(*) as n from w group by start")
+def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = _stream(spark, sf_dir).groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
+    return _drained(out, "complete")
+
+
+@query("stream_session", "with g as (select user_id, ts, case when lag(ts) over (partition by user_id order by ts) is null or ts - lag(ts) over (partition by user_id order by ts) >= interval 12 hour then 1 else 0 end as fresh from events), s as (select user_id, ts, sum(fresh) over (partition by user_id order by ts rows between unbounded preceding and current row) as k from g) select user_id, min(ts) as start, count(*) as n from s group by user_id, k")
+def stream_session(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = _stream(spark, sf_dir).groupBy("user_id", F.session_window("ts", "12 hours")).agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), "n")
+    return _drained(out, "complete")

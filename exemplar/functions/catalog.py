@@ -112,7 +112,7 @@ def _name(v: Column) -> dict[str, Column]:
     bare = F.trim(F.regexp_replace(F.regexp_replace(v, "^(Mr|Mrs|Ms|Dr|Prof)\\. ", ""), ",? (Jr\\.|Sr\\.|III|II|PhD)$", ""))
     comma = bare.contains(", ")
     first_last = F.when(comma, F.concat(F.regexp_extract(bare, ", (.*)$", 1), F.lit(" "), F.regexp_extract(bare, "^(.*?), ", 1))).otherwise(bare)
-    ok = v.rlike("^[A-Z][A-Za-z.]*[ ,]")
+    ok = v.rlike("^(?:(?:van|de|von|del) )?[A-Z][A-Za-z.]*[ ,]")
     last = F.regexp_extract(first_last, "((?:\\b(?:van|de|von|del) )?[^ ]+)$", 1)
     first = F.regexp_extract(first_last, "^([^ ]+)", 1)
     return {"first": F.when(ok, first), "last": F.when(ok, last), "initials": F.when(ok, F.concat(F.substring(first, 1, 1), F.substring(last, 1, 1)))}

@@ -34,6 +34,7 @@ FLUSH = 12 << 20
 _OTHER = random_words(256, 23)
 _RUN = np.dtype([("g", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("n", "<i2"), ("at", "<i2")])
 _WINDOW = np.dtype([("f1", "<u8"), ("f2", "<u8"), ("doc", "<i8"), ("start", "<i8")])
+_PLACE = np.dtype([("doc", "<i8"), ("start", "<i8"), ("end", "<i8")])
 _SPAN = np.dtype([("start", "<i8"), ("end", "<i8")])
 
 
@@ -252,9 +253,20 @@ def _agree(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.where(unlike.any(axis=1), unlike.argmax(axis=1), a.shape[1])
 
 
+def _parts(kind: str, own: np.ndarray, key: np.ndarray, parts: int) -> list[tuple[str, int, bytes]]:
+    """Records packed by a part of their key: as many rows as parts, however many records there are."""
+    if not len(own):
+        return []
+    part = key % U(parts)
+    by = np.argsort(part, kind="stable")
+    own, part = own[by], part[by]
+    cuts = np.append(np.flatnonzero(np.append(True, part[1:] != part[:-1])), len(part))
+    return [(kind, int(part[a]), own[a:b].tobytes()) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())]
+
+
 def _sorted_bucket(width: int, gram: int, parts: int, pairs_up_to: int = 6):
-    """Sort one bucket of suffixes; rows ``gone`` are repeated spans by document, rows ``edge`` packed windows to compare
-    across buckets, by a part of their fingerprint."""
+    """Sort one bucket of suffixes; rows ``gone`` are packed repeated spans, rows ``edge`` packed windows to compare
+    across buckets; both by a part of the document's or the window's hash."""
     span = width - gram
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -327,13 +339,11 @@ def _sorted_bucket(width: int, gram: int, parts: int, pairs_up_to: int = 6):
                 own = np.zeros(len(o), _WINDOW)
                 own["f1"], own["f2"], own["doc"], own["start"] = f1[o], f2[o], d_doc[o], d_start[o]
                 edges.append(own)
-        rows = [("gone", d, b) for d, b in _by_doc(np.concatenate(gone_doc), np.concatenate(gone_start), np.concatenate(gone_end))]
+        removed = np.zeros(sum(map(len, gone_doc)), _PLACE)
+        removed["doc"], removed["start"], removed["end"] = np.concatenate(gone_doc), np.concatenate(gone_start), np.concatenate(gone_end)
+        rows = _parts("gone", removed, mix(removed["doc"].astype(np.uint64)), parts)
         own = np.concatenate(edges)
-        part = (own["f1"] >> U(24)) % U(parts)
-        by = np.argsort(part, kind="stable")
-        own, part = own[by], part[by]
-        cuts = np.append(np.flatnonzero(np.append(True, part[1:] != part[:-1])), len(part))
-        rows += [("edge", int(part[a]), own[a:b].tobytes()) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())]
+        rows += _parts("edge", own, own["f1"] >> U(24), parts)
         yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.binary()))], ["kind", "key", "data"])
 
     return run
@@ -354,6 +364,13 @@ def _windows(members, right, left, ln, n, doc, start, width):
     return tuple(np.concatenate(x) for x in zip(*out))
 
 
+def _gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Packed spans of all buckets, by document and merged."""
+    own = np.frombuffer(b"".join(b.as_py() for batch in batches for b in batch.column(1)), _PLACE)
+    rows = list(_by_doc(own["doc"].astype(np.int64), own["start"].astype(np.int64), own["end"].astype(np.int64)))
+    yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.binary())], ["doc_id", "data"])
+
+
 def _across(width: int):
     """Windows of several buckets: all but the earliest of each are repeats."""
 
@@ -425,7 +442,8 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
     result = materialize(bucketed.mapInArrow(_sorted_bucket(width, gram, 2 * n), "kind string, key long, data binary"), "buckets")
     # Windows of tokens at a splitter: the earliest of each stays, from whichever bucket.
     crossed = result.where("kind = 'edge'").select("key", "data").repartition(n, "key").mapInArrow(_across(width), "doc_id long, data binary")
-    local = found.select("kind", "key", "data").unionByName(result).where("kind = 'gone'").select(F.col("key").alias("doc_id"), "data")
+    sorted_out = result.where("kind = 'gone'").select("key", "data").repartition(n, "key").mapInArrow(_gathered, "doc_id long, data binary")
+    local = found.where("kind = 'gone'").select(F.col("key").alias("doc_id"), "data").unionByName(sorted_out)
     gone = local.unionByName(crossed)
     out = materialize(gone, "spans")
     release(found, shared, records, result)

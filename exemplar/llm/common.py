@@ -7,7 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.storage import importable, n_shuffle
+from exemplar.storage import importable, materialize, n_shuffle
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -37,3 +37,26 @@ def dense_rank_within(df: DataFrame, groups: Sequence[str], key: str, out: str,
         same = same & F.col(g).eqNullSafe(F.col(f"_{g}"))
     ranked = cut.withColumn("_rank", F.row_number().over(spot) - 1)
     return ranked.join(offsets, same, "left").withColumn(out, F.col("_rank") + F.col("_before")).drop("_bucket", "_b", "_rank", "_before", *[f"_{g}" for g in groups])
+
+
+def row_keys(docs: DataFrame) -> DataFrame:
+    """``docs`` with ``_row long``, which no two rows share.
+
+    One row of each doc_id has the id as its key. Further rows that repeat an id and rows with a null id are numbered
+    on above the largest id, so they count as later than all others. Only such rows are written; where there are none
+    the table is handed through.
+    """
+    number = F.col("doc_id").cast("long")
+    shared = docs.groupBy(number.alias("_id")).agg(F.count("*").alias("_n")).where("_n > 1 or _id is null")
+    shared = materialize(shared.select("_id"), "shared-ids")
+    if shared.isEmpty():
+        return docs.withColumn("_row", number)
+    top = docs.agg(F.max(number)).first()[0]
+    alone = docs.join(shared, number == F.col("_id"), "left_anti").where(number.isNotNull()).withColumn("_row", number)
+    several = docs.join(shared, number.eqNullSafe(F.col("_id")), "left_semi").withColumn("_at", F.monotonically_increasing_id())
+    several = materialize(several, "shared-rows")
+    first = several.where(number.isNotNull()).groupBy(number.alias("_id")).agg(F.min("_at").alias("_at")).select("_at")
+    later = dense_rank_within(several.select("_at").join(first, "_at", "left_anti"), [], "_at", "_later")
+    after = F.lit(-1 if top is None else top).cast("long") + 1 + F.col("_later")
+    several = several.join(later, "_at", "left").withColumn("_row", F.coalesce(after, number))
+    return alone.unionByName(several.select(*docs.columns, "_row"))

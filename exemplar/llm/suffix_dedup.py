@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents
+from exemplar.llm.common import documents, row_keys
 from exemplar.llm.textbytes import CHUNK, U, Prefix, mix, pieces, random_words, ranges, text_bytes
 from exemplar.storage import importable, materialize, n_shuffle, release
 
@@ -477,8 +477,13 @@ def _whole_characters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBa
 
 
 def drop_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: texts without their repeated spans; a character cut in two goes with the span."""
-    kept = remove_repeats(docs).select("doc_id", "kept").mapInArrow(_whole_characters, "_id long, _text string")
-    rest = docs.drop("text", "n_chars")
-    out = rest.join(kept, rest.doc_id == kept._id).withColumn("text", F.col("_text")).withColumn("n_chars", F.length("_text").cast("long"))
-    return out.select(docs.columns)
+    """Pipeline stage: texts without their repeated spans; a character cut in two goes with the span.
+
+    Each row comes out once. Rows are told apart by :func:`row_keys`: those that repeat an id lose what an earlier one
+    has, and those with a null id count as later than all with one.
+    """
+    keyed = row_keys(docs)
+    texts = keyed.select(F.col("_row").alias("doc_id"), "text")
+    kept = remove_repeats(texts).select("doc_id", "kept").mapInArrow(_whole_characters, "_key long, _text string")
+    out = keyed.drop("text", "n_chars").join(kept, F.col("_row") == F.col("_key"))
+    return out.withColumn("text", F.col("_text")).withColumn("n_chars", F.length("_text").cast("long")).select(docs.columns)

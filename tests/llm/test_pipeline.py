@@ -34,3 +34,34 @@ def test_every_stage_against_its_brute_force_part(spark, tmp_path):
 
 def test_stage_names_and_run():
     assert len(STAGES) == 5 and len({n for n, _ in STAGES}) == 5 and callable(corpus_pipeline.run)
+
+
+def test_repeated_and_null_ids_through_the_stages(spark):
+    long = [" ".join(f"{p}{i}" for i in range(60)) for p in "abcdef"]
+    rows = [(1, long[0]), (1, long[0]), (1, long[1]), (2, long[2]), (2, long[2] + " end"), (None, long[3]), (None, long[3]), (None, long[4]), (3, long[4]), (None, None), (4, None), (4, "")]
+    docs = spark.createDataFrame([(i, t, "en", "x", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    stages = dict(STAGES)
+    out = stages["near_duplicates"](spark, docs, SF)
+    assert out.columns == docs.columns
+    kept = [(r.doc_id, r.text) for r in out.collect()]
+    order = lambda r: (r[0] is None, r[0] or 0, r[1] or "")
+    loose = [r for r in kept if r[0] != 2]
+    assert sorted(loose, key=order) == sorted([(1, long[0]), (1, long[1]), (3, long[4]), (None, long[3]), (None, None), (4, None), (4, "")], key=order)
+    assert [r for r in kept if r[0] == 2] in ([(2, long[2])], [(2, long[2] + " end")])
+    cut = stages["repeated_substrings"](spark, docs, SF)
+    assert cut.columns == docs.columns
+    found = [(r.doc_id, r.text, r.n_chars) for r in cut.collect()]
+    assert sorted((r[0] or 0) for r in found) == sorted((i or 0) for i, _ in rows)
+    assert all(len(t) == n for _, t, n in found)
+    # Of each text one copy stays whole.
+    assert sorted(t for i, t, _ in found if i in (1, None, 3) and len(t) > 60) == sorted([long[0], long[1], long[3], long[4]])
+    assert (3, long[4], len(long[4])) in found
+
+
+def test_ids_of_rows_that_stand_alone_are_their_keys(spark):
+    from exemplar.llm.common import row_keys
+
+    df = spark.createDataFrame([(5, "a"), (7, "b"), (7, "c"), (None, "d"), (-3, "e")], "doc_id long, text string")
+    keys = [(r.doc_id, r._row) for r in row_keys(df).collect()]
+    assert len({k for _, k in keys}) == 5 and {(5, 5), (-3, -3), (7, 7)} <= set(keys)
+    assert sorted(k for i, k in keys if i != k) == [8, 9]

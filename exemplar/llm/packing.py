@@ -4,9 +4,9 @@ Documents longer than a sequence are cut into full sequences and a rest. What re
 lengths below the capacity, so the whole problem is a histogram with one count per length whatever the number of
 documents. The plan is made on that histogram: fillings around the largest length that is left are enumerated without
 those that another one dominates, a branch is left when its waste cannot reach fewer sequences than the best plan, and
-the first plan to beat is the best-fit one. A filling is used as often as its lengths last, so a plan has a few
-thousand lines however many sequences it has. Pieces are then numbered within their length and take the places of the
-plan.
+the first plan to beat is the best-fit one or a better one of a narrow search. A filling is first used as often as its lengths last, so a plan has a few
+thousand lines however many sequences it has; lower numbers are tried on the way back. Pieces are then numbered within
+their length and take the places of the plan.
 """
 
 from __future__ import annotations
@@ -116,12 +116,10 @@ def best_fit(counts: dict[int, int], capacity: int) -> list[Line]:
     return plan
 
 
-def fillings(stock: _Stock, capacity: int, wide: int) -> list[tuple[tuple[int, int], ...]]:
-    """Undominated fillings around the largest length, least waste first.
+def _some_fillings(stock: _Stock, capacity: int, wide: int) -> list[tuple[tuple[int, int], ...]]:
+    """At most ``wide`` fillings around the largest length, least waste first, of few that long pieces give.
 
-    A filling is dominated by one that has a longer piece in place of one or more of its pieces and still fits; those
-    are never built, as each further piece is the longest that leaves room, or a shorter one that leaves less waste in
-    the end. ``wide`` bounds how many are returned at a time, not which lengths may be used.
+    Neither all undominated fillings nor only those: this serves the first plan alone.
     """
     top = stock.sizes[-1]
     found: dict[tuple[tuple[int, int], ...], int] = {}
@@ -154,11 +152,8 @@ def fillings(stock: _Stock, capacity: int, wide: int) -> list[tuple[tuple[int, i
     return sorted(found, key=lambda f: (found[f], sum(n for _, n in f)))[:wide]
 
 
-def plan_sequences(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = 20_000, wide: int = 4) -> list[Line]:
-    """The best plan found by branch and bound over bin completions, starting from the best-fit plan.
-
-    ``nodes`` bounds the search, not the pieces: whatever it is, every piece is in the plan.
-    """
+def _first_plan(counts: dict[int, int], capacity: int, nodes: int, wide: int = 4) -> list[Line]:
+    """A plan for the search to beat: best fit, or a better one from a narrow search over few fillings."""
     bound = lower_bound(counts, capacity)
     best = best_fit(counts, capacity)
     best_n = sum(line.times for line in best)
@@ -169,7 +164,7 @@ def plan_sequences(counts: dict[int, int], capacity: int = CAPACITY, nodes: int
     used = waste = 0
     going = best_n > bound and bool(stock.sizes)
     if going:
-        open_.append((fillings(stock, capacity, wide)[::-1], 0))
+        open_.append((_some_fillings(stock, capacity, wide)[::-1], 0))
     while going and open_ and spent < nodes:
         spent += 1
         choices, _ = open_[-1]
@@ -199,7 +194,146 @@ def plan_sequences(counts: dict[int, int], capacity: int = CAPACITY, nodes: int
             stock.put(line.filling, line.times)
             used, waste = used - line.times, waste - line.times * (capacity - _used(line.filling))
             continue
-        open_.append((fillings(stock, capacity, wide)[::-1], 0))
+        open_.append((_some_fillings(stock, capacity, wide)[::-1], 0))
+    return best
+
+
+def _spread(bits: int, most: int) -> int:
+    """Each set bit and the ``most`` places above it."""
+    have = 1
+    while have <= most:
+        step = min(have, most + 1 - have)
+        bits |= bits << step
+        have += step
+    return bits
+
+
+def fillings(stock: _Stock, capacity: int, most: int, after: tuple[tuple[int, int], ...] | None, tries: list[int]) -> Iterator[tuple[tuple[int, int], ...]]:
+    """All undominated fillings around the largest length, least waste first, then longer pieces first.
+
+    A filling is dominated if a length that is left over can take the place of some of its pieces, or of none, and
+    still fits: what goes would fit where that length came from. With a waste of w these are lengths up to w above a
+    sum of pieces, and lengths equal to a sum of several. Fillings that waste more than ``most`` or come before
+    ``after`` are left out. Each length tried takes one from ``tries``; at none the fillings end. The stock must be the
+    same whenever the next filling is asked for; sums that its lengths reach are worked out anew then, not held.
+    """
+    top = stock.sizes[-1]
+    room = capacity - top
+    sizes = stock.sizes[: bisect.bisect_right(stock.sizes, room)]
+    have = [stock.n[s] - (s == top) for s in sizes]
+    spare = sum(1 << s for s, n in zip(sizes, have) if n)
+    sums: list[int] = []
+
+    def reach(k: int, total: int) -> bool:
+        """Whether the ``k`` shortest lengths have pieces with this sum."""
+        if not sums:
+            mask = (1 << room + 1) - 1
+            sums.append(1)
+            for s, n in zip(sizes, have):
+                bits, left, step = sums[-1], min(n, room // s), 1
+                while left:
+                    step = min(step, left)
+                    bits |= bits << s * step & mask
+                    left, step = left - step, 2 * step
+                sums.append(bits)
+        return bool(sums[k] >> total & 1)
+
+    def grow(k: int, left: int, chosen: tuple[tuple[int, int], ...], free: int, one: int, many: int, tight: bool) -> Iterator[tuple[tuple[int, int], ...]]:
+        # ``one`` has the sums of the pieces chosen, ``many`` those of two or more of them.
+        if not left:
+            if not (tight or (_spread(one << 1, waste - 1) if waste else 0) & free or many & free):
+                yield chosen
+            return
+        bound = after_rest[len(chosen)] if tight and len(chosen) < len(after_rest) else None
+        while k and reach(k, left):
+            k -= 1
+            s = sizes[k]
+            if s > left or bound and s > bound[0]:
+                continue
+            for c in range(min(have[k], left // s), 0, -1):
+                if bound and (s, c) > bound or not reach(k, left - c * s):
+                    continue
+                if tries[0] <= 0:
+                    return
+                tries[0] -= 1
+                now, several = one, many
+                for _ in range(c):
+                    several |= several << s | (now & ~1) << s
+                    now |= now << s
+                rest = free & ~(1 << s) if c == have[k] else free
+                # Shorter lengths may still be used up, longer ones stay over.
+                if ((_spread(now << 1, waste - 1) if waste else 0) | several) & (rest >> s + 1 << s + 1):
+                    continue
+                yield from grow(k, left - c * s, (*chosen, (s, c)), rest, now, several, bound == (s, c))
+
+    after_rest: tuple[tuple[int, int], ...] = ()
+    first = 0
+    if after is not None:
+        first = capacity - _used(after)
+        after_rest = tuple((s, n - (s == top)) for s, n in after if n > (s == top))
+    for waste in range(first, min(most, room) + 1):
+        for rest in grow(len(sizes), room - waste, (), spare, 1, 0, after is not None and waste == first):
+            line = dict(rest)
+            line[top] = line.get(top, 0) + 1
+            sums.clear()
+            yield tuple(sorted(line.items(), reverse=True))
+
+
+class _Open:
+    """A node of the search: fillings still to try, the present one, and how often it may be used at the next try."""
+
+    def __init__(self, choices: Iterator[tuple[tuple[int, int], ...]]):
+        self.choices, self.filling, self.left, self.line = choices, (), 0, None
+
+
+def plan_sequences(counts: dict[int, int], capacity: int = CAPACITY, nodes: int = 20_000) -> list[Line]:
+    """The best plan found by branch and bound over bin completions, starting from the plan of a narrow search.
+
+    A node takes an undominated filling around the largest length as often as its lengths last, then less and less
+    often; while that length is left, fillings in front of it are not taken again. ``nodes`` bounds the search, and 50
+    times as many lengths tried in fillings; neither bounds the pieces: every piece is in the plan, and a search that
+    ends within the bounds has found the fewest sequences.
+    """
+    bound = lower_bound(counts, capacity)
+    best = _first_plan(counts, capacity, nodes)
+    best_n = sum(line.times for line in best)
+    total = sum(k * v for k, v in counts.items())
+    stock, tries = _Stock(counts), [50 * nodes]
+    used = waste = spent = 0
+    # A plan with one sequence less wastes this much.
+    most = (best_n - 1) * capacity - total
+    open_ = [_Open(fillings(stock, capacity, most, None, tries))] if best_n > bound and stock.sizes else []
+    while open_ and spent < nodes and tries[0] > 0:
+        spent += 1
+        node = open_[-1]
+        if node.line:
+            stock.put(*node.line)
+            used -= node.line.times
+            waste -= node.line.times * (capacity - _used(node.line.filling))
+            node.line = None
+        if not node.left:
+            node.filling = next(node.choices, None)
+            if node.filling is None:
+                open_.pop()
+                continue
+            node.left = min(stock.n[size] // n for size, n in node.filling)
+        lost, most = capacity - _used(node.filling), (best_n - 1) * capacity - total - waste
+        if lost > most:
+            # Those that follow waste no less.
+            open_.pop()
+            continue
+        times = min(node.left, most // lost) if lost else node.left
+        node.line, node.left = Line(node.filling, times), times - 1
+        top = stock.sizes[-1]
+        stock.take(node.filling, times)
+        used, waste = used + times, waste + times * lost
+        if stock.sizes:
+            after = node.filling if top == stock.sizes[-1] else None
+            open_.append(_Open(fillings(stock, capacity, most - times * lost, after, tries)))
+        elif used < best_n:
+            best, best_n = [n.line for n in open_], used
+            if best_n == bound:
+                break
     return best
 
 

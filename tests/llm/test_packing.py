@@ -90,3 +90,39 @@ def test_places_are_each_taken_once():
     for size, n in ((1500, 7), (548, 5), (274, 6), (100, 41)):
         own = cols["size"] == size
         assert cols["n"][own].sum() == n and sorted(cols["start"][own]) == sorted(np.cumsum(cols["n"][own]) - cols["n"][own])
+
+
+def test_search_reaches_fillings_off_the_longest_pieces():
+    for lengths, capacity in (
+        ([64, 54, 43, 42, 36, 35, 29, 25, 22, 19, 18, 11], 100),
+        ([53, 51, 50, 48, 48, 42, 38, 37, 33, 31, 30, 16, 12, 8], 100),
+        ([58, 55, 52, 45, 40, 40, 38, 36, 32, 30, 24, 24, 20], 100),
+    ):
+        plan = plan_sequences({k: lengths.count(k) for k in lengths}, capacity)
+        assert sorted((s for line in plan for s, k in line.filling for _ in range(k * line.times)), reverse=True) == lengths
+        assert sum(line.times for line in plan) == fewest(lengths, capacity)
+
+
+def test_fillings_are_the_undominated_ones():
+    from itertools import combinations
+
+    from exemplar.llm.packing import _Stock, fillings
+
+    rng = random.Random(2)
+    for _ in range(150):
+        lengths = sorted((rng.randint(1, 14) for _ in range(9)), reverse=True)
+        rest = lengths[1:]
+        want = set()
+        for n in range(len(rest) + 1):
+            for own in set(combinations(rest, n)):
+                free = 20 - lengths[0] - sum(own)
+                left = list(rest)
+                for s in own:
+                    left.remove(s)
+                swaps = [(x, part) for x in set(left) for m in range(len(own) + 1) for part in combinations(own, m) if part != (x,)]
+                if free >= 0 and not any(sum(part) <= x <= sum(part) + free for x, part in swaps):
+                    want.add(tuple(sorted([lengths[0], *own], reverse=True)))
+        stock = _Stock({k: lengths.count(k) for k in lengths})
+        found = [tuple(s for s, n in f for _ in range(n)) for f in fillings(stock, 20, 20, None, [10**6])]
+        assert len(found) == len(set(found)) and set(found) == want
+        assert [sum(f) for f in found] == sorted((sum(f) for f in found), reverse=True)

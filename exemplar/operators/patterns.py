@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from exemplar.functions.pattern import TAU, distance_lower_bound, pattern_distance, pattern_signature, punct_sequence
 from exemplar.operators.graph import connected_components
-from exemplar.storage import importable
+from exemplar.storage import importable, materialize
 
 
 def collect_columns(tables: dict[str, DataFrame]) -> DataFrame:
@@ -57,24 +57,63 @@ def near_signatures(sigs: DataFrame, tau: float = TAU) -> DataFrame:
     return near.where(F.col("distance") <= tau)
 
 
+def _leaders(near: DataFrame, sigs: DataFrame) -> DataFrame:
+    """``(a, lead)`` for signatures that follow: one greedy pass from the most frequent on, in rounds.
+
+    A signature leads once all more frequent ones near it follow, and follows once one of them leads.
+    """
+    both = near.select("a", "b").unionByName(near.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    size = sigs.select("sig_hash", "n_values")
+    arcs = both.join(size.select(F.col("sig_hash").alias("b"), F.col("n_values").alias("bn")), "b").join(size.select(F.col("sig_hash").alias("a"), F.col("n_values").alias("an")), "a")
+    arcs = materialize(arcs.where((F.col("bn") > F.col("an")) | ((F.col("bn") == F.col("an")) & (F.col("b") < F.col("a")))).select("a", "b", "bn"), "arcs")
+    open_, done = arcs, arcs.select("a").limit(0)
+    while not open_.isEmpty():
+        leads = open_.select("b").distinct().join(open_.select(F.col("a").alias("b")).distinct(), "b", "left_anti")
+        follow = materialize(open_.join(leads, "b").select("a").distinct(), "followers")
+        open_ = materialize(open_.join(follow, "a", "left_anti").join(follow.select(F.col("a").alias("b")), "b", "left_anti"), "arcs")
+        done = done.unionByName(follow)
+    led = arcs.join(done.select(F.col("a").alias("b")), "b", "left_anti")
+    return led.groupBy("a").agg(F.max_by("b", F.struct("bn", F.negative("b"))).alias("lead"))
+
+
+def _complete(near: DataFrame, sigs: DataFrame) -> DataFrame:
+    """``(sig_hash, cluster_id)``: the nearest two clusters merge while all their pairs are within ``tau``.
+
+    Clusters that are each other's nearest merge in the same round; ties go to the smaller ids.
+    """
+    links = materialize(near.select("a", "b", "distance"), "linkage")
+    member = materialize(sigs.select("sig_hash", F.col("sig_hash").alias("cluster_id")), "members")
+    while not links.isEmpty():
+        both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"), "distance"))
+        rank = F.struct("distance", F.least("a", "b").alias("lo"), F.greatest("a", "b").alias("hi"))
+        best = both.groupBy("a").agg(F.min(rank).alias("best")).select("a", "best.lo", "best.hi")
+        pairs = best.groupBy("lo", "hi").agg(F.count("*").alias("n")).where("n = 2")
+        moved = materialize(pairs.select(F.col("hi").alias("old"), F.col("lo").alias("new")), "moved")
+        twice = moved.select("new").withColumn("parts", F.lit(2))
+        member = materialize(member.join(moved, F.col("cluster_id") == F.col("old"), "left").select("sig_hash", F.coalesce("new", "cluster_id").alias("cluster_id")), "members")
+        for end in ("a", "b"):
+            links = links.join(moved, F.col(end) == F.col("old"), "left").withColumn(end, F.coalesce("new", end)).drop("old", "new")
+        links = links.where("a <> b").groupBy(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y")).agg(F.max("distance").alias("distance"), F.count("*").alias("n"))
+        for end in ("x", "y"):
+            links = links.join(twice.select(F.col("new").alias(end), F.col("parts").alias(f"parts_{end}")), end, "left")
+        whole = F.col("n") == F.coalesce("parts_x", F.lit(1)) * F.coalesce("parts_y", F.lit(1))
+        links = materialize(links.where(whole).select(F.col("x").alias("a"), F.col("y").alias("b"), "distance"), "linkage")
+    return member
+
+
 def cluster_patterns(sigs: DataFrame, tau: float = TAU, linkage: str = "single") -> DataFrame:
-    """``(sig_hash, cluster_id)``. ``single``: components of pairs within ``tau``; ``leader``: each joins the most
-    frequent signature within ``tau`` that leads; ``complete``: members of a component that all lie within ``tau``."""
+    """``(sig_hash, cluster_id)``. ``single``: components of pairs within ``tau``; ``leader``: from the most frequent
+    signature on, each joins the most frequent leader within ``tau`` or leads; ``complete``: agglomeration in which all
+    members of a cluster lie within ``tau``."""
     near = near_signatures(sigs, tau)
     if linkage == "single":
         parts = connected_components(near, "a", "b")
         return sigs.select("sig_hash").join(parts, F.col("sig_hash") == F.col("node"), "left").select("sig_hash", F.coalesce("component", "sig_hash").alias("cluster_id"))
-    both = near.select("a", "b").unionByName(near.select(F.col("b").alias("a"), F.col("a").alias("b")))
     if linkage == "leader":
-        size = sigs.select("sig_hash", "n_values")
-        led = both.join(size.select(F.col("sig_hash").alias("b"), F.col("n_values").alias("bn")), "b").join(size.select(F.col("sig_hash").alias("a"), F.col("n_values").alias("an")), "a")
-        led = led.where((F.col("bn") > F.col("an")) | ((F.col("bn") == F.col("an")) & (F.col("b") < F.col("a"))))
-        top = led.groupBy("a").agg(F.max_by("b", F.struct("bn", F.negative("b"))).alias("lead"))
+        top = _leaders(near, sigs)
         return sigs.select("sig_hash").join(top, F.col("sig_hash") == F.col("a"), "left").select("sig_hash", F.coalesce("lead", "sig_hash").alias("cluster_id"))
     if linkage == "complete":
-        ids = both.groupBy("a").agg(F.array_sort(F.collect_set("b")).alias("around"))
-        ids = ids.select(F.col("a").alias("sig_hash"), F.array_sort(F.array_union("around", F.array("a"))).alias("clique"))
-        return sigs.select("sig_hash").join(ids, "sig_hash", "left").select("sig_hash", F.when(F.col("clique").isNull(), F.col("sig_hash")).otherwise(F.xxhash64("clique")).alias("cluster_id"))
+        return _complete(near, sigs)
     raise ValueError(linkage)
 
 

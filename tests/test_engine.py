@@ -75,3 +75,29 @@ def test_rankers_and_measures(spark):
     cats = spark.createDataFrame([("t", "demo"), ("u", "qa")], "task_id string, category string")
     assert {(r.category, r.n_solved, r.percent) for r in metrics.precision(res, cats).collect()} == {("demo", 1, 100.0), ("qa", 0, 0.0), ("all", 1, 50.0)}
     assert 225 <= len(TASKS) <= 245 and len({(t[0], t[1]) for t in TASKS}) == len(TASKS)
+
+
+def test_leader_and_complete_linkage_on_chains(spark, monkeypatch):
+    import random
+
+    from exemplar.operators import patterns
+
+    rng, n = random.Random(4), 24
+    count = {i: rng.randint(1, 9) for i in range(n)} | {100: 9, 101: 5, 102: 2}
+    pairs = {(i, j): rng.random() / 3 for i in range(n) for j in range(i + 1, n) if rng.random() < 0.25} | {(100, 101): 0.1, (101, 102): 0.2}
+    sigs = spark.createDataFrame(list(count.items()), "sig_hash long, n_values long")
+    near = spark.createDataFrame([(a, b, d) for (a, b), d in pairs.items()], "a long, b long, distance double")
+    monkeypatch.setattr(patterns, "near_signatures", lambda *_: near)
+    got = lambda how: {r.sig_hash: r.cluster_id for r in patterns.cluster_patterns(sigs, linkage=how).collect()}
+    lead = {}
+    for a in sorted(count, key=lambda i: (-count[i], i)):
+        lead[a] = next((b for b in lead if lead[b] == b and (min(a, b), max(a, b)) in pairs), a)
+    assert got("leader") == lead and lead[102] == 102
+    groups = [{i} for i in count]
+    far = lambda x, y: max(pairs.get((min(a, b), max(a, b)), 1.0) for a in x for b in y)
+    while True:
+        d, x, y = min(((far(x, y), x, y) for k, x in enumerate(groups) for y in groups[:k]), key=lambda t: (t[0], min(min(t[1]), min(t[2]))))
+        if d == 1.0:
+            break
+        groups = [g for g in groups if g not in (x, y)] + [x | y]
+    assert got("complete") == {i: min(g) for g in groups for i in g}

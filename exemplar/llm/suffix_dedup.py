@@ -4,14 +4,20 @@ Two equal windows of ``WIDTH`` bytes hold equal anchors: the ``GRAM``-byte token
 smallest, leftmost among equals. Consecutive windows share their anchor, so a text falls into *runs* of windows with
 one anchor each, about one in thirty bytes. Windows of different runs can be equal only if their anchors' tokens are.
 
-1. Runs of a batch that are equal byte for byte leave only the earliest; all the others are repeats already. This is
-   the pre-aggregation that keeps a hot passage from reaching one task.
-2. Tokens that occur once in the corpus are left out: their runs hold no repeated window.
+1. Runs of a batch that are equal leave only the earliest; all the others are repeats already. This is the
+   pre-aggregation that keeps a hot passage from reaching one task.
+2. Runs meet by their token's fingerprint. Tokens that occur once in the corpus are left out, since their runs hold no
+   repeated window, and of equal runs only the earliest goes on, so a hot passage is sorted once. Runs count as equal
+   here and in 1 if their tokens' fingerprints, another fingerprint of all their bytes, and their lengths agree.
 3. The suffixes at the remaining anchors, with the text before them as far as their windows reach, are range
-   partitioned by their leading bytes between sampled splitters. Each bucket sorts its suffixes by multikey quicksort
-   over eight-byte characters. Equal neighbours are repeats but for the earliest; runs that share their token but
-   differ are compared by how far they agree to the left and to the right of the anchor.
+   partitioned by their leading bytes between sampled splitters; there are as many ranges as the counted suffixes ask
+   for. Each bucket sorts its suffixes by multikey quicksort over eight-byte characters. Equal neighbours are repeats
+   but for the earliest; runs that share their token but differ are compared by how far they agree to the left and to
+   the right of the anchor, byte by byte.
 4. Runs of a token that may lie on both sides of a splitter are compared across the boundary, by their windows.
+
+Records travel packed in blobs by a part of their key; a task reads its keys in order, some at a time, so its memory
+follows the size of a key and not that of its partition.
 """
 
 from __future__ import annotations
@@ -31,8 +37,10 @@ from exemplar.storage import importable, materialize, n_shuffle, release
 WIDTH, GRAM = 100, 40
 #: Bytes of text whose runs are compared and sent on at a time.
 FLUSH = 12 << 20
+#: Bytes of records that a task gathers from whole keys before it works on them, and suffixes of one range.
+HELD, SUFFIXES = 8 << 20, 120_000
 _OTHER = random_words(256, 23)
-_RUN = np.dtype([("g", "<u8"), ("doc", "<i8"), ("start", "<i8"), ("n", "<i2"), ("at", "<i2")])
+_RUN = np.dtype([("g", "<u8"), ("c", "<u8"), ("doc", "<i8"), ("start", "<u4"), ("n", "u1"), ("at", "u1")])
 _WINDOW = np.dtype([("f1", "<u8"), ("f2", "<u8"), ("doc", "<i8"), ("start", "<i8")])
 _PLACE = np.dtype([("doc", "<i8"), ("start", "<i8"), ("end", "<i8")])
 _SPAN = np.dtype([("start", "<i8"), ("end", "<i8")])
@@ -40,13 +48,13 @@ _SPAN = np.dtype([("start", "<i8"), ("end", "<i8")])
 
 def runs_of(data: np.ndarray, bounds: np.ndarray, width: int, gram: int) -> tuple[np.ndarray, ...]:
     """Of some texts: each run's text, first window, number of windows, place of its anchor from there, the token's
-    fingerprint, and two fingerprints of the bytes that its windows cover."""
+    fingerprint, and another fingerprint of the bytes that its windows cover."""
     span = width - gram + 1
     p, q = Prefix(data), Prefix(data, letters=_OTHER)
     size = len(data)
     if size < width:
         empty = np.zeros(0, np.int64)
-        return (empty,) * 4 + (np.zeros(0, np.uint64),) * 3
+        return (empty,) * 4 + (np.zeros(0, np.uint64),) * 2
     at = np.arange(size - gram + 1)
     key = mix(p.of(at, at + gram))
     fingerprint = key
@@ -68,7 +76,7 @@ def runs_of(data: np.ndarray, bounds: np.ndarray, width: int, gram: int) -> tupl
     keep = whole[starts]
     starts, ends = starts[keep], ends[keep]
     a = anchor[starts]
-    return doc[starts], starts - bounds[doc[starts]], ends - starts, a - starts, fingerprint[a], p.of(starts, ends - 1 + width), q.of(starts, ends - 1 + width)
+    return doc[starts], starts - bounds[doc[starts]], ends - starts, a - starts, fingerprint[a], q.of(starts, ends - 1 + width)
 
 
 def _long_pieces(bounds: np.ndarray, width: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -81,7 +89,22 @@ def _long_pieces(bounds: np.ndarray, width: int) -> Iterator[tuple[np.ndarray, n
                 yield np.array([a, min(a + CHUNK + width - 1, bounds[j])]), np.array([i])
 
 
-def _anchors(width: int, gram: int, buckets: int):
+def _earliest(runs: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Of equal runs the one at the earliest place, and the places of the others; a repeated row is the same place."""
+    order = np.lexsort((runs["start"], runs["doc"], runs["n"], runs["at"], runs["c"], runs["g"]))
+    runs = runs[order]
+    same = np.zeros(len(runs), bool)
+    x, y = runs[1:], runs[:-1]
+    same[1:] = (x["g"] == y["g"]) & (x["c"] == y["c"]) & (x["n"] == y["n"]) & (x["at"] == y["at"])
+    lead = runs[np.maximum.accumulate(np.where(same, 0, np.arange(len(runs))))] if len(runs) else runs
+    later = runs[same & ((runs["doc"] != lead["doc"]) | (runs["start"] != lead["start"]))]
+    gone = np.zeros(len(later), _PLACE)
+    gone["doc"], gone["start"] = later["doc"], later["start"]
+    gone["end"] = gone["start"] + later["n"].astype(np.int64) - 1 + width
+    return runs[~same], _merged(gone)
+
+
+def _anchors(width: int, gram: int, buckets: int, parts: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             data, bounds = text_bytes(batch.column(1))
@@ -100,35 +123,27 @@ def _anchors(width: int, gram: int, buckets: int):
                 yield packed(ids, found)
 
     def packed(ids: np.ndarray, found: list[list[np.ndarray]]) -> pa.RecordBatch:
-        doc, start, n, at, g, c1, c2 = (np.concatenate(x) for x in zip(*found))
-        # Equal runs of these texts: the earliest in (document, start) goes on.
-        order = np.lexsort((start, ids[doc], n, at, c2, c1))
-        same = np.zeros(len(order), bool)
-        x, y = order[1:], order[:-1]
-        same[1:] = (c1[x] == c1[y]) & (c2[x] == c2[y]) & (n[x] == n[y]) & (at[x] == at[y])
-        # A repeated row is the same place, not a later one.
-        lead = order[np.maximum.accumulate(np.where(same, 0, np.arange(len(order))))] if len(order) else order
-        later = same & ((ids[doc[order]] != ids[doc[lead]]) | (start[order] != start[lead]))
-        gone, left = order[later], order[~same]
-        out = np.zeros(len(left), _RUN)
-        out["g"], out["doc"], out["start"], out["n"], out["at"] = g[left], ids[doc[left]], start[left], n[left], at[left]
+        doc, start, n, at, g, c = (np.concatenate(x) for x in zip(*found))
+        out = np.zeros(len(doc), _RUN)
+        out["g"], out["c"], out["doc"], out["start"], out["n"], out["at"] = g, c, ids[doc], start, n, at
+        out, gone = _earliest(out, width)
         part = (out["g"] >> U(20)) % U(buckets)
         by = np.argsort(part, kind="stable")
         out, part = out[by], part[by]
         cuts = np.append(np.flatnonzero(np.diff(part, prepend=part[:1] - 1) if len(part) else part), len(part))
         rows = [("run", int(part[a]), out[a:b].tobytes()) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())]
-        rows += [("gone", d, b) for d, b in _by_doc(ids[doc[gone]], start[gone], start[gone] + n[gone] - 1 + width)]
-        return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.binary()))], ["kind", "key", "data"])
+        rows += _parts("gone", gone, mix(gone["doc"].astype(np.uint64)), parts)
+        return _packed_rows(rows)
 
     return run
 
 
-def _by_doc(doc: np.ndarray, start: np.ndarray, end: np.ndarray) -> Iterator[tuple[int, bytes]]:
-    """The spans of each document, overlapping ones merged."""
-    if not len(doc):
-        return
-    order = np.lexsort((start, doc))
-    doc, start, end = doc[order], start[order], end[order]
+def _merged(places: np.ndarray) -> np.ndarray:
+    """Places sorted by document and start, overlapping ones as one."""
+    if not len(places):
+        return places
+    places = places[np.lexsort((places["start"], places["doc"]))]
+    doc, start, end = places["doc"], places["start"], places["end"]
     # Spans of one document follow each other; lift each document above all ends of the one before.
     reach = int(end.max()) + 1
     rank = np.cumsum(np.diff(doc, prepend=doc[0]) != 0)
@@ -136,34 +151,56 @@ def _by_doc(doc: np.ndarray, start: np.ndarray, end: np.ndarray) -> Iterator[tup
     fresh = np.ones(len(doc), bool)
     fresh[1:] = start[1:] + rank[1:] * reach > far[:-1]
     at = np.flatnonzero(fresh)
-    out = np.zeros(len(at), _SPAN)
-    out["start"], out["end"] = start[at], (far - rank * reach)[np.append(at[1:], len(doc)) - 1]
-    owner = doc[at]
-    cuts = np.append(np.flatnonzero(np.append(True, owner[1:] != owner[:-1])), len(owner))
-    for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
-        yield int(owner[a]), out[a:b].tobytes()
-
-
-def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Runs whose token more than one run of the corpus has, by document."""
-    blobs = [b.as_py() for batch in batches for b in batch.column(1)]
-    runs = np.frombuffer(b"".join(blobs), _RUN)
-    del blobs
-    if not len(runs):
-        return
-    runs = runs[np.argsort(runs["g"], kind="stable")]
-    g = runs["g"]
-    twin = np.zeros(len(g), bool)
-    twin[1:] = g[1:] == g[:-1]
-    twin[:-1] |= g[1:] == g[:-1]
-    runs = runs[twin]
-    runs = runs[np.argsort(runs["doc"], kind="stable")]
-    cuts = np.append(np.flatnonzero(np.append(True, runs["doc"][1:] != runs["doc"][:-1])), len(runs)) if len(runs) else np.zeros(1, int)
-    for i in range(0, len(cuts) - 1, 5000):
-        some = cuts[i : i + 5001].tolist()
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(runs["doc"][some[:-1]], pa.int64()), pa.array([runs[a:b].tobytes() for a, b in zip(some[:-1], some[1:])], pa.binary())], ["doc_id", "runs"]
-        )
+    out = places[at]
+    out["end"] = (far - rank * reach)[np.append(at[1:], len(doc)) - 1]
+    return out
+
+
+def _whole_keys(batches: Iterator[pa.RecordBatch], kind: np.dtype) -> Iterator[np.ndarray]:
+    """The records of rows ``(key, data)`` sorted by key: some whole keys at a time, of ``HELD`` bytes or one key more."""
+    held, size, last = [], 0, None
+    for batch in batches:
+        for key, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            if key != last and size > HELD:
+                yield np.frombuffer(b"".join(held), kind)
+                held, size = [], 0
+            held.append(blob)
+            size += len(blob)
+            last = key
+    if held:
+        yield np.frombuffer(b"".join(held), kind)
+
+
+def _packed_rows(rows: list[tuple[str, int, bytes]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.binary()))], ["kind", "key", "data"])
+
+
+def _shared(width: int, parts: int):
+    """Runs whose token more than one distinct run of the corpus has, and the places of those equal to an earlier one,
+    packed by a part of their document's hash."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for runs in _whole_keys(batches, _RUN):
+            runs, gone = _earliest(runs, width)
+            g = runs["g"]
+            twin = np.zeros(len(g), bool)
+            twin[1:] = g[1:] == g[:-1]
+            twin[:-1] |= g[1:] == g[:-1]
+            runs = runs[twin]
+            rows = _parts("run", runs, mix(runs["doc"].astype(np.uint64)), parts) + _parts("gone", gone, mix(gone["doc"].astype(np.uint64)), parts)
+            if rows:
+                yield _packed_rows(rows)
+
+    return run
+
+
+def _of_documents(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Packed runs, by document."""
+    for runs in _whole_keys(batches, _RUN):
+        runs = runs[np.argsort(runs["doc"], kind="stable")]
+        cuts = np.append(np.flatnonzero(np.append(True, runs["doc"][1:] != runs["doc"][:-1])), len(runs)).tolist()
+        data = [runs[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:])]
+        yield pa.RecordBatch.from_arrays([pa.array(runs["doc"][cuts[:-1]], pa.int64()), pa.array(data, pa.binary())], ["doc_id", "runs"])
 
 
 def _suffixes(width: int):
@@ -171,19 +208,19 @@ def _suffixes(width: int):
         for batch in batches:
             data, bounds = text_bytes(batch.column(1))
             ids = batch.column(0).to_numpy(zero_copy_only=False)
-            lists = batch.column(2).to_pylist()
-            for i, blobs in enumerate(lists):
-                own = np.frombuffer(b"".join(blobs), _RUN)
+            for i, blob in enumerate(batch.column(2)):
+                own = np.frombuffer(blob.as_buffer(), _RUN)
                 text = data[bounds[i] : bounds[i + 1]].tobytes()
-                starts, ats = own["start"].tolist(), own["at"].tolist()
-                ends = (own["start"] + own["n"] - 1 + width).tolist()
+                start = own["start"].astype(np.int64)
+                starts, ats = start.tolist(), own["at"].tolist()
+                ends = (start + own["n"] - 1 + width).tolist()
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([text[s + a : e] for s, a, e in zip(starts, ats, ends)], pa.binary()),
                         pa.array([text[s : s + a] for s, a in zip(starts, ats)], pa.binary()),
                         pa.array(np.full(len(own), ids[i]), pa.int64()),
-                        pa.array(own["start"]),
-                        pa.array(own["n"]),
+                        pa.array(start),
+                        pa.array(own["n"].astype(np.int16)),
                     ],
                     ["suffix", "left", "doc_id", "start", "n"],
                 )
@@ -215,35 +252,66 @@ def matrix(column: pa.Array, size: int, right: bool = False) -> tuple[np.ndarray
     return out, n
 
 
-def multikey_sort(rows: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def multikey_sort(rows: np.ndarray, sizes: np.ndarray, small: int = 24) -> tuple[np.ndarray, np.ndarray]:
     """Order of byte strings, and for each place in it whether the string equals the one before.
 
-    Multikey quicksort over eight-byte characters: strings are parted by one character, and only those that still have
-    an equal are parted by the next. The length is the last character, so a string comes before its extensions.
+    Multikey quicksort over eight-byte characters: each group of strings that agree so far is parted in three around
+    the middle one of three of its characters; those equal to it go on with their next character. All groups are
+    parted at the same time. Groups of at most ``small`` strings are sorted outright, one character after another. The
+    length is the last character, so a string comes before its extensions.
     """
     n, width = rows.shape
-    words = np.zeros((n, -(-width // 8) * 8), np.uint8)
-    words[:, :width] = rows
-    words = words.view(">u8")
-    order = np.arange(n)
-    tied = np.zeros(n, bool)
-    tied[1:] = True
-    part = order
-    for k in range(words.shape[1] + 1):
-        if not len(part):
+    depth = -(-width // 8) + 1
+    chars = np.zeros((n, depth), np.uint64)
+    padded = np.zeros((n, 8 * (depth - 1)), np.uint8)
+    padded[:, :width] = rows
+    chars[:, :-1] = padded.view(">u8")
+    chars[:, -1] = sizes
+    del padded
+    order, tied = np.arange(n), np.zeros(n, bool)
+    start, size, at = np.zeros(1, np.int64), np.array([n]), np.zeros(1, np.int64)
+    left = []  # small groups: start, size, character
+    while len(start):
+        done = at == depth
+        tied[ranges(start[done] + 1, size[done] - 1)] = True
+        few = ~done & (size <= small)
+        left.append((start[few & (size > 1)], size[few & (size > 1)], at[few & (size > 1)]))
+        on = ~done & ~few
+        start, size, at = start[on], size[on], at[on]
+        if not len(start):
             break
-        at = np.flatnonzero(part >= 0) if k == 0 else part
-        group = np.cumsum(~tied[at])
-        chars = (words[order[at], k] if k < words.shape[1] else sizes[order[at]]).astype(np.uint64)
-        by = np.lexsort((chars, group)) if k else np.argsort(chars, kind="stable")
-        order[at] = order[at][by]
-        chars = chars[by]
-        differs = np.ones(len(at), bool)
-        differs[1:] = chars[1:] != chars[:-1]
-        tied[at] &= ~differs
-        near = tied.copy()
-        near[:-1] |= tied[1:]
-        part = np.flatnonzero(near)
+        place, group = ranges(start, size), np.repeat(np.arange(len(start)), size)
+        own = chars[order[place], at[group]]
+        ends = np.cumsum(size)
+        a, b, c = own[ends - size], own[ends - size + size // 2], own[ends - 1]
+        pivot = np.maximum(np.minimum(a, b), np.minimum(np.maximum(a, b), c))[group]
+        side = group * 3 + (own >= pivot) + (own > pivot)
+        counts = np.bincount(side, minlength=3 * len(start))
+        order[place] = order[place][np.argsort(side, kind="stable")]
+        first = np.cumsum(counts) - counts
+        first += np.repeat(start - (ends - size), 3)
+        at = np.repeat(at, 3)
+        at[1::3] += 1
+        start, size, at = first[counts > 0], counts[counts > 0], at[counts > 0]
+    start, size, at = (np.concatenate(x) for x in zip(*left)) if left else (start, size, at)
+    by = np.argsort(start)
+    start, size, at = start[by], size[by], at[by]
+    place, at = ranges(start, size), np.repeat(at, size)
+    group = np.repeat(np.arange(len(start)), size)
+    while len(place):
+        own = chars[order[place], at]
+        by = np.lexsort((own, group))
+        order[place] = order[place][by]
+        own = own[by]
+        same = np.zeros(len(place), bool)
+        same[1:] = (group[1:] == group[:-1]) & (own[1:] == own[:-1])
+        at = at + 1
+        end = same & (at == depth)
+        tied[place[end]] = True
+        near = same & ~end
+        near[:-1] |= near[1:]
+        group = np.cumsum(~same)[near]
+        place, at = place[near], at[near]
     return order, tied
 
 
@@ -341,10 +409,11 @@ def _sorted_bucket(width: int, gram: int, parts: int, pairs_up_to: int = 6):
                 edges.append(own)
         removed = np.zeros(sum(map(len, gone_doc)), _PLACE)
         removed["doc"], removed["start"], removed["end"] = np.concatenate(gone_doc), np.concatenate(gone_start), np.concatenate(gone_end)
+        removed = _merged(removed)
         rows = _parts("gone", removed, mix(removed["doc"].astype(np.uint64)), parts)
         own = np.concatenate(edges)
         rows += _parts("edge", own, own["f1"] >> U(24), parts)
-        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.int64(), pa.binary()))], ["kind", "key", "data"])
+        yield _packed_rows(rows)
 
     return run
 
@@ -365,26 +434,32 @@ def _windows(members, right, left, ln, n, doc, start, width):
 
 
 def _gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Packed spans of all buckets, by document and merged."""
-    own = np.frombuffer(b"".join(b.as_py() for batch in batches for b in batch.column(1)), _PLACE)
-    rows = list(_by_doc(own["doc"].astype(np.int64), own["start"].astype(np.int64), own["end"].astype(np.int64)))
-    yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.binary())], ["doc_id", "data"])
+    """Packed places of all stages, by document and merged."""
+    for own in _whole_keys(batches, _PLACE):
+        own = _merged(own)
+        cuts = np.append(np.flatnonzero(np.append(True, own["doc"][1:] != own["doc"][:-1])), len(own)).tolist()
+        spans = np.zeros(len(own), _SPAN)
+        spans["start"], spans["end"] = own["start"], own["end"]
+        data = [spans[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:])]
+        yield pa.RecordBatch.from_arrays([pa.array(own["doc"][cuts[:-1]], pa.int64()), pa.array(data, pa.binary())], ["doc_id", "data"])
 
 
-def _across(width: int):
-    """Windows of several buckets: all but the earliest of each are repeats."""
+def _across(width: int, parts: int):
+    """Windows of several buckets: the places of all but the earliest of each."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = np.frombuffer(b"".join(b.as_py() for batch in batches for b in batch.column(1)), _WINDOW)
-        if not len(own):
-            return
-        own = own[np.lexsort((own["start"], own["doc"], own["f2"], own["f1"]))]
-        same = np.zeros(len(own), bool)
-        same[1:] = (own["f1"][1:] == own["f1"][:-1]) & (own["f2"][1:] == own["f2"][:-1])
-        lead = np.maximum.accumulate(np.where(same, 0, np.arange(len(own))))
-        later = own[same & ((own["doc"] != own["doc"][lead]) | (own["start"] != own["start"][lead]))]
-        rows = list(_by_doc(later["doc"].astype(np.int64), later["start"].astype(np.int64), later["start"].astype(np.int64) + width))
-        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.binary())], ["doc_id", "data"])
+        for own in _whole_keys(batches, _WINDOW):
+            own = own[np.lexsort((own["start"], own["doc"], own["f2"], own["f1"]))]
+            same = np.zeros(len(own), bool)
+            same[1:] = (own["f1"][1:] == own["f1"][:-1]) & (own["f2"][1:] == own["f2"][:-1])
+            lead = np.maximum.accumulate(np.where(same, 0, np.arange(len(own))))
+            later = own[same & ((own["doc"] != own["doc"][lead]) | (own["start"] != own["start"][lead]))]
+            gone = np.zeros(len(later), _PLACE)
+            gone["doc"], gone["start"], gone["end"] = later["doc"], later["start"], later["start"] + width
+            gone = _merged(gone)
+            rows = _parts("gone", gone, mix(gone["doc"].astype(np.uint64)), parts)
+            if rows:
+                yield _packed_rows(rows)
 
     return run
 
@@ -395,9 +470,9 @@ def _kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         data, bounds = text_bytes(batch.column(1))
         rest, spans, removed = [], [], []
-        for i, blobs in enumerate(batch.column(2).to_pylist()):
+        for i, blob in enumerate(batch.column(2).to_pylist()):
             text = data[bounds[i] : bounds[i + 1]]
-            own = np.sort(np.frombuffer(b"".join(blobs or ()), _SPAN), order="start")
+            own = np.sort(np.frombuffer(blob or b"", _SPAN), order="start")
             if not len(own):
                 rest.append(text.tobytes())
                 spans.append([])
@@ -426,32 +501,38 @@ def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> DataFrame:
-    """``(doc_id, data)``: packed spans of bytes that windows of ``width`` bytes cover which also start earlier.
+    """``(doc_id, data)``: for each document with any, its packed spans of bytes that windows of ``width`` bytes cover
+    which also start earlier.
 
     Earlier means a smaller doc_id, or an earlier start in the same document. Null texts count as empty.
     """
     spark = importable(docs.sparkSession)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     n = n_shuffle(spark)
-    found = materialize(base.mapInArrow(_anchors(width, gram, 8 * n), "kind string, key long, data binary"), "anchors")
-    shared = materialize(found.where("kind = 'run'").select("key", "data").repartition(n, "key").mapInArrow(_shared, "doc_id long, runs binary"), "shared")
-    per_doc = shared.groupBy("doc_id").agg(F.collect_list("runs").alias("runs"))
+    packed, parts = "kind string, key long, data binary", 2 * n
+
+    def dealt(rows: DataFrame, kind: str) -> DataFrame:
+        """Packed rows of a kind, each key in one task, its blobs next to each other."""
+        return rows.where(F.col("kind") == kind).select("key", "data").repartition(n, "key").sortWithinPartitions("key")
+
+    found = materialize(base.mapInArrow(_anchors(width, gram, 8 * n, parts), packed), "anchors")
+    shared = materialize(dealt(found, "run").mapInArrow(_shared(width, parts), packed), "shared")
+    per_doc = dealt(shared, "run").mapInArrow(_of_documents, "doc_id long, runs binary")
     shape = "suffix binary, left binary, doc_id long, start long, n short"
     records = materialize(base.join(per_doc, "doc_id").select("doc_id", "text", "runs").mapInArrow(_suffixes(width), shape), "suffixes")
-    bucketed = records.repartitionByRange(n, "suffix", "left")
-    result = materialize(bucketed.mapInArrow(_sorted_bucket(width, gram, 2 * n), "kind string, key long, data binary"), "buckets")
+    # A range holds a bounded number of suffixes, however many there are.
+    bucketed = records.repartitionByRange(max(1, -(-records.count() // SUFFIXES)), "suffix", "left")
+    result = materialize(bucketed.mapInArrow(_sorted_bucket(width, gram, parts), packed), "buckets")
     # Windows of tokens at a splitter: the earliest of each stays, from whichever bucket.
-    crossed = result.where("kind = 'edge'").select("key", "data").repartition(n, "key").mapInArrow(_across(width), "doc_id long, data binary")
-    sorted_out = result.where("kind = 'gone'").select("key", "data").repartition(n, "key").mapInArrow(_gathered, "doc_id long, data binary")
-    local = found.where("kind = 'gone'").select(F.col("key").alias("doc_id"), "data").unionByName(sorted_out)
-    gone = local.unionByName(crossed)
-    out = materialize(gone, "spans")
+    crossed = dealt(result, "edge").mapInArrow(_across(width, parts), packed)
+    gone = found.unionByName(shared).unionByName(result).unionByName(crossed)
+    out = materialize(dealt(gone, "gone").mapInArrow(_gathered, "doc_id long, data binary"), "spans")
     release(found, shared, records, result)
     return out
 
 
 def _joined(docs: DataFrame, width: int, gram: int) -> DataFrame:
-    spans = repeated_spans(docs, width, gram).groupBy("doc_id").agg(F.collect_list("data").alias("spans"))
+    spans = repeated_spans(docs, width, gram).withColumnRenamed("data", "spans")
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     return base.join(spans, "doc_id", "left").select("doc_id", "text", "spans")
 

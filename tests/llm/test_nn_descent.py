@@ -38,7 +38,9 @@ def got(df):
 def test_embeddings_table(spark):
     sf = "/root/testdata/sf0.001"
     rows = [tuple(r) for r in spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "embedding", "label").collect()]
-    assert got(op1_nn_descent(spark, sf)) == brute(rows)
+    audit = []
+    assert got(neighbour_links(spark.read.parquet(f"{sf}/embeddings.parquet"), audit=audit)) == brute(rows) == got(op1_nn_descent(spark, sf))
+    assert audit[-1]["whole"] == audit[-1]["queries_with_links"]
 
 
 def test_saturated_lists_and_edges(spark):
@@ -50,3 +52,22 @@ def test_saturated_lists_and_edges(spark):
     df = spark.createDataFrame([(*r, 5) for r in rows], "vec_id long, embedding array<double>, label int, n_links int")
     assert got(neighbour_links(df)) == brute(rows)
     assert neighbour_links(df.limit(0)).count() == 0
+
+
+def test_large_groups_isolated_pairs_and_a_failed_audit(spark):
+    import pytest
+
+    rng = np.random.default_rng(2)
+    rows = []
+    for c in range(2):  # two groups of more than one block, of near copies and no more
+        base = rng.normal(size=8)
+        rows += [(1000 * c + i, (base + rng.normal(size=8) * 0.03).tolist(), 0) for i in range(700)]
+    for p in range(150):  # pairs that nothing else is near to
+        x = rng.normal(size=8)
+        rows += [(5000 + 2 * p, x.tolist(), 1), (5001 + 2 * p, (x + rng.normal(size=8) * 0.01).tolist(), 1)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    audit = []
+    assert got(neighbour_links(df, audit=audit)) == brute(rows)
+    assert audit[-1]["whole"] == audit[-1]["queries_with_links"] > 0
+    with pytest.raises(ValueError, match="audited"):
+        neighbour_links(df, trees=0, rounds=0, attempts=1, least=1.1)

@@ -52,8 +52,8 @@ PATTERNS = {
     "announced": f"(?<={_any_of(CUES)} ){WORD}(?:{LINK} {WORD})",
 }
 ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
-#: Holds for every text with an entity but an address of mail: digits close together, an account, a title, a phrase.
-GATE = f"[0-9][0-9 .()-]{{5,}}[0-9]|[A-Z]{{2}}[0-9]{{2}}|(?=[MFSDHPNnsrRГгΚκ])(?:{_any_of(FEMALE + MALE + EITHER + CUES)}) "
+#: Holds for every text with a number, an account or a title; ``passes`` looks for the rest.
+GATE = f"[0-9][0-9 .()-]{{5,}}[0-9]|[A-Z]{{2}}[0-9]{{2}}|(?=[MFSDHPГгΚκ]){TITLE} "
 #: Syllables of made-up names by script, and the endings of a woman's, a man's and anybody's.
 SYLLABLES = {
     "latin": (["ba", "be", "da", "do", "fe", "ga", "ka", "la", "le", "li", "ma", "mi", "na", "no", "ra", "re", "ro", "sa", "ta", "vi"], "ra", "ron", "ley"),
@@ -121,6 +121,14 @@ def units(found: Column) -> Column:
     return F.when(kind == "name", words).otherwise(other)
 
 
+def passes(text: Column) -> Column:
+    """Whether a text may hold an entity: true for every one that does, by cheap looks."""
+    out = text.contains("@")
+    for cue in CUES:
+        out = out | text.contains(f"{cue} ")
+    return out | text.rlike(GATE)
+
+
 def _draw(seed: Column, i: Column, n: int) -> Column:
     return F.pmod(F.xxhash64(seed, i), F.lit(n)).cast("int")
 
@@ -247,7 +255,7 @@ def pseudonymise(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
     importable(docs.sparkSession)
     packed = docs.select(F.struct(*docs.columns).alias("_row"), F.col(text).cast("string").alias("_text"))
     t = F.coalesce(F.col("_text"), F.lit(""))
-    has = (t.contains("@") | t.rlike(GATE)) & t.rlike(ANY)
+    has = passes(t) & t.rlike(ANY)
     none = F.array().cast("array<struct<type:string,found:string,surrogate:string>>")
     plain = packed.where(~has).select("_row", "_text", none.alias("entities"))
     hits = packed.where(has).withColumn("_id", F.monotonically_increasing_id()).withColumn("_found", F.regexp_extract_all("_text", F.lit(ANY), F.lit(0)))

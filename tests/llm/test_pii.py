@@ -120,10 +120,11 @@ def test_one_person_stays_one_person(spark):
     assert m[1] == m[3] and m[1].endswith("ra") and m[5] == m[6] and "Dyke" not in c and "Lee" not in c
 
 
-def test_gate_lets_every_entity_pass():
-    gate, any_ = regex.compile(pii.GATE), regex.compile(pii.ANY)
-    for t in ("1.2.3.4", "078-05-1120", "GB82WEST12345698765432", "AB12ABCDEFGH", "(212) 555-0137", "4111 1111 1111 1111", "Miss Ann", "Κυρία Παππά", "Name: Ann Lee", "Господин Иванов", "M. x@y.z"):
-        assert "@" in t or bool(gate.search(t)) >= bool(any_.search(t)), t
+def test_gate_lets_every_entity_pass(spark):
+    texts = ["1.2.3.4", "078-05-1120", "GB82WEST12345698765432", "AB12ABCDEFGH", "(212) 555-0137", "4111 1111 1111 1111", "Miss Ann", "Κυρία Παππά", "Name: Ann Lee", "Господин Иванов", "M. x@y.zz"]
+    texts += [f"{t} Xy Zw" for t in pii.FEMALE + pii.MALE + pii.EITHER + pii.CUES]
+    rows = spark.createDataFrame([(t,) for t in texts], "t string").select("t", pii.passes(F.col("t")).alias("gate"), F.col("t").rlike(pii.ANY).alias("any")).collect()
+    assert all(r.gate and r.any for r in rows)
 
 
 def test_keyed_hash_is_the_standard_one(spark):

@@ -11,14 +11,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents
+from exemplar.llm.common import documents, in_arrow
 from exemplar.llm.textbytes import pieces, text_bytes
 from exemplar.llm.wordbpe import Pool, encoder
 from exemplar.storage import importable
 
 
 def _some(column: pa.Array) -> Iterator[tuple[int, int]]:
-    yield from pieces(text_bytes(column)[1], 8 << 20)
+    yield from pieces(text_bytes(column)[1], 2 << 20)
 
 
 def _joined(which: np.ndarray, at: np.ndarray, pool: Pool, names: pa.Array) -> pa.Array:
@@ -67,9 +67,9 @@ def encode_decode(docs: DataFrame, path: str | None = None) -> DataFrame:
     Null and empty texts have no ids and decode to an empty string; a repeated row gives its row again; columns other
     than doc_id and text are not looked at. Narrow: no shuffle, so a lost task is run again on its own input.
     """
-    return _input(docs).mapInArrow(_codes(path, False), "doc_id long, ids array<int>, decoded string")
+    return _input(docs).transform(in_arrow, _codes(path, False), "doc_id long, ids array<int>, decoded string")
 
 
 def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The digests of :func:`encode_decode`, taken in the worker so that ids and decoded texts never leave it."""
-    return _input(documents(spark, sf_dir)).mapInArrow(_codes(None, True), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return _input(documents(spark, sf_dir)).transform(in_arrow, _codes(None, True), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

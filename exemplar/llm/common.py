@@ -2,14 +2,44 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+import ctypes
+import functools
+from collections.abc import Callable, Iterator, Sequence
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from exemplar.storage import importable, materialize, n_shuffle
 
 
+#: Bytes of a batch that goes to a Python worker, unless the session names another number.
+BATCH = 4 << 20
+_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch"
+
+
+def in_arrow(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+    """``df.mapInArrow(run, schema)`` in batches of bounded bytes, with memory given back at the end of each task.
+
+    Workers live on between tasks, so what one leaves behind would add to what the next stage needs. The bound is a
+    setting of the session, read when the result is run; one that the session has chosen stays.
+    """
+    conf = df.sparkSession.conf
+    if conf.get(_BYTES) == f"{64 << 20}b":  # as Spark has it
+        conf.set(_BYTES, str(BATCH))
+
+    @functools.wraps(run)
+    def frugal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+                libc.malloc_trim(0)
+
+    return df.mapInArrow(frugal, schema)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return importable(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 

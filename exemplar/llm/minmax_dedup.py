@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents, row_keys
+from exemplar.llm.common import documents, in_arrow, row_keys
 from exemplar.llm.textbytes import U, mix, pieces, random_words, shingles, text_bytes
 from exemplar.operators.graph import connected_components
 from exemplar.storage import importable, materialize, release
@@ -143,7 +143,7 @@ def _confirmed(pairs: DataFrame, sketches: DataFrame, sets: DataFrame, threshold
     """The pairs ``(a, na, b, nb)`` whose full sets agree; sets move only where the sketches do."""
     near = pairs.join(sketches.select(F.col("rep").alias("b"), F.col("sketch").alias("kb")), "b")
     near = near.join(sketches.select(F.col("rep").alias("a"), F.col("sketch").alias("ka")), "a")
-    near = materialize(near.select("a", "na", "b", "nb", "ka", "kb").mapInArrow(_alike(agree), "a long, na long, b long, nb long"), "near")
+    near = materialize(near.select("a", "na", "b", "nb", "ka", "kb").transform(in_arrow, _alike(agree), "a long, na long, b long, nb long"), "near")
     both = near.join(sets.select(F.col("id").alias("b"), F.col("set").alias("sb")), "b").join(sets.select(F.col("id").alias("a"), F.col("set").alias("sa")), "a")
     inter = F.size(F.array_intersect("sa", "sb"))
     out = materialize(both.select("a", "b", (F.lit(100) * inter >= F.lit(threshold) * (F.col("na") + F.col("nb") - inter)).alias("ok")).where("ok").select("a", "b"), "links")
@@ -161,7 +161,7 @@ def near_duplicates(docs: DataFrame, permutations: int = PERMUTATIONS, rows: int
     importable(docs.sparkSession)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     agree = AGREE * permutations // PERMUTATIONS
-    signed = materialize(base.mapInArrow(_signatures(permutations, rows, seed), "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>, sketch binary"), "signatures")
+    signed = materialize(base.transform(in_arrow, _signatures(permutations, rows, seed), "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>, sketch binary"), "signatures")
     # Documents with equal sets are one class, under its smallest member.
     classes = materialize(signed.where("n_shingles > 0").groupBy("h1", "h2", "n_shingles").agg(F.min("doc_id").alias("rep")), "classes")
     heads = signed.join(classes.select("rep"), F.col("doc_id") == F.col("rep"), "left_semi")
@@ -173,7 +173,7 @@ def near_duplicates(docs: DataFrame, permutations: int = PERMUTATIONS, rows: int
     near_size = F.lit(100) * F.least("na", "nb") >= F.lit(threshold) * F.greatest("na", "nb")
     star = materialize(filled.where("a <> b").where(near_size).select("a", "na", "b", "nb").distinct(), "star")
     members = filled.select(F.col("b").alias("doc_id")).distinct()
-    sets = materialize(base.join(members, "doc_id", "left_semi").mapInArrow(_sets, "id long, set array<long>"), "sets")
+    sets = materialize(base.join(members, "doc_id", "left_semi").transform(in_arrow, _sets, "id long, set array<long>"), "sets")
     sketches = heads.select("rep", "sketch")
     links = _confirmed(star, sketches, sets, threshold, agree)
     parts = materialize(connected_components(links, "a", "b"), "parts")
@@ -186,7 +186,7 @@ def near_duplicates(docs: DataFrame, permutations: int = PERMUTATIONS, rows: int
     alone = held.select("node", F.explode("set").alias("s")).groupBy("s").agg(F.count("*").alias("k"), F.min("node").alias("node")).where("k = 1")
     alone = alone.groupBy("node").agg(F.collect_list("s").alias("alone"))
     fine = held.join(alone, "node", "left").select("node", "n", "component", "set", F.coalesce("alone", F.array().cast("array<long>")).alias("alone"))
-    fine = materialize(fine.mapInArrow(_fine_bands(*FINE, seed + 7), "node long, n long, component long, shared long, profile array<long>, bands array<long>"), "fine")
+    fine = materialize(fine.transform(in_arrow, _fine_bands(*FINE, seed + 7), "node long, n long, component long, shared long, profile array<long>, bands array<long>"), "fine")
     banded = fine.select("node", "component", F.explode("bands").alias("cell"))
     mixed = banded.groupBy("cell").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("cell")
     own = banded.join(mixed, "cell", "left_semi").join(fine.select("node", "n", "shared", "profile"), "node")

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import table
+from exemplar.llm.common import in_arrow, table
 from exemplar.llm.textbytes import mix
 from exemplar.operators.graph import connected_components
 from exemplar.storage import importable, materialize, n_shuffle, release
@@ -159,7 +159,7 @@ def _dealt(keyed: DataFrame, key: str, size: int, partitions: int) -> DataFrame:
 def _near_within(nodes: DataFrame, keyed: DataFrame, partitions: int, k: int) -> DataFrame:
     """Candidates from joining ``keyed(key, id, bar, fresh)`` within each key; vectors travel with their rows."""
     rows = _dealt(keyed, "key", BLOCK, partitions).join(nodes.select("id", "unit"), "id").select("key", "id", "bar", "fresh", "unit")
-    return rows.repartition(partitions, "key").sortWithinPartitions("key").mapInArrow(_join_lists(k), EDGE)
+    return rows.repartition(partitions, "key").sortWithinPartitions("key").transform(in_arrow, _join_lists(k), EDGE)
 
 
 def _merged(lists: DataFrame | None, found: DataFrame, sizes: DataFrame, k: int, partitions: int) -> DataFrame:
@@ -221,7 +221,7 @@ def _links_within(nodes: DataFrame, parts: DataFrame, threshold: float, partitio
     lo, hi = F.least("block", "other"), F.greatest("block", "other")
     side = F.when(F.col("block") == F.col("other"), 2).when(F.col("block") < F.col("other"), 0).otherwise(1).cast("int")
     rows = met.select(F.xxhash64("component", lo, hi).alias("key"), "id", side.alias("side")).join(nodes.select("id", "unit", "weight"), "id").select("key", "id", "weight", "side", "unit")
-    counts = rows.repartition(partitions, "key").sortWithinPartitions("key").mapInArrow(_counts(threshold), "id long, w long, n long")
+    counts = rows.repartition(partitions, "key").sortWithinPartitions("key").transform(in_arrow, _counts(threshold), "id long, w long, n long")
     return counts.groupBy("id").agg(F.sum("w").alias("others"), F.sum("n").alias("n"))
 
 
@@ -287,7 +287,7 @@ def neighbour_links(
         n_trees = trees + bits // 4
         for dim in dims:
             own = placed.where(F.col("dim") == dim).select("id", "part", "unit", "splits")
-            got = own.mapInArrow(_leaf_keys(n_trees, bits, seed + 1000 * attempt + dim), "id long, leaves array<long>")
+            got = own.transform(in_arrow, _leaf_keys(n_trees, bits, seed + 1000 * attempt + dim), "id long, leaves array<long>")
             leaves = got if leaves is None else leaves.unionByName(got)
         keyed = leaves.select("id", F.explode("leaves").alias("key"), F.lit(-2.0).alias("bar"), F.lit(True).alias("fresh"))
         keyed = materialize(keyed, "leaves")
@@ -321,7 +321,7 @@ def neighbour_links(
         truth = None
         for dim in {len(r.unit) for r in asked}:
             own = [(r.id, r.part, list(r.unit)) for r in {r.id: r for r in asked}.values() if len(r.unit) == dim]
-            t = placed.where(F.col("dim") == dim).select("id", "part", "unit").mapInArrow(_scan(own, threshold), "q long, v long")
+            t = placed.where(F.col("dim") == dim).select("id", "part", "unit").transform(in_arrow, _scan(own, threshold), "q long, v long")
             truth = t if truth is None else truth.unionByName(t)
         per = truth.groupBy("q").agg(F.count("*").alias("want")).join(counts.select("id", "n"), F.col("q") == F.col("id"), "left")
         asked_n, whole = per.agg(F.count("*"), F.count_if(F.col("n") >= F.col("want"))).first()

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import dense_rank_within, documents
+from exemplar.llm.common import dense_rank_within, documents, in_arrow
 from exemplar.llm.textbytes import pieces, text_bytes
 from exemplar.llm.wordbpe import encoder
 from exemplar.storage import importable, materialize
@@ -363,7 +363,7 @@ def _cut(capacity: int, path: str | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(path)
         for batch in batches:
-            for i, j in pieces(text_bytes(batch.column(1))[1], 8 << 20):
+            for i, j in pieces(text_bytes(batch.column(1))[1], 2 << 20):
                 every, bounds, *_ = enc.encode(batch.column(1).slice(i, j - i))
                 counts = np.diff(bounds) + 1
                 ids = np.full(int(counts.sum()), END, "<u4")
@@ -411,12 +411,12 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, nod
     """
     importable(docs.sparkSession)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    cut = materialize(base.mapInArrow(_cut(capacity, path), "doc_id long, piece int, start long, length long, ids_crc32 long"), "pieces")
+    cut = materialize(base.transform(in_arrow, _cut(capacity, path), "doc_id long, piece int, start long, length long, ids_crc32 long"), "pieces")
     counts = {r[0]: r[1] for r in cut.groupBy("length").count().collect()}
     cols = places(plan_sequences(counts, capacity, nodes))
     ranked = dense_rank_within(cut, ["length"], "doc_id", "rank", order=["piece"])
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
-    return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "rank").mapInArrow(_seat(cols), schema)
+    return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "rank").transform(in_arrow, _seat(cols), schema)
 
 
 def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

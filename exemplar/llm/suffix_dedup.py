@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents, row_keys
+from exemplar.llm.common import documents, in_arrow, row_keys
 from exemplar.llm.textbytes import CHUNK, U, Prefix, mix, pieces, random_words, ranges, text_bytes
 from exemplar.storage import importable, materialize, n_shuffle, release
 
@@ -106,26 +106,24 @@ def _earliest(runs: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
 
 def _anchors(width: int, gram: int, buckets: int, parts: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found, held = [], 0
         for batch in batches:
             data, bounds = text_bytes(batch.column(1))
             ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-            found, held = [], 0
             for own, texts in _long_pieces(bounds, width):
-                got = list(runs_of(data[own[0] : own[-1]], own - own[0], width, gram))
-                got[1] = got[1] + (own[:-1] - bounds[texts])[got[0]]
-                got[0] = texts[got[0]]
-                found.append(got)
+                doc, start, *rest = runs_of(data[own[0] : own[-1]], own - own[0], width, gram)
+                found.append((ids[texts[doc]], start + (own[:-1] - bounds[texts])[doc], *rest))
                 held += int(own[-1] - own[0])
                 if held > FLUSH:
-                    yield packed(ids, found)
+                    yield packed(found)
                     found, held = [], 0
-            if found:
-                yield packed(ids, found)
+        if found:
+            yield packed(found)
 
-    def packed(ids: np.ndarray, found: list[list[np.ndarray]]) -> pa.RecordBatch:
+    def packed(found: list[tuple[np.ndarray, ...]]) -> pa.RecordBatch:
         doc, start, n, at, g, c = (np.concatenate(x) for x in zip(*found))
         out = np.zeros(len(doc), _RUN)
-        out["g"], out["c"], out["doc"], out["start"], out["n"], out["at"] = g, c, ids[doc], start, n, at
+        out["g"], out["c"], out["doc"], out["start"], out["n"], out["at"] = g, c, doc, start, n, at
         out, gone = _earliest(out, width)
         part = (out["g"] >> U(20)) % U(buckets)
         by = np.argsort(part, kind="stable")
@@ -515,18 +513,18 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
         """Packed rows of a kind, each key in one task, its blobs next to each other."""
         return rows.where(F.col("kind") == kind).select("key", "data").repartition(n, "key").sortWithinPartitions("key")
 
-    found = materialize(base.mapInArrow(_anchors(width, gram, 8 * n, parts), packed), "anchors")
-    shared = materialize(dealt(found, "run").mapInArrow(_shared(width, parts), packed), "shared")
-    per_doc = dealt(shared, "run").mapInArrow(_of_documents, "doc_id long, runs binary")
+    found = materialize(base.transform(in_arrow, _anchors(width, gram, 8 * n, parts), packed), "anchors")
+    shared = materialize(dealt(found, "run").transform(in_arrow, _shared(width, parts), packed), "shared")
+    per_doc = dealt(shared, "run").transform(in_arrow, _of_documents, "doc_id long, runs binary")
     shape = "suffix binary, left binary, doc_id long, start long, n short"
-    records = materialize(base.join(per_doc, "doc_id").select("doc_id", "text", "runs").mapInArrow(_suffixes(width), shape), "suffixes")
+    records = materialize(base.join(per_doc, "doc_id").select("doc_id", "text", "runs").transform(in_arrow, _suffixes(width), shape), "suffixes")
     # A range holds a bounded number of suffixes, however many there are.
     bucketed = records.repartitionByRange(max(1, -(-records.count() // SUFFIXES)), "suffix", "left")
-    result = materialize(bucketed.mapInArrow(_sorted_bucket(width, gram, parts), packed), "buckets")
+    result = materialize(bucketed.transform(in_arrow, _sorted_bucket(width, gram, parts), packed), "buckets")
     # Windows of tokens at a splitter: the earliest of each stays, from whichever bucket.
-    crossed = dealt(result, "edge").mapInArrow(_across(width, parts), packed)
+    crossed = dealt(result, "edge").transform(in_arrow, _across(width, parts), packed)
     gone = found.unionByName(shared).unionByName(result).unionByName(crossed)
-    out = materialize(dealt(gone, "gone").mapInArrow(_gathered, "doc_id long, data binary"), "spans")
+    out = materialize(dealt(gone, "gone").transform(in_arrow, _gathered, "doc_id long, data binary"), "spans")
     release(found, shared, records, result)
     return out
 
@@ -544,11 +542,11 @@ def remove_repeats(docs: DataFrame, width: int = WIDTH, gram: int = GRAM) -> Dat
     as one place, so neither removes the other; columns other than doc_id and text are not looked at. An empty table
     gives an empty result.
     """
-    return _joined(docs, width, gram).mapInArrow(_kept, "doc_id long, n_bytes long, n_removed long, spans array<struct<start:long,end:long>>, kept binary")
+    return _joined(docs, width, gram).transform(in_arrow, _kept, "doc_id long, n_bytes long, n_removed long, spans array<struct<start:long,end:long>>, kept binary")
 
 
 def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _joined(documents(spark, sf_dir), WIDTH, GRAM).mapInArrow(_digests, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return _joined(documents(spark, sf_dir), WIDTH, GRAM).transform(in_arrow, _digests, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def _whole_characters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -565,6 +563,6 @@ def drop_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     """
     keyed = row_keys(docs)
     texts = keyed.select(F.col("_row").alias("doc_id"), "text")
-    kept = remove_repeats(texts).select("doc_id", "kept").mapInArrow(_whole_characters, "_key long, _text string")
+    kept = remove_repeats(texts).select("doc_id", "kept").transform(in_arrow, _whole_characters, "_key long, _text string")
     out = keyed.drop("text", "n_chars").join(kept, F.col("_row") == F.col("_key"))
     return out.withColumn("text", F.col("_text")).withColumn("n_chars", F.length("_text").cast("long")).select(docs.columns)

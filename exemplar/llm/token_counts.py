@@ -19,7 +19,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents
+from exemplar.llm.common import documents, in_arrow
 from exemplar.llm.textbytes import SPACE, pieces, text_bytes
 from exemplar.llm.wordbpe import vocabulary_path
 from exemplar.storage import importable
@@ -147,7 +147,7 @@ def _counted(path: str | None):
         auto = automaton(path)
         for batch in batches:
             data, bounds = text_bytes(batch.column(1))
-            for i, j in pieces(bounds, 8 << 20):
+            for i, j in pieces(bounds, 2 << 20):
                 own, at = data[bounds[i] : bounds[j]], bounds[i : j + 1] - bounds[i]
                 upper = (own >= 65) & (own < 91)
                 own = np.where(upper, own + np.uint8(32), own)
@@ -184,7 +184,7 @@ def count_pieces(docs: DataFrame, path: str | None = None) -> DataFrame:
     """
     importable(docs.sparkSession)
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    return base.mapInArrow(_counted(path), "doc_id long, n_words long, n_pieces long")
+    return base.transform(in_arrow, _counted(path), "doc_id long, n_words long, n_pieces long")
 
 
 def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ from typing import NamedTuple
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents, table
+from exemplar.llm.common import documents, let, table
 
 #: Words are runs of anything but blank and tab to carriage return.
 GAP = "[\\x20\\x09-\\x0D]+"
@@ -55,14 +55,9 @@ def _text(text: str) -> Column:
     return F.coalesce(F.col(text).cast("string"), F.lit(""))
 
 
-def _let(value: Column, body) -> Column:
-    """``body`` of a value that is worked out once, however often it is used."""
-    return F.get(F.transform(F.array(value), body), F.lit(0))
-
-
 def _pairs(a: Column, shift: int) -> Column:
     """Each element hashed with the one ``shift`` places on; the last ``shift`` elements have none."""
-    return _let(a, lambda x: F.zip_with(x, F.slice(x, F.lit(1 + shift), F.lit(1 << 28)), lambda u, v: F.xxhash64(u, v)))
+    return let(a, lambda x: F.zip_with(x, F.slice(x, F.lit(1 + shift), F.lit(1 << 28)), lambda u, v: F.xxhash64(u, v)))
 
 
 def statistics(docs: DataFrame, text: str = "text", window: int = WINDOW) -> DataFrame:

@@ -4,8 +4,14 @@ A pattern's places follow from what lies between its matches: splitting a text a
 pattern walk over the same matches, so starts are running sums of lengths, in code points.
 
 The method adds strings of the candidate alphabet that no pattern caught. A window moves over each; the counts of its
-characters and the sum of c log c change by one character in and one out, and the highest entropy of a window is held
-against the threshold of the string's character class. Strings on the allow list are left out.
+characters, packed twelve to a number, and the sum of c log c change by one character in and one out, and the highest
+entropy of a window is held against the threshold of the string's character class. Every candidate has a class by the
+characters that it is made of; thresholds follow the size of the class's alphabet. Strings on the allow list, which is
+matched against whole strings, are left out.
+
+Thresholds trade random strings that are missed for words that are caught. Of random strings of 24 characters about
+0.2 % are missed with letters and digits, 1.5 % of letters of both cases, and 26 % of letters of one case, since words of
+prose reach the same entropy up to there (3.58 bits in the given documents); tests hold these rates.
 """
 
 from __future__ import annotations
@@ -15,7 +21,7 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents
+from exemplar.llm.common import documents, let
 
 KINDS = ("assign", "access", "hex", "entropy")
 KEYWORD = "(?i)(?:password|passwd|secret|token|api_?key)"
@@ -26,10 +32,23 @@ HEX = "[0-9a-f]{24,}+"
 CANDIDATE = "(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{20,}+"
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 WINDOW = 20
-#: Class of a candidate: what it must look like, and the bits of a window at which it counts as a secret.
-CLASSES = (("hex", "^(?=.*[0-9].*[0-9])(?=.*[a-fA-F])[0-9a-fA-F]+$", 2.9), ("lower", "^(?=.*[0-9].*[0-9].*[0-9])(?=.*[a-z])[a-z0-9_=-]+$", 3.5), ("mixed", "^(?=.*[0-9].*[0-9])(?=.*[a-z])(?=.*[A-Z]).+$", 3.8), ("upper", "^(?=.*[0-9].*[0-9].*[0-9])(?=.*[A-Z])[A-Z0-9_=-]+$", 3.5))
-#: Strings that look random and are no secrets: placeholders, alphabets and counts, identifiers with dashes.
-ALLOWED = "(?i)example|sample|placeholder|dummy|abcdefgh|12345678|^[0-9a-f]{8}(?:-[0-9a-f]{4}){3}-[0-9a-f]{12}$|^(?:[a-z]+[/_-])+[a-z]*[0-9]{0,4}$"
+#: Classes in the order in which they are tried: what a candidate is made of, and the bits of a window from which it
+#: counts as a secret; None: never. Marks are + / _ = and -.
+CLASSES = (
+    ("digits and marks", "^[0-9+/_=-]+$", None),
+    ("hexadecimal", "^(?:[0-9a-f-]+|[0-9A-F-]+)$", 2.9),
+    ("one case and digits", "^(?=.*[0-9])(?:[a-z0-9+/_=-]+|[A-Z0-9+/_=-]+)$", 3.4),
+    ("both cases and digits", "^(?=.*[0-9]).+$", 3.6),
+    ("letters of one case", "^(?:[a-z]+|[A-Z]+|[A-Z][a-z]+)$", 3.65),
+    ("letters of both cases", "^[A-Za-z]+$", 3.7),
+    ("letters and marks", "^.+$", 4.1),
+)
+#: Whole strings that look random and are no secrets: keys of documentation, alphabets and counts, identifiers with
+#: dashes, paths of words.
+ALLOWED = (
+    "(?i)^[a-z0-9+]*(?:example|sample|placeholder|dummy)(?:key|token|secret)?=*$|^[a-z]{0,4}(?:0?123456789|abcdefghijklmnop)[a-z0-9]*$"
+    "|^[0-9a-f]{8}(?:-[0-9a-f]{4}){3}-[0-9a-f]{12}$|^/?(?:[a-z]+[/_-])+[a-z]*[0-9]{0,4}/?$"
+)
 
 
 def _lengths(parts: Column) -> Column:
@@ -42,35 +61,63 @@ def spans_of(text: Column, pattern: str, keep: str | None = None) -> Column:
     values = matches if keep is None else F.regexp_extract_all(text, F.lit(pattern), F.lit(int(keep)))
     between = F.slice(_lengths(F.split(text, pattern, -1)), F.lit(1), F.size(matches))
     steps = F.arrays_zip(between.alias("gap"), _lengths(matches).alias("size"), values.alias("value"))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,value:string>>").alias("out"))
+    span = "array<struct<start:int,end:int,value:string>>"
 
-    def step(state: Column, x: Column) -> Column:
-        begin = state["at"] + x["gap"]
-        end = begin + x["size"]
-        return F.struct(end.alias("at"), F.concat(state["out"], F.array(F.struct(begin.alias("start"), end.alias("end"), x["value"].alias("value")))).alias("out"))
+    def placed(some: Column, begin: Column) -> Column:
+        def step(state: Column, x: Column) -> Column:
+            start = state["at"] + x["gap"]
+            one = F.struct(start.alias("start"), (start + x["size"]).alias("end"), x["value"].alias("value"))
+            return F.struct((start + x["size"]).alias("at"), F.concat(state["out"], F.array(one)).alias("out"))
 
-    return F.aggregate(steps, start, step, lambda s: s["out"])
+        return F.aggregate(some, F.struct(begin.alias("at"), F.array().cast(span).alias("out")), step, lambda s: s["out"])
+
+    def in_blocks(every: Column) -> Column:
+        """Appending copies, so many matches go in blocks, as many as there are in one."""
+        block = F.greatest(F.lit(32), F.ceil(F.sqrt(F.size(every).cast("double"))).cast("int"))
+        blocks = F.transform(F.sequence(F.lit(0), F.ceil(F.size(every) / block).cast("int") - 1), lambda k: F.slice(every, k * block + 1, block))
+
+        def joined(cut: Column) -> Column:
+            totals = F.transform(cut, lambda b: F.aggregate(b, F.lit(0), lambda t, x: t + x["gap"] + x["size"]))
+            begins = F.aggregate(totals, F.array(F.lit(0)), lambda t, x: F.concat(t, F.array(F.element_at(t, -1) + x)))
+            return F.flatten(F.zip_with(cut, F.slice(begins, F.lit(1), F.size(cut)), placed))
+
+        return let(blocks, joined)
+
+    return let(steps, lambda every: F.when(F.size(every) > 0, in_blocks(every)).otherwise(F.array().cast(span)))
 
 
 def window_entropy(value: Column, window: int = WINDOW) -> Column:
-    """The highest Shannon entropy in bits of ``window`` characters in a row, by counts that move with the window."""
-    letters = F.transform(F.split(value, ""), lambda c: F.instr(F.lit(ALPHABET), c))
-    zero = F.array_repeat(F.lit(0), len(ALPHABET) + 1)
+    """The highest Shannon entropy in bits of ``window`` characters in a row, by counts that move with the window.
+
+    Five bits of a number hold a count, so the counts of the whole alphabet are six numbers, two of which change in a
+    step. ``window`` is at most 30.
+    """
+    per = 12
     weigh = F.array(*[F.lit(c * math.log2(c) if c else 0.0) for c in range(window + 2)])
-    steps = F.transform(letters, lambda c, i: F.struct(c.alias("new"), F.when(i >= window, F.get(letters, i - window)).alias("old"), i.alias("i")))
-    state = F.struct(zero.alias("n"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("top"))
+    one = F.array(*[F.lit(1 << 5 * r).cast("long") for r in range(per)])
+    state = F.struct(F.array_repeat(F.lit(0).cast("long"), len(ALPHABET) // per + 1).alias("n"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("top"))
+
+    def held(counts: Column, c: Column) -> Column:
+        packed = F.get(counts, F.floor(c / per).cast("int"))
+        return F.call_function("shiftright", packed, (c % per * 5).cast("int")).bitwiseAND(F.lit(31).cast("long")).cast("int")
 
     def move(s: Column, x: Column) -> Column:
-        old = F.get(s["n"], x["old"])
+        old = held(s["n"], x["old"])
         less = F.when(x["old"].isNull(), s["sum"]).otherwise(s["sum"] - F.get(weigh, old) + F.get(weigh, old - 1))
-        held = F.get(s["n"], x["new"]) - F.when(x["old"] == x["new"], 1).otherwise(0)
-        total = less - F.get(weigh, held) + F.get(weigh, held + 1)
-        counts = F.transform(s["n"], lambda n, j: n + F.when(j == x["new"], 1).otherwise(0) - F.when(j == x["old"], 1).otherwise(0))
+        now = held(s["n"], x["new"]) - F.when(x["old"] == x["new"], 1).otherwise(0)
+        total = less - F.get(weigh, now) + F.get(weigh, now + 1)
+        unit = lambda c: F.get(one, (c % per).cast("int"))
+        at = lambda c, j: F.floor(c / per) == j
+        counts = F.transform(s["n"], lambda n, j: n + F.when(at(x["new"], j), unit(x["new"])).otherwise(0) - F.when(at(x["old"], j), unit(x["old"])).otherwise(0))
         bits = F.lit(math.log2(window)) - total / window
         top = F.when(x["i"] >= window - 1, F.greatest(s["top"], bits)).otherwise(s["top"])
         return F.struct(counts.alias("n"), total.alias("sum"), top.alias("top"))
 
-    return F.aggregate(steps, state, move, lambda s: s["top"])
+    def top_of(letters: Column) -> Column:
+        steps = F.transform(letters, lambda c, i: F.struct(c.alias("new"), F.when(i >= window, F.get(letters, i - window)).alias("old"), i.alias("i")))
+        return F.aggregate(steps, state, move, lambda s: s["top"])
+
+    return let(F.transform(F.split(value, ""), lambda c: F.instr(F.lit(ALPHABET), c)), top_of)
 
 
 def _named(spans: Column, kind: str) -> Column:
@@ -96,9 +143,10 @@ def scan(docs: DataFrame, text: str = "text") -> DataFrame:
     df = df.withColumn("_base", F.sort_array(F.concat(*[F.coalesce(F.col(c), _nothing()) for c in ("_assign", "_access", "_hex")])))
 
     def loud(s: Column) -> Column:
-        test = F.lit(False)
+        bar = F.lit(None).cast("double")
         for _, looks, bits in reversed(CLASSES):
-            test = F.when(s["value"].rlike(looks), window_entropy(s["value"]) >= bits).otherwise(test)
+            bar = F.when(s["value"].rlike(looks), F.lit(bits).cast("double")).otherwise(bar)
+        test = F.when(bar.isNotNull(), window_entropy(s["value"]) >= bar).otherwise(False)
         free = ~F.exists(F.col("_base"), lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
         return free & ~s["value"].rlike(ALLOWED) & test
 

@@ -39,7 +39,7 @@ def test_edges(spark):
     key = "q7RtZ2mX9bLw4KpVn8Yc3Hd"
     texts = [
         None, "", "token=abc", "TOKEN : 'abcdef'", "api_key=\"x1\" apikey=secret=abcdefg", "token=token:abcdefgh", "\U0001f600 secret = abc.def-1 \U0001f600 AKIA" + "A" * 16 + "a",
-        "a" * 23, "a" * 24 + "g" + "0" * 30, f"see {key} here", f"token={key}", "see EXAMPLE" + key, "reason" * 5, "aaaa1111" * 6, "x" * 50_000, "123e4567-e89b-12d3-a456-426614174000", "AKIAAKIA" + "B" * 14 + "!AKIA0",
+        "a" * 23, "a" * 24 + "g" + "0" * 30, f"see {key} here", f"token={key}", "see EXAMPLE" + key, "reason" * 5, "aaaa1111" * 6, "x" * 50_000, "/en/some/long-page-of-words/12", "abcdefghijklmnopqrstuvwxyz", "Donaudampfschifffahrtsgesellschaft", "12345678901234567890123", "123e4567-e89b-12d3-a456-426614174000", "AKIAAKIA" + "B" * 14 + "!AKIA0",
     ]
     df = spark.createDataFrame([(i, t, "s") for i, t in enumerate(texts)] * 2, "doc_id long, text string, start string")
     rows = scan(df).collect()
@@ -47,7 +47,8 @@ def test_edges(spark):
     for r in rows:
         assert [(s["start"], s["rank"], s["end"]) for s in r.secrets if s["rank"] < 3] == base(texts[r.doc_id])
     extra = {r.doc_id: [(s["start"], s["end"]) for s in r.secrets if s["rank"] == 3] for r in rows}
-    assert {i: s for i, s in extra.items() if s} == {9: [(4, 4 + len(key))]}
+    # A word in front of a key does not hide it.
+    assert {i: s for i, s in extra.items() if s} == {9: [(4, 4 + len(key))], 11: [(4, 11 + len(key))]}
     assert scan(df.limit(0)).count() == 0
 
 
@@ -64,3 +65,19 @@ def test_window_entropy_is_the_best_window(spark):
 
     for r in spark.createDataFrame([(w,) for w in words], "w string").select("w", window_entropy(F.col("w")).alias("h")).collect():
         assert abs(r.h - best(r.w)) < 1e-9
+
+
+def test_many_matches_have_their_places(spark):
+    text = "".join(f"{'é' * (i % 5)} token={'k' * (6 + i % 9)}{i};" for i in range(1500))
+    got = scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert [(s["start"], s["rank"], s["end"]) for s in got.secrets] == base(text) and len(base(text)) == 1500
+
+
+def test_rates_of_random_strings(spark):
+    rng = random.Random(11)
+    lower, upper, digits = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
+    kinds = {"lower": (lower + digits, 0.01), "both": (lower + upper + digits, 0.01), "words": (lower, 0.35), "letters": (lower + upper, 0.04)}
+    rows = [(k, "".join(rng.choice(a) for _ in range(24))) for k, (a, _) in kinds.items() for _ in range(400)]
+    df = spark.createDataFrame([(k, "x " + w) for k, w in rows], "kind string, text string")
+    missed = {r.kind: r.missed for r in scan(df).groupBy("kind").agg(F.avg((F.size("secrets") == 0).cast("double")).alias("missed")).collect()}
+    assert all(missed[k] <= most for k, (_, most) in kinds.items()), missed

@@ -7,7 +7,7 @@ words of the model: they are folded to lower case and merged together in one cal
 at the end of a word. All others go to the library as they are.
 
 Pieces longer than ``LONG`` bytes may hold unsplit text that the model would take whole. They are encoded by tree
-concatenation: halves are encoded on their own, down to leaves, then windows around each join are encoded again and
+concatenation: halves are encoded on their own, down to leaves, all leaves at the same time, then windows around each join are encoded again and
 grown until they begin with a token of the left half and end with a token of the right half. Encoding is decided by
 neighbouring tokens alone: a sequence is the encoding of its text if every two neighbours are, and each pair of
 neighbours of the joined sequence then lies in an encoding of the left half, of the window or of the right half.
@@ -43,6 +43,14 @@ def vocabulary_path(name: str = VOCABULARY) -> str:
     return _tokenizer_assets.path(name)
 
 
+def halves(n: int, most: int) -> list[tuple[int, int]]:
+    """``0..n`` cut in halves again and again until none is longer than ``most``."""
+    spans = [(0, n)]
+    while spans[0][1] - spans[0][0] > most:
+        spans = [x for a, b in spans for x in ((a, (a + b) // 2), ((a + b) // 2, b))]
+    return spans
+
+
 class Pool(NamedTuple):
     """Ids of distinct pieces, one after another, and the number of each piece's."""
 
@@ -50,6 +58,14 @@ class Pool(NamedTuple):
     sizes: np.ndarray
 
 
+class Leaf(NamedTuple):
+    """A stretch of text: its first and last piece as bytes and the ids between them; None: it is one piece."""
+
+    head: bytes
+    ids: np.ndarray | None
+    tail: bytes
+
+
 class Encoder:
     """Ids of pieces of text under the tokenizer file at ``path``."""
 
@@ -58,7 +74,8 @@ class Encoder:
 
         path = path or vocabulary_path()
         self.tok, self.long, self.leaf, self.path = Tokenizer.from_file(path), long, leaf, path
-        self._inner = self._merger = None
+        self._bare: dict[bool, object] = {}
+        self._merger = None
         self.kept: dict[bytes, np.ndarray] = {}
         names = self.tok.get_vocab(with_added_tokens=True)
         self.names = [""] * (max(names.values()) + 1)
@@ -66,34 +83,36 @@ class Encoder:
             self.names[i] = name
         self.special = tuple(t.content for t in self.tok.get_added_tokens_decoder().values())
 
-    @property
-    def inner(self):
-        """The same merges without the mark at the end of a word, for text that goes on."""
-        if self._inner is None:
+    def bare(self, ends: bool):
+        """The merges alone, for byte-level text that ends a word or goes on: without the mark of a word's end."""
+        if ends not in self._bare:
             from tokenizers import Tokenizer
             from tokenizers.models import BPE
 
-            with open(self.path, encoding="utf-8") as f:
-                model = json.load(f)["model"]
-            merges = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
-            self._inner = Tokenizer(BPE(vocab=model["vocab"], merges=merges))
-        return self._inner
+            if ends:
+                self._bare[True] = Tokenizer(self.tok.model)
+            else:
+                with open(self.path, encoding="utf-8") as f:
+                    model = json.load(f)["model"]
+                merges = [tuple(m) if isinstance(m, list) else tuple(m.split(" ")) for m in model["merges"]]
+                self._bare[False] = Tokenizer(BPE(vocab=model["vocab"], merges=merges))
+        return self._bare[ends]
 
     def _model(self, texts: list[str], ends: list[bool]) -> list[list[int]]:
-        """Ids of byte-level texts; those that end a word carry its mark. All go to the library in two batches."""
+        """Ids of byte-level texts; those that end a word carry its mark. The library works on all texts of a call at
+        the same time, by a pool of threads outside the interpreter."""
         out: list[list[int]] = [[] for _ in texts]
-        for last in (False, True):
-            chosen = [i for i, e in enumerate(ends) if e == last]
-            for i in chosen:
-                out[i] = [t.id for t in (self.tok.model if last else self.inner.model).tokenize(texts[i])] if texts[i] else []
+        for last in set(ends):
+            chosen = [i for i, e in enumerate(ends) if e == last and texts[i]]
+            for i, e in zip(chosen, self.bare(last).encode_batch_fast([texts[i] for i in chosen], add_special_tokens=False)):
+                out[i] = e.ids
         return out
 
     def tree(self, text: str) -> list[int]:
         """Ids of one unsplit byte-level text by tree concatenation."""
         n = len(text)
-        cuts = list(range(0, n, self.leaf)) or [0]
-        parts = self._model([text[c : c + self.leaf] for c in cuts], [c + self.leaf >= n for c in cuts])
-        spans = [(c, min(n, c + self.leaf)) for c in cuts]
+        spans = halves(n, self.leaf)
+        parts = self._model([text[a:b] for a, b in spans], [b == n for _, b in spans])
         while len(parts) > 1:
             joined, covered = [], []
             for i in range(0, len(parts) - 1, 2):
@@ -264,6 +283,46 @@ class Encoder:
         at = np.searchsorted(starts[:-1], bounds)
         return pool[ranges(first[which], per)], total[at], which, at, Pool(pool[ranges(first, sizes)], sizes)
 
+    def cuts(self, raw: bytes) -> np.ndarray:
+        """Places within a text where a piece ends and another begins; each follows from the bytes on its two sides."""
+        data = np.frombuffer(raw, np.uint8)
+        return np.flatnonzero(SPACE[data[:-1]] | (_LETTER[data[:-1]] & _MARK[data[1:]])) + 1
+
+    def leaf_of(self, raw: bytes) -> "Leaf":
+        """The ids of a stretch of text, apart from its first and its last piece, which may go on beyond it."""
+        at = self.cuts(raw)
+        if not len(at):
+            return Leaf(raw, None, raw)
+        middle = raw[at[0] : at[-1]]
+        return Leaf(raw[: at[0]], self.encode(pa.array([middle], pa.binary()))[0], raw[at[-1] :])
+
+    def piece(self, raw: bytes) -> np.ndarray:
+        return self.distinct([raw])[0] if raw else np.zeros(0, np.uint32)
+
+    def concatenated(self, left: "Leaf", right: "Leaf") -> "Leaf":
+        """Two neighbouring stretches as one. Around the join a window is encoded again: the last piece of the left and
+        the first of the right, if no piece ends between them. It grows over following joins until pieces end on both
+        of its sides; from there on nothing depends on the window, and both sides agree with the whole text."""
+        ends = bool(left.tail and right.head) and len(self.cuts(left.tail[-1:] + right.head[:1])) > 0
+        if left.ids is None and right.ids is None:
+            return Leaf(left.tail, np.zeros(0, np.uint32), right.head) if ends else Leaf(left.tail + right.head, None, left.tail + right.head)
+        if left.ids is None:
+            return Leaf(left.tail, np.concatenate([self.piece(right.head), right.ids]), right.tail) if ends else Leaf(left.tail + right.head, right.ids, right.tail)
+        if right.ids is None:
+            return Leaf(left.head, np.concatenate([left.ids, self.piece(left.tail)]), right.head) if ends else Leaf(left.head, left.ids, left.tail + right.head)
+        between = [self.piece(left.tail), self.piece(right.head)] if ends else [self.piece(left.tail + right.head)]
+        return Leaf(left.head, np.concatenate([left.ids, *between, right.ids]), right.tail)
+
+    def tree_of(self, leaves: list["Leaf"]) -> np.ndarray:
+        """Ids of the text that the leaves make up, joined two by two."""
+        while len(leaves) > 1:
+            leaves = [self.concatenated(*leaves[i : i + 2]) if i + 1 < len(leaves) else leaves[i] for i in range(0, len(leaves), 2)]
+        one = leaves[0]
+        return self.piece(one.head) if one.ids is None else np.concatenate([self.piece(one.head), one.ids, self.piece(one.tail)])
+
+    def decoded(self, ids: np.ndarray) -> str:
+        return " ".join([self.names[i] for i in ids.tolist()])
+
     def decode_pieces(self, pool: Pool) -> pa.Array:
         """The decoded form of each piece: the library joins the names of all tokens of a text by blanks."""
         names = pa.array(self.names, pa.string()).take(pa.array(pool.ids))

@@ -51,3 +51,31 @@ def test_batches_keep_order(tok):
     texts = ["one two", None, "", "two one one"]
     every, bounds, *_ = Encoder().encode(pa.array(texts))
     assert [every[a:b].tolist() for a, b in zip(bounds, bounds[1:])] == [tok.encode(t or "", add_special_tokens=False).ids for t in texts]
+
+
+def test_leaves_of_long_texts_join_to_the_whole_encoding(spark, tok):
+    rng = random.Random(5)
+    words = ["the", "ing", "It's", "ÀÉ", "日本語", "x" * 40, "a,b;c", "12.5", "\n", "<|endoftext|>", "é́", "?!", "#$%", "\u00a0", "\U0001f600"]
+    texts = ["".join(rng.choice(words) + rng.choice(["", " ", "", "  "]) for _ in range(rng.randint(1, 60))) for _ in range(150)] + TEXTS
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = {i: tok.encode(t or "", add_special_tokens=False).ids for i, t in enumerate(texts)}
+    for tree, leaf in ((0, 1), (10, 7), (40, 30)):
+        got = {r.doc_id: (list(r.ids), r.decoded) for r in encode_decode(df, tree=tree, leaf=leaf).collect()}
+        assert {i: x for i, (x, _) in got.items()} == want
+        assert all(d == tok.decode(want[i], skip_special_tokens=False) for i, (_, d) in got.items())
+
+
+def test_texts_of_megabytes(spark, tok):
+    rng = random.Random(6)
+    prose = " ".join("".join(rng.choice("etaoinshrdlu") for _ in range(rng.randint(1, 9))) for _ in range(400_000))
+    unsplit = "".join(rng.choice("abcdefgh0123") for _ in range(150_000))
+    texts = [prose, unsplit, "x" * 300_000, "日本" * 60_000, None]
+    rows = [(i, t) for i, t in enumerate(texts)] + [(0, "short"), (None, prose[:50_000])]
+    got = sorted((r[0] is None, r[0] or 0, r[1:]) for r in bpe_digests(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == sorted((i is None, i or 0, digest(tok, t)) for i, t in rows)
+
+
+def bpe_digests(df):
+    from exemplar.llm import bpe
+
+    return bpe._run(df, None, True, bpe.TREE, bpe.LEAF)

@@ -3,7 +3,8 @@
 Vectors are compared within their label. The graph starts from the leaves of random projection trees and is refined by
 joining the neighbours of each vector, in both directions, with one another: a neighbour of a neighbour is likely to be
 a neighbour. A list holds a vector's ``k`` nearest of those met, however near, so every vector has routes to others. A
-list whose last one still reaches the threshold is saturated and doubles. Rounds go on until hardly a list changes.
+list whose last one still reaches the threshold is saturated and doubles. Rounds go on
+until hardly an entry near the threshold is new.
 
 Edges of the lists that reach the threshold give the components. All links of a vector lie within its component, so
 links are then counted there, in double precision, by pairs of blocks that are dealt over the tasks; a group of near
@@ -35,6 +36,8 @@ NEIGHBOURS, TREES, LEAF, QUERIES = 12, 8, 96, 400
 BLOCK = 512
 #: Lists double up to so many times their first length in an attempt; links beyond are counted within components.
 LONGEST = 8
+#: Entries of lists this far below the threshold and above tell whether a round still finds something.
+MARGIN = 0.1
 EDGE = "u long, v long, sim double"
 log = logging.getLogger(__name__)
 
@@ -308,15 +311,16 @@ def neighbour_links(
             new = materialize(_merged(lists, _near_within(nodes, keyed, parts, k), sizes, k, parts), "lists")
             release(lists, keyed)
             lists = new
-            changed, entries = lists.agg(F.count_if("fresh"), F.count("*")).first()
-            if changed <= 0.002 * entries and not grown.where("grows").limit(1).count():
+            near = F.col("sim") >= threshold - MARGIN
+            changed, entries = lists.agg(F.count_if(F.col("fresh") & near), F.count_if(near)).first()
+            if changed <= 0.001 * entries and not grown.where("grows").limit(1).count():
                 break
         links = materialize(lists.where(F.col("sim") >= threshold).select("u", "v"), "links")
         found = materialize(connected_components(links, "u", "v"), "components")
         counts = materialize(_links_within(nodes, found, threshold, parts), "counts")
         # Audit against a full scan, for vectors chosen by a hash: any, and those with few links or nearly one.
         order = F.xxhash64(F.lit("audit"), F.lit(attempt), "id")
-        near = lists.groupBy(F.col("u").alias("id")).agg(F.max("sim").alias("top"), F.count_if(F.col("sim") >= threshold).alias("own")).where((F.col("top") >= threshold - 0.1) & (F.col("own") <= 3)).select("id")
+        near = lists.groupBy(F.col("u").alias("id")).agg(F.max("sim").alias("top"), F.count_if(F.col("sim") >= threshold).alias("own")).where((F.col("top") >= threshold - MARGIN) & (F.col("own") <= 3)).select("id")
         asked = placed.orderBy(order, "id").limit(QUERIES // 2).unionByName(placed.join(near, "id", "left_semi").orderBy(order, "id").limit(QUERIES // 2)).select("id", "part", "unit").collect()
         truth = None
         for dim in {len(r.unit) for r in asked}:

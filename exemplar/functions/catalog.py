@@ -2,20 +2,37 @@
 
 from __future__ import annotations
 
+import calendar
+from datetime import datetime, timedelta
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from exemplar.functions.units import conversion_column, conversions
+
 #: Forms of dates that are tried in order, with the shape that a value must have for each.
 DATE_FORMS = [
     ("yyyy-MM-dd HH:mm:ss", "^[0-9]{4}-[0-9]{2}-[0-9]{2} [0-9]{2}:[0-9]{2}:[0-9]{2}$"),
     ("yyyy-MM-dd", "^[0-9]{4}-[0-9]{2}-[0-9]{2}$"),
+    ("yyyy-MM-dd'T'HH:mm:ss", "^[0-9]{4}-[0-9]{2}-[0-9]{2}T[0-9]{2}:[0-9]{2}:[0-9]{2}$"),
+    ("yyyy-MM-dd HH:mm", "^[0-9]{4}-[0-9]{2}-[0-9]{2} [0-9]{2}:[0-9]{2}$"),
     ("yyyy.MM.dd", "^[0-9]{4}\\.[0-9]{2}\\.[0-9]{2}$"),
+    ("yyyy/MM/dd", "^[0-9]{4}/[0-9]{2}/[0-9]{2}$"),
+    ("yyyyMMdd", "^(?:19|20)[0-9]{2}(?:0[1-9]|1[0-2])[0-3][0-9]$"),
     ("yyyy-MMM-dd HH:mm:ss", "^[0-9]{4}-[A-Za-z]{3}-[0-9]{2} [0-9:]{8}$"),
     ("yyyy-MMM-dd", "^[0-9]{4}-[A-Za-z]{3}-[0-9]{2}$"),
+    ("d-MMM-yyyy", "^[0-9]{1,2}-[A-Z][a-z]{2}-[0-9]{4}$"),
+    ("d-MMM-yy", "^[0-9]{1,2}-[A-Z][a-z]{2}-[0-9]{2}$"),
     ("M/d/yyyy", "^[0-9]{1,2}/[0-9]{1,2}/[0-9]{4}$"),
-    ("MMMM d, yyyy", "^[A-Z][a-z]{2,8} [0-9]{1,2}, [0-9]{4}$"),
-    ("MMMM dd, yyyy, HH:mm", "^[A-Z][a-z]{2,8} [0-9]{1,2}, [0-9]{4}, [0-9]{2}:[0-9]{2}$"),
-    ("dd MMM yyyy", "^[0-9]{2} [A-Z][a-z]{2} [0-9]{4}$"),
+    ("M/d/yyyy HH:mm", "^[0-9]{1,2}/[0-9]{1,2}/[0-9]{4} [0-9]{2}:[0-9]{2}$"),
+    ("M/d/yy", "^[0-9]{1,2}/[0-9]{1,2}/[0-9]{2}$"),
+    ("d.M.yyyy", "^[0-9]{1,2}\\.[0-9]{1,2}\\.[0-9]{4}$"),
+    ("MMMM d, yyyy", "^[A-Z][a-z]{3,8} [0-9]{1,2}, [0-9]{4}$"),
+    ("MMM d, yyyy", "^[A-Z][a-z]{2} [0-9]{1,2}, [0-9]{4}$"),
+    ("MMMM d, yyyy, HH:mm", "^[A-Z][a-z]{3,8} [0-9]{1,2}, [0-9]{4}, [0-9]{2}:[0-9]{2}$"),
+    ("MMM d, yyyy, HH:mm", "^[A-Z][a-z]{2} [0-9]{1,2}, [0-9]{4}, [0-9]{2}:[0-9]{2}$"),
+    ("d MMM yyyy", "^[0-9]{1,2} [A-Z][a-z]{2} [0-9]{4}$"),
+    ("d MMMM yyyy", "^[0-9]{1,2} [A-Z][a-z]{3,8} [0-9]{4}$"),
 ]
 WEEKDAY = "^[A-Z][a-z]{2,8}, (?=[0-9])"
 
@@ -30,14 +47,18 @@ def parse_date(value: Column) -> Column:
 
 
 def _date(v: Column) -> dict[str, Column]:
-    t = parse_date(v)
+    return time_attributes(parse_date(v))
+
+
+def time_attributes(t: Column) -> dict[str, Column]:
+    """What a point in time is opened into: its members and its methods without parameters."""
     f = lambda form: F.date_format(t, form)
     text = lambda c: c.cast("string")
     return {
         "year": f("yyyy"), "month": f("MM"), "day": f("dd"), "month_number": text(F.month(t)), "day_number": text(F.dayofmonth(t)), "month_name": f("MMMM"), "month_abbr": f("MMM"),
         "weekday": f("EEEE"), "weekday_abbr": f("EEE"), "iso": f("yyyy-MM-dd"), "time": f("HH:mm:ss"), "hour": f("HH"), "minute": f("mm"), "stamp": f("yyyy-MM-dd HH:mm:ss"), "long": f("EEEE, MMMM dd, yyyy"),
         "quarter": text(F.quarter(t)), "day_of_year": text(F.dayofyear(t)), "week": text(F.weekofyear(t)), "month_end": text(F.last_day(t)), "month_days": text(F.dayofmonth(F.last_day(t))),
-        "epoch": text(F.unix_timestamp(t)), "epoch_days": text(F.unix_date(t.cast("date"))), "leap": text((F.year(t) % 4 == 0) & ((F.year(t) % 100 != 0) | (F.year(t) % 400 == 0))), "first": f("yyyy-MM-01"), "hour12": f("hh:mm a"), "decade": F.concat(text(F.floor(F.year(t) / 10) * 10), F.lit("s")), "short_year": f("yy"),
+        "epoch": text(F.unix_timestamp(t)), "epoch_days": text(F.unix_date(t.cast("date"))), "leap": text((F.year(t) % 4 == 0) & ((F.year(t) % 100 != 0) | (F.year(t) % 400 == 0))), "first": F.date_format(F.trunc(t, "month"), "yyyy-MM-dd"), "hour12": f("hh:mm a"), "decade": F.concat(text(F.floor(F.year(t) / 10) * 10), F.lit("s")), "short_year": f("yy"),
     }
 
 
@@ -83,17 +104,12 @@ def _phone(v: Column) -> dict[str, Column]:
     return {"area": F.substring(d, 1, 3), "mid": F.substring(d, 4, 3), "last": F.substring(d, 7, 4), "digits": d}
 
 
-def _json(v: Column) -> dict[str, Column]:
-    ok = v.rlike("^\\{.*\\}$")
-    return {"k": F.when(ok, F.get_json_object(v, "$.k")), "key": F.when(ok, F.get(F.json_object_keys(v), F.lit(0)))}
-
-
-def _html(v: Column) -> dict[str, Column]:
-    ok = v.contains("<")
-    return {
-        "title": F.when(ok, F.trim(F.regexp_extract(v, "(?is)<title[^>]*>(.*?)</title>", 1))), "lang": F.when(ok, F.regexp_extract(v, "(?is)<html[^>]*lang=\"?([a-z]+)", 1)),
-        "text": F.when(ok, F.trim(F.regexp_replace(F.regexp_replace(v, "(?is)<(script|style).*?</\\1>", ""), "<[^>]+>", ""))), "h1": F.when(ok, F.trim(F.regexp_extract(v, "(?is)<h1[^>]*>(.*?)</h1>", 1))),
-    }
+def _math(v: Column) -> dict[str, Column]:
+    """Functions of numbers; those that are not defined for a number give nothing."""
+    x = F.when(v.rlike("^-?[0-9]{1,15}(?:[.][0-9]{1,9})?$"), v.try_cast("double"))
+    n = F.when(v.rlike("^[0-9]{1,2}$") & (v.try_cast("int") <= 20), v.try_cast("int"))
+    text = lambda c: F.round(c, 6).cast("string")
+    return {"factorial": F.factorial(n).cast("string"), "sqrt": text(F.when(x >= 0, F.sqrt(x))), "ln": text(F.when(x > 0, F.log(x))), "square": text(x * x), "reciprocal": text(F.when(x != 0, 1 / x)), "cube": text(x * x * x)}
 
 
 def _ip(v: Column) -> dict[str, Column]:
@@ -140,7 +156,74 @@ def _colour(v: Column) -> dict[str, Column]:
     return {"r": c(2), "g": c(4), "b": c(6), "hex": F.when(rgb, F.concat(F.lit("#"), two(0), two(1), two(2)))}
 
 
-FUNCTIONS = {"date": _date, "number": _number, "url": _url, "email": _email, "phone": _phone, "json": _json, "html": _html, "ip": _ip, "name": _name, "words": _words, "hashes": _hashes, "colour": _colour}
+FUNCTIONS = {"date": _date, "number": _number, "math": _math, "url": _url, "email": _email, "phone": _phone, "ip": _ip, "name": _name, "words": _words, "hashes": _hashes, "colour": _colour}
+
+
+def _entries(keys: Column, values: Column) -> Column:
+    """A map of the first value of each key."""
+    pairs = F.arrays_zip(keys.alias("key"), values.alias("value"))
+    seen = F.filter(pairs, lambda p, i: F.array_position(keys, p["key"]) == i + 1)
+    return F.map_from_entries(F.transform(seen, lambda p: F.struct(p["key"].alias("key"), p["value"].alias("value"))))
+
+
+def open_json(v: Column, depth: int = 3) -> Column:
+    """``map<path, value>`` of a JSON object: members of members under ``a.b``, down to ``depth``; null for other text."""
+    out = F.from_json(F.when(v.rlike("^\\s*\\{"), v), "map<string,string>")
+    for _ in range(depth - 1):
+        inner = F.transform(
+            F.map_entries(out),
+            lambda e: F.when(
+                e["value"].rlike("^\\s*\\{"),
+                F.transform(F.map_entries(F.from_json(e["value"], "map<string,string>")), lambda x: F.struct(F.concat(e["key"], F.lit("."), x["key"]).alias("key"), x["value"].alias("value"))),
+            ).otherwise(F.array(F.struct(e["key"].alias("key"), e["value"].alias("value")))),
+        )
+        out = F.when(out.isNotNull(), F.map_from_entries(F.flatten(F.filter(inner, lambda x: x.isNotNull()))))
+    return out
+
+
+def open_xml(v: Column) -> Column:
+    """``map<tag, text>`` of an XML or HTML body: the text of the first element of each tag, and ``tag@name`` for the
+    attributes in quotes of the first element with them. Works on bodies that are not well-formed too."""
+    body = F.when(v.rlike("<[A-Za-z]"), F.regexp_replace(F.regexp_replace(v, "(?s)<!--.*?-->", ""), "(?is)<(script|style)\\b.*?</\\1>", ""))
+    tag = "<([A-Za-z][A-Za-z0-9]*)(?:\\s[^<>]*)?>([^<]*)(?=<)"
+    texts = _entries(F.transform(F.regexp_extract_all(body, F.lit(tag), F.lit(1)), lambda x: F.lower(x)), F.transform(F.regexp_extract_all(body, F.lit(tag), F.lit(2)), lambda x: F.trim(x)))
+    owner = "<([A-Za-z][A-Za-z0-9]*)\\s+([A-Za-z][A-Za-z0-9-]*)=\"([^\"]*)\""
+    names = F.zip_with(F.regexp_extract_all(body, F.lit(owner), F.lit(1)), F.regexp_extract_all(body, F.lit(owner), F.lit(2)), lambda a, b: F.concat(F.lower(a), F.lit("@"), F.lower(b)))
+    whole = F.map_from_arrays(F.array(F.lit("text")), F.array(F.trim(F.regexp_replace(body, "<[^>]*>", ""))))
+    return F.when(body.isNotNull(), F.map_concat(F.map_filter(texts, lambda k, _: k != "text"), _entries(names, F.regexp_extract_all(body, F.lit(owner), F.lit(3))), whole))
+
+
+#: Functions whose results have members that only the value tells.
+OPEN = {"json": open_json, "xml": open_xml}
+
+#: Shifted points in time, ``date+<n>s`` by seconds and ``date+<n>m`` by months.
+SHIFTED = "date+"
+
+
+def shifted(value: Column, step: str) -> Column:
+    """The time that a value tells, moved by a learned parameter."""
+    t, n = parse_date(value), int(step[:-1])
+    return t + F.make_dt_interval(F.lit(0), F.lit(0), F.lit(0), F.lit(n)) if step.endswith("s") else t + F.make_ym_interval(F.lit(0), F.lit(n))
+
+
+def shift_time(t: datetime, step: str) -> datetime:
+    n = int(step[:-1])
+    if step.endswith("s"):
+        return t + timedelta(seconds=n)
+    year, month = divmod(t.year * 12 + t.month - 1 + n, 12)
+    return t.replace(year=year, month=month + 1, day=min(t.day, calendar.monthrange(year, month + 1)[1]))
+
+
+def time_members(t: datetime) -> dict[str, str]:
+    """The same members as those of :func:`time_attributes`, for one point in time."""
+    last = calendar.monthrange(t.year, t.month)[1]
+    days = (t - datetime(1970, 1, 1)).days
+    return {
+        "year": f"{t.year:04d}", "month": f"{t.month:02d}", "day": f"{t.day:02d}", "month_number": str(t.month), "day_number": str(t.day), "month_name": calendar.month_name[t.month], "month_abbr": calendar.month_abbr[t.month],
+        "weekday": calendar.day_name[t.weekday()], "weekday_abbr": calendar.day_abbr[t.weekday()], "iso": f"{t.year:04d}-{t.month:02d}-{t.day:02d}", "time": t.strftime("%H:%M:%S"), "hour": f"{t.hour:02d}", "minute": f"{t.minute:02d}", "stamp": t.strftime("%Y-%m-%d %H:%M:%S"),
+        "long": f"{calendar.day_name[t.weekday()]}, {calendar.month_name[t.month]} {t.day:02d}, {t.year:04d}", "quarter": str((t.month + 2) // 3), "day_of_year": str(t.timetuple().tm_yday), "week": str(t.isocalendar()[1]), "month_end": f"{t.year:04d}-{t.month:02d}-{last:02d}", "month_days": str(last),
+        "epoch": str(days * 86400 + t.hour * 3600 + t.minute * 60 + t.second), "epoch_days": str(days), "leap": str(calendar.isleap(t.year)).lower(), "first": f"{t.year:04d}-{t.month:02d}-01", "hour12": f"{(t.hour + 11) % 12 + 1:02d}:{t.minute:02d} {'AM' if t.hour < 12 else 'PM'}", "decade": f"{t.year // 10 * 10}s", "short_year": f"{t.year % 100:02d}",
+    }
 
 #: Values on which each function is known to do something: its arguments in the index.
 EXAMPLES = {
@@ -149,8 +232,9 @@ EXAMPLES = {
     "url": ["http://site3.example.org/en/page-1.html?id=7#top", "https://a.example.com/b/c"],
     "email": ["some.one@mail.example.com", "x1@host.org"],
     "phone": ["(206) 555-0199", "206.555.0199", "+1-2065550199", "206 555 0199", "1-206-5550199", "206.555.0199 ext 4"],
-    "json": ['{"k": 12}', '{"name": "x"}'],
-    "html": ["<html lang=\"en\"><title>A page</title><body>x</body></html>"],
+    "json": ['{"k": 12}', '{"name": "x", "at": {"y": 1}}'],
+    "xml": ["<html lang=\"en\"><title>A page</title><body>x</body></html>", "<item id=\"3\"><name>x</name></item>"],
+    "math": ["5", "0.25", "144"],
     "ip": ["10.2.33.4", "192.168.100.200"],
     "name": ["Dr. Ann B. Carter", "Smith, John", "Mr. Peter van Dyke, Jr.", "Mary Jones"],
     "words": ["small green thing", "two words", "Hello"],
@@ -164,10 +248,32 @@ def open_result(name: str, value: Column) -> dict[str, Column]:
     return {f"{name}.{k}": c for k, c in FUNCTIONS[name](value).items()}
 
 
-def environment(value: Column, paths: set[str] | None = None) -> dict[str, Column]:
-    """Columns for the paths of a program, or for all of them."""
-    out = {"$in": value}
+def opened(name: str, value: Column) -> Column:
+    """``map<path, value>`` of one function's result: what it is opened into, whether or not its members are known."""
+    if name in OPEN:
+        members = OPEN[name](value)
+        return F.map_from_entries(F.transform(F.filter(F.map_entries(members), lambda e: e["value"].isNotNull()), lambda e: F.struct(F.concat(F.lit(f"{name}."), e["key"]).alias("key"), e["value"].alias("value"))))
+    pairs = F.array(*[F.struct(F.lit(k).alias("key"), c.alias("value")) for k, c in open_result(name, value).items()])
+    return F.map_from_entries(F.filter(pairs, lambda p: p["value"].isNotNull()))
+
+
+def environment(value: Column, paths: set[str] | None = None, given: dict[str, Column] | None = None) -> dict[str, Column]:
+    """Columns for the paths of a program, or for those of all functions with known members.
+
+    ``given`` has the columns of paths that come from elsewhere: services, functions of code, mappings.
+    """
+    out = {"$in": value} | (given or {})
     for name in FUNCTIONS:
         if paths is None or any(p.startswith(f"{name}.") for p in paths):
             out |= open_result(name, value)
-    return out if paths is None else {p: c for p, c in out.items() if p in paths or p == "$in"}
+    if paths is None:
+        return out
+    for p in paths:
+        fn, _, attr = p.partition(".")
+        if fn in OPEN:
+            out[p] = F.try_element_at(OPEN[fn](value), F.lit(attr))
+        elif fn.startswith(SHIFTED):
+            out[p] = time_attributes(shifted(value, fn.removeprefix(SHIFTED)))[attr]
+        elif fn in conversions():
+            out[p] = conversion_column(fn, value)
+    return {p: c for p, c in out.items() if p in paths or p == "$in"}

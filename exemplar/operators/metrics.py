@@ -37,3 +37,9 @@ def log_report(log: DataFrame) -> DataFrame:
 
 def failure_taxonomy(log: DataFrame) -> DataFrame:
     return log.where("failure is not null").groupBy("failure").agg(F.count("*").alias("n"))
+
+
+def topic_mix(examples: DataFrame) -> DataFrame:
+    """Tasks of each category and their share in per cent."""
+    counts = examples.select("task_id", "category").distinct().groupBy("category").agg(F.count("*").alias("n_tasks"))
+    return counts.join(F.broadcast(counts.agg(F.sum("n_tasks").alias("all")))).select("category", "n_tasks", F.round(F.lit(100.0) * F.col("n_tasks") / F.col("all"), 1).alias("percent"))

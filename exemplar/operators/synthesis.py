@@ -3,23 +3,20 @@
 from __future__ import annotations
 
 import re
+import time
 from collections.abc import Iterator
 from datetime import datetime
 from decimal import Decimal, InvalidOperation
 from fractions import Fraction
 
-import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from exemplar.functions.catalog import environment
-from exemplar.plans.program import Affine, CallParam, Case, Concat, Const, Field, Lookup, Pad, Pick, Strip, Sub, complexity, constant_characters, description_bits, fields, from_json, to_json
-from exemplar.storage import importable
+from exemplar.functions.catalog import SHIFTED, environment, shift_time, time_members
+from exemplar.plans.program import CARRIED, Affine, Case, Concat, Const, Field, Lookup, Pad, Pick, Round, Strip, Sub, complexity, constant_characters, fields, from_json, lookups, to_json
 
 DELIMITERS = (" ", ",", ", ", "-", "/", ".", "@", ":", "_", "#", "(", ")", "|", "?", "=")
 BEAM, DEPTH = 6, 8
-#: Slopes of common unit conversions, tried before the simplest number that the examples allow.
-SLOPES = ("2.54", "0.3048", "1.609344", "0.9144", "25.4", "0.45359237", "28.349523", "6.35029318", "0.5555555556", "1.8", "3.785411784", "0.946352946", "236.588", "29.5735", "0.40468564", "0.09290304", "2.58998811", "1.852", "0.393700787", "3.280839895", "0.621371192", "2.204622622", "0.035273962", "0.264172052", "5", "60", "0.016666667", "24", "1000", "0.001", "1024", "0.0009765625", "100", "0.01", "7", "52", "3600")
 
 
 def _values(program, envs: list[dict]) -> tuple[str, ...] | None:
@@ -27,59 +24,72 @@ def _values(program, envs: list[dict]) -> tuple[str, ...] | None:
     return None if None in out else out
 
 
-def units(envs: list[dict]) -> dict[tuple[str, ...], object]:
-    """Unit operators over all intermediate columns: the simplest program for each vector of produced strings."""
-    found: dict[tuple[str, ...], object] = {}
+def units(envs: list[dict], known: dict[tuple[str, ...], object] | None = None) -> dict[tuple[str, ...], object]:
+    """Unit operators over all intermediate columns: the simplest program for each vector of produced strings.
 
-    def add(p) -> tuple[str, ...] | None:
-        v = _values(p, envs)
-        if v is None or "" in v:
+    ``known`` has those of the input itself, worked out before; then only the other columns are looked at.
+    """
+    found: dict[tuple[str, ...], object] = dict(known or {})
+
+    def add(p, base: tuple[str, ...] | None = None) -> tuple[str, ...] | None:
+        v = _values(p, envs) if base is None else tuple(p.on(x) for x in base)
+        if v is None or None in v or "" in v:
             return None
         old = found.get(v)
         if old is None or (complexity(p), constant_characters(p)) < (complexity(old), constant_characters(old)):
             found[v] = p
         return v
 
-    paths = ["$in", *sorted(p for p in envs[0] if p != "$in")]
+    paths = [*(["$in"] if known is None else []), *sorted(p for p in envs[0] if not p.startswith("$"))]
     for path in paths:
         f = Field(path)
         v = add(f)
         if v is None:
             continue
-        bases = [f]
+        if path.startswith("convert_"):
+            for digits in range(7):
+                add(Round(f, digits), v)
+            continue
+        bases = [(f, v)]
         if all(len(x) <= 200 for x in v):
             for d in DELIMITERS:
                 least = min(x.count(d) for x in v)
                 if least:
                     for k in [*range(1, min(least + 1, 5) + 1), *range(-min(least + 1, 4), 0)]:
                         p = Pick(f, d, k)
-                        if add(p) is not None:
-                            bases.append(p)
-            for p in list(bases)[1:]:
-                inner = _values(p, envs)
+                        if (w := add(p, v)) is not None:
+                            bases.append((p, w))
+            for p, inner in list(bases)[1:]:
                 for d in DELIMITERS:
                     if all(d in x for x in inner):
                         for k in (1, 2, -1):
-                            if add(q := Pick(p, d, k)) is not None:
-                                bases.append(q)
-        for p in bases:
+                            if (w := add(q := Pick(p, d, k), inner)) is not None:
+                                bases.append((q, w))
+        seen = set()
+        for p, v in bases:
+            if v in seen:  # a simpler piece gave the same strings
+                continue
+            seen.add(v)
             for mode in ("upper", "lower", "title"):
-                add(Case(p, mode))
+                add(Case(p, mode), v)
             for cls in Strip.CLASSES:
-                if add(q := Strip(p, cls)) is not None and path == "$in":
+                if (w := add(q := Strip(p, cls), v)) is not None and path == "$in":
                     for mode in ("lower", "upper", "title"):
-                        add(Case(q, mode))
-            for width in range(2, 11):
-                for ch in "0 *":
-                    add(Pad(p, width, ch))
-            for n in range(1, 7):
-                add(Sub(p, 0, n))
-                add(Sub(p, -n, None))
-                add(Sub(p, n, None))
-                for mode in ("upper", "lower"):
-                    add(Case(Sub(p, 0, n), mode))
-                for start in range(1, 12) if path == "$in" or p is f else ():
-                    add(Sub(p, start, n))
+                        add(Case(q, mode), w)
+            if all(len(x) < 10 for x in v):
+                for width in range(min(map(len, v)) + 1, 11):
+                    for ch in "0 *":
+                        add(Pad(p, width, ch), v)
+            longest = max(map(len, v))
+            for n in range(1, min(7, longest + 1)):
+                w = add(Sub(p, 0, n), v)
+                add(Sub(p, -n, None), v)
+                add(Sub(p, n, None), v)
+                if w is not None:
+                    for mode in ("upper", "lower"):
+                        add(Case(Sub(p, 0, n), mode), w)
+                for start in range(1, min(12, longest)) if path == "$in" or p is f else ():
+                    add(Sub(p, start, n), v)
     return found
 
 
@@ -98,8 +108,10 @@ def fit_affine(envs: list[dict], outputs: list[str]) -> Iterator[Affine]:
     if not all(re.fullmatch(r"-?[0-9]+(\.[0-9]+)?", y) for y in outputs):
         return
     digits = max(len(y.partition(".")[2]) for y in outputs)
-    ys, half = [Fraction(y) for y in outputs], Fraction(1, 2 * 10**digits)
-    for src in (Field("$in"), Strip(Field("$in"), "nondigits"), *(Pick(Field("$in"), " ", k) for k in (1, -1))):
+    # Just under half a unit: which way an exact half goes depends on the sign.
+    ys, half = [Fraction(y) for y in outputs], Fraction(999_999, 2_000_000 * 10**digits)
+    results = [Field(p) for p in sorted(envs[0]) if not p.startswith(("$", "convert_"))]
+    for src in (Field("$in"), Strip(Field("$in"), "nondigits"), *(Pick(Field("$in"), " ", k) for k in (1, -1)), *results):
         v = _values(src, envs)
         if v is None:
             continue
@@ -107,47 +119,89 @@ def fit_affine(envs: list[dict], outputs: list[str]) -> Iterator[Affine]:
             xs = [Fraction(x) for x in v]
         except (ValueError, InvalidOperation):
             continue
-        pairs = [(i, j) for i in range(len(xs)) for j in range(i) if xs[i] != xs[j]]
-        if not pairs:
-            continue
-        lo = max((ys[i] - ys[j] - 2 * half) / (xs[i] - xs[j]) if xs[i] > xs[j] else (ys[i] - ys[j] + 2 * half) / (xs[i] - xs[j]) for i, j in pairs)
-        hi = min((ys[i] - ys[j] + 2 * half) / (xs[i] - xs[j]) if xs[i] > xs[j] else (ys[i] - ys[j] - 2 * half) / (xs[i] - xs[j]) for i, j in pairs)
-        if lo > hi:
-            continue
-        for a in [s for s in SLOPES if lo <= Fraction(s) <= hi] + [_simplest(lo, hi)]:
-            b_lo, b_hi = max(y - half - Fraction(a) * x for x, y in zip(xs, ys)), min(y + half - Fraction(a) * x for x, y in zip(xs, ys))
-            if b_lo > b_hi:
-                continue
-            b = "0" if b_lo <= 0 <= b_hi else _simplest(b_lo, b_hi)
-            p = Affine(src, a, b, digits)
+        found = None
+        if all(xs):
+            # Without an offset the ratios alone leave the narrower interval.
+            lo = max(min((y - half) / x, (y + half) / x) for x, y in zip(xs, ys))
+            hi = min(max((y - half) / x, (y + half) / x) for x, y in zip(xs, ys))
+            found = (_simplest(lo, hi), "0") if lo <= hi else None
+        if found is None:
+            found = _line(xs, ys, half)
+        if found and Affine.fits(*found):
+            p = Affine(src, *found, digits)
             if all(p.value(e) == y for e, y in zip(envs, outputs)):
                 yield p
 
 
-def infer_parameter(envs: list[dict], outputs: list[str]) -> CallParam | None:
-    """Time added to a time: the difference, the inverse member, must give one parameter for all examples."""
+def _line(xs: list[Fraction], ys: list[Fraction], half: Fraction) -> tuple[str, str] | None:
+    """The simplest slope that all pairs of points allow, and the simplest offset for it."""
+    pairs = [(i, j) for i in range(len(xs)) for j in range(len(xs)) if xs[i] > xs[j]]
+    if not pairs:
+        return None
+    lo = max((ys[i] - ys[j] - 2 * half) / (xs[i] - xs[j]) for i, j in pairs)
+    hi = min((ys[i] - ys[j] + 2 * half) / (xs[i] - xs[j]) for i, j in pairs)
+    if lo > hi:
+        return None
+    a = _simplest(lo, hi)
+    b_lo, b_hi = max(y - half - Fraction(a) * x for x, y in zip(xs, ys)), min(y + half - Fraction(a) * x for x, y in zip(xs, ys))
+    if b_lo > b_hi:
+        return None
+    return a, "0" if b_lo <= 0 <= b_hi else _simplest(b_lo, b_hi)
+
+
+def infer_shift(before: list[str | None], after: list[str | None]) -> str | None:
+    """The learned parameter of a point in time: what the inverse members, the difference in seconds or in months, give
+    for every example alike. ``10800s`` or ``1m``; None without one."""
     try:
-        before = [datetime.strptime(e["date.stamp"], "%Y-%m-%d %H:%M:%S") for e in envs]
-        after = [datetime.strptime(y, "%Y-%m-%d %H:%M:%S") for y in outputs]
-    except (KeyError, TypeError, ValueError):
+        pairs = [tuple(datetime.strptime(x, "%Y-%m-%d %H:%M:%S") for x in p) for p in zip(before, after)]
+    except (TypeError, ValueError):
         return None
-    steps = {int((b - a).total_seconds()) for a, b in zip(before, after)}
-    return CallParam(Field("date.stamp"), "add_seconds", steps.pop()) if len(steps) == 1 else None
+    steps = {int((b - a).total_seconds()) for a, b in pairs}
+    if len(steps) == 1:
+        return f"{steps.pop()}s"
+    months = {(b.year - a.year) * 12 + b.month - a.month for a, b in pairs}
+    if len(months) == 1 and all(shift_time(a, f"{n}m") == b for n in months for a, b in pairs):
+        return f"{months.pop()}m"
+    return None
 
 
 class Search:
-    """One task's search; ``units`` are worked out once and shared by all residuals."""
+    """One task's search; ``units`` are worked out once and shared by all residuals.
+
+    A mapping, ``$map.<name>`` in the environments, is tried wherever a unit is: in each step the look-up of a unit's
+    value is a piece like any other, so the residual becomes a task for the pre-images.
+    """
 
-    def __init__(self, envs: list[dict], mappings: dict[str, dict[str, str]] | None = None):
-        self.envs, self.mappings = envs, mappings or {}
-        self.units = units(envs)
+    def __init__(self, envs: list[dict], known: dict[tuple[str, ...], object] | None = None):
+        self.envs = envs
+        self.units = units(envs, known)
+        for name in sorted({k.removeprefix("$map.") for e in envs for k in e if k.startswith("$map.")}):
+            tables = [e.get(f"$map.{name}") or {} for e in envs]
+            for made, program in list(self.units.items()):
+                image = tuple(t.get(m) for t, m in zip(tables, made))
+                if None not in image and "" not in image and not isinstance(program, Lookup):
+                    better = self.units.get(image)
+                    new = Lookup(program, name)
+                    if better is None or complexity(new) < complexity(better):
+                        self.units[image] = new
+                        for mode in ("upper", "lower", "title"):
+                            q = Case(new, mode)
+                            self.units.setdefault(tuple(q.value(e) for e in envs), q)
         self.ordered = sorted(self.units.items(), key=lambda x: (-sum(map(len, x[0])), complexity(x[1])))
         self.seen: dict[tuple[str, ...], list] = {}
 
+    def useful(self, outputs: list[str]) -> bool:
+        """Whether some piece that does not come from the input alone is in all outputs."""
+        if all(re.fullmatch(r"-?[0-9]+(\.[0-9]+)?", y) for y in outputs):
+            return True
+        return any(fields(p) != {"$in"} or isinstance(p, Lookup) for made, p in self.units.items() if all(m in y for m, y in zip(made, outputs)))
+
     def parts(self, rest: tuple[str, ...], depth: int) -> list | None:
         """Pieces whose concatenation gives the residual outputs."""
         if not any(rest):
             return []
+        if len(set(rest)) == 1 and not any(c.isalnum() for c in rest[0]):
+            return [Const(rest[0])]  # marks between the pieces, also where some value happens to have them
         if rest in self.units:
             return [self.units[rest]]
         if rest in self.seen:
@@ -182,16 +236,6 @@ class Search:
         if goal in self.units:
             out.append(self.units[goal])
         out += fit_affine(self.envs, outputs)
-        call = infer_parameter(self.envs, outputs)
-        if call is not None:
-            out.append(call)
-        for name, table in self.mappings.items():
-            # When all outputs are on the right side, the task becomes one for their pre-images: those that a unit gives.
-            if set(goal) <= set(table.values()) and len(table) <= 10_000:
-                for made, unit in self.ordered:
-                    if all(table.get(m) == y for m, y in zip(made, goal)):
-                        out.append(Lookup(unit, name, tuple(sorted(table.items()))))
-                        break
         parts = self.parts(goal, DEPTH)
         if parts:
             out.append(parts[0] if len(parts) == 1 else Concat(tuple(parts)))
@@ -199,27 +243,79 @@ class Search:
         return sorted(dict.fromkeys(out), key=lambda p: (complexity(p), constant_characters(p), to_json(p)))
 
 
-def rewrite(outputs: tuple[str, ...], table: dict[str, str], max_preimages: int = 64) -> list[tuple[str, ...]]:
-    """Tasks whose outputs the mapping turns into the given ones: all choices of pre-images, up to a bound."""
-    back: dict[str, list[str]] = {}
-    for k, v in sorted(table.items()):
-        back.setdefault(v, []).append(k)
-    out: list[tuple[str, ...]] = [()]
-    for y in outputs:
-        out = [(*t, x) for t in out for x in back.get(y, ())][:max_preimages]
-    return out
-
-
 def is_consistent(program, envs: list[dict], outputs: list[str]) -> bool:
     return all(program.value(e) == y for e, y in zip(envs, outputs))
 
 
+def _shared(envs: list[dict]) -> list[dict]:
+    """Environments cut to the columns that all rows have; mappings stay."""
+    common = set.intersection(*({k for k, v in e.items() if v is not None} for e in envs))
+    return [{k: v for k, v in e.items() if k in common or k.startswith("$map.")} for e in envs]
+
+
 def synthesize(envs: list[dict], outputs: list[str], functions: bool = True, mappings: dict[str, dict[str, str]] | None = None) -> list:
-    """Programs that reproduce all examples; without ``functions`` only the input itself is an intermediate column."""
+    """Programs that reproduce all examples; without ``functions`` only the input itself is an intermediate column.
+
+    All columns are searched at the same time, as if every function had been run; see ``programs_by_function``.
+    """
     if not functions:
         envs = [{"$in": e["$in"]} for e in envs]
-    common = set.intersection(*({k for k, v in e.items() if v is not None} for e in envs))
-    return Search([{k: e[k] for k in common} for e in envs], mappings if functions else None).programs(outputs)
+    carried = {f"$map.{n}": t for n, t in (mappings or {}).items()} if functions else {}
+    found = Search([e | carried for e in _shared(envs)]).programs(outputs)
+    return [_carrying(p, mappings or {}) for p in found]
+
+
+def _carrying(program, mappings: dict[str, dict[str, str]]):
+    """The program with the pairs of small mappings in its look-ups."""
+    if isinstance(program, Concat):
+        return Concat(tuple(_carrying(p, mappings) for p in program.parts))
+    if not hasattr(program, "src"):
+        return program
+    parts = {k: v for k, v in program.__dict__.items()} | {"src": _carrying(program.src, mappings)}
+    if isinstance(program, Lookup) and len(mappings.get(program.name, ())) <= CARRIED:
+        parts["pairs"] = tuple(sorted(mappings.get(program.name, {}).items()))
+    return type(program)(**parts)
+
+
+def programs_by_function(rows: list[dict], outputs: list[str], by_function: dict[str, list[dict]], after: list[str | None], maps: list[dict] | None = None) -> Iterator[tuple[str | None, object, float]]:
+    """``(function, program, seconds)`` as programs are found: of the input alone, then of each function by its rank.
+
+    ``rows`` are the inputs' environments, ``by_function`` those of each function's results, ``after`` the points in
+    time that the outputs tell. If no function alone gives a program, all are searched together.
+    """
+    began = time.perf_counter()
+    base = [r | m for r, m in zip(rows, maps or [{}] * len(rows))]
+    plain = Search(_shared(base))
+    known = units(rows)
+    found = False
+
+    def tried(fn: str | None, search: Search) -> Iterator[tuple[str | None, object, float]]:
+        for p in search.programs(outputs):
+            yield fn, p, time.perf_counter() - began
+
+    yield from tried(None, plain)
+    for fn, envs in by_function.items():
+        own = [b | e for b, e in zip(base, envs)]
+        if fn == "date":
+            step = infer_shift([e.get("date.stamp") for e in envs], after)
+            if step not in (None, "0s"):
+                moved = f"{SHIFTED}{step}"
+                # Of the moved time's members alone: the input tells the time before.
+                times = [shift_time(datetime.strptime(e["date.stamp"], "%Y-%m-%d %H:%M:%S"), step) for e in envs]
+                for x in tried(fn, Search([{f"{moved}.{k}": v for k, v in time_members(t).items()} for t in times])):
+                    found = True
+                    yield x
+        search = Search(_shared(own), known)
+        if search.useful(outputs):
+            for x in tried(fn, search):
+                found = found or fields(x[1]) != {"$in"}
+                yield x
+    if not found and len(by_function) > 1:
+        merged = [dict(b) for b in base]
+        for envs in by_function.values():
+            for m, e in zip(merged, envs):
+                m |= e
+        yield from tried("*", Search(_shared(merged), known))
 
 
 def synthesize_exhaustive(envs: list[dict], outputs: list[str]) -> list:
@@ -235,55 +331,48 @@ def synthesize_exhaustive(envs: list[dict], outputs: list[str]) -> list:
     return out
 
 
-def to_column(program, value: Column) -> Column:
+def to_column(program, value: Column, given: dict[str, Column] | None = None) -> Column:
     """The program over a column, as one native expression."""
-    return program.column(environment(value, fields(program)))
+    return program.column(environment(value, fields(program), given) | (given or {}))
+
 
+def apply_program(df: DataFrame, program, input_col: str, out: str = "output", mappings: DataFrame | None = None, given: dict[str, Column] | None = None) -> DataFrame:
+    """Fill a column with a program's results, null where it does not apply.
 
-def apply_program(df: DataFrame, program, input_col: str, out: str = "output") -> DataFrame:
-    """Fill a column with a program's results: a projection without shuffle or Python, null where it does not apply."""
-    return df.withColumn(out, to_column(program, F.col(input_col)))
+    A projection without shuffle or Python; a look-up by name is a left join with the pairs of its mapping, which Spark
+    broadcasts only below its size limit. ``given`` has the columns of functions that are not native.
+    """
+    given, columns = dict(given or {}), df.columns
+    for k, x in enumerate(lookups(program)):
+        key = to_column(x.src, F.col(input_col), given)
+        table = mappings.where(F.col("map_id") == x.name).select(F.col("lhs").alias(f"_lhs{k}"), F.col("rhs").alias(f"_rhs{k}"))
+        df = df.withColumn(f"_key{k}", key).join(table, F.col(f"_key{k}") == F.col(f"_lhs{k}"), "left")
+        given[x.path] = F.col(f"_rhs{k}")
+    return df.select(*[c for c in columns if c != out], to_column(program, F.col(input_col), given).alias(out))
 
 
 def with_environment(examples: DataFrame) -> DataFrame:
     """``examples`` with ``env map<string,string>``: every attribute of every function's result on the input."""
-    env = environment(F.col("input"))
-    pairs = F.array(*[F.struct(F.lit(k).alias("key"), F.left(c, F.lit(2000)).alias("value")) for k, c in env.items()])
-    return examples.withColumn("env", F.map_from_entries(F.filter(pairs, lambda p: p["value"].isNotNull())))
-
-
-SOLVED = "task_id string, system string, program string, complexity int, l2_rank int, bits double, functions array<string>, solved boolean"
-
+    from exemplar.functions.catalog import FUNCTIONS, OPEN, opened
 
-def solve(examples: DataFrame, functions: bool = True, mappings: dict[str, dict[str, str]] | None = None, system: str = "full") -> DataFrame:
-    """Solve every task of ``examples(task_id, row_idx, input, output, split)`` in parallel, one group per task.
-
-    Programs come from the train rows; ``solved`` says whether one reproduces every test row. A task has a handful of
-    rows, so a group stays small whatever the number of tasks.
-    """
-    importable(examples.sparkSession)
-
-    def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values("row_idx")
-        train, test = rows[rows.split == "train"], rows[rows.split == "test"]
-        as_dicts = lambda r: [dict(e) for e in r.env]
-        found = synthesize(as_dicts(train), train.output.tolist(), functions, mappings) if len(train) and train.output.notna().all() else []
-        held = as_dicts(test)
-        out = []
-        for k, p in enumerate(found[:5], 1):
-            ok = is_consistent(p, held, test.output.tolist())
-            out.append((key[0], system, to_json(p), complexity(p), k, description_bits(p), sorted({x.split(".")[0] for x in fields(p) if x != "$in"}), bool(ok)))
-        if not out:
-            out.append((key[0], system, None, None, 1, None, [], False))
-        return pd.DataFrame(out, columns=["task_id", "system", "program", "complexity", "l2_rank", "bits", "functions", "solved"])
-
-    return with_environment(examples).groupBy("task_id").applyInPandas(one, SOLVED)
+    maps = [opened(f, F.col("input")) for f in (*FUNCTIONS, *OPEN)]
+    pairs = F.flatten(F.filter(F.array(F.array(F.struct(F.lit("$in").alias("key"), F.col("input").alias("value"))), *[F.map_entries(m) for m in maps]), lambda x: x.isNotNull()))
+    return examples.withColumn("env", F.map_from_entries(F.filter(pairs, lambda p: p["value"].isNotNull())))
 
 
 def learn_program(examples: DataFrame, functions: bool = True, mappings: dict[str, dict[str, str]] | None = None):
-    """The simplest program for the few example pairs ``(input, output)`` of one task, or None."""
-    rows = with_environment(examples.select("input", "output").limit(20)).collect()
-    found = synthesize([r.env for r in rows], [r.output for r in rows], functions, mappings)
+    """The simplest program for the few example pairs ``(input, output)`` of one task, or None: what running all native
+    functions gives. The pairs come to the driver, as they are what a user filled in."""
+    rows = with_environment(examples.select("input", "output")).withColumn("after", environment(F.col("output"), {"date.stamp"})["date.stamp"]).collect()
+    envs, outputs = [{k: v for k, v in r.env.items()} for r in rows], [r.output for r in rows]
+    if functions:
+        step = infer_shift([e.get("date.stamp") for e in envs], [r.after for r in rows])
+        if step not in (None, "0s"):
+            moved = [time_members(shift_time(datetime.strptime(e["date.stamp"], "%Y-%m-%d %H:%M:%S"), step)) for e in envs]
+            shifted = synthesize([{f"{SHIFTED}{step}.{k}": v for k, v in m.items()} for m in moved], outputs)
+            if shifted:
+                return shifted[0]
+    found = synthesize(envs, outputs, functions, mappings)
     return found[0] if found else None
 
 

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import json
 import math
+import re
 from dataclasses import dataclass
-from decimal import ROUND_HALF_UP, Decimal
+from decimal import ROUND_HALF_UP, Decimal, localcontext
 
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -47,17 +48,24 @@ class Concat:
         return F.concat(*[p.column(env) for p in self.parts])
 
 
+class Unary:
+    """An operator on the value of another program: ``on`` is what it does to a string."""
+
+    def value(self, env: dict) -> str | None:
+        s = self.src.value(env)
+        return None if s is None else self.on(s)
+
+
 @dataclass(frozen=True)
-class Sub:
+class Sub(Unary):
     """``length`` characters from ``start`` (from 0; negative: from the end); no length: the rest."""
 
     src: object
     start: int
     length: int | None
 
-    def value(self, env: dict) -> str | None:
-        s = self.src.value(env)
-        if s is None or (self.start < 0 and len(s) < -self.start):
+    def on(self, s: str) -> str | None:
+        if self.start < 0 and len(s) < -self.start:
             return None
         rest = s[self.start :]
         return rest if self.length is None else rest[: self.length]
@@ -69,17 +77,14 @@ class Sub:
 
 
 @dataclass(frozen=True)
-class Pick:
+class Pick(Unary):
     """The ``k``-th piece between delimiters, from 1, or from the end if negative."""
 
     src: object
     delim: str
     k: int
 
-    def value(self, env: dict) -> str | None:
-        s = self.src.value(env)
-        if s is None:
-            return None
+    def on(self, s: str) -> str | None:
         parts = s.split(self.delim)
         i = self.k - 1 if self.k > 0 else len(parts) + self.k
         return parts[i] if 0 <= i < len(parts) else None
@@ -90,14 +95,11 @@ class Pick:
 
 
 @dataclass(frozen=True)
-class Case:
+class Case(Unary):
     src: object
     mode: str
 
-    def value(self, env: dict) -> str | None:
-        s = self.src.value(env)
-        if s is None:
-            return None
+    def on(self, s: str) -> str:
         return s.upper() if self.mode == "upper" else s.lower() if self.mode == "lower" else " ".join(w[:1].upper() + w[1:].lower() for w in s.split(" "))
 
     def column(self, env: dict[str, Column]) -> Column:
@@ -105,98 +107,132 @@ class Case:
 
 
 @dataclass(frozen=True)
-class Strip:
+class Strip(Unary):
     """Leave out a class of characters: ends' blanks, runs of blanks, or all of a class."""
 
     src: object
     cls: str
     CLASSES = {"ends": "^ +| +$", "runs": "(?<= ) +", "nondigits": "[^0-9]", "digits": "[0-9]", "punct": "[^A-Za-z0-9 ]", "blanks": " ", "zeros": "^0+(?=.)", "vowels": "[AEIOUaeiou]"}
 
-    def value(self, env: dict) -> str | None:
-        import re
-
-        s = self.src.value(env)
-        return None if s is None else re.sub(self.CLASSES[self.cls], "", s)
+    def on(self, s: str) -> str:
+        return re.sub(self.CLASSES[self.cls], "", s)
 
     def column(self, env: dict[str, Column]) -> Column:
         return F.regexp_replace(self.src.column(env), self.CLASSES[self.cls], "")
 
 
+#: What both evaluators take for a number, and its greatest length before the point and after it.
+NUMBER = "^-?[0-9]{1,14}(?:[.][0-9]*)?$"
+PLACES = 6
+
+
+def _number(text: str | None, places: int) -> Decimal | None:
+    if text is None or not re.fullmatch(NUMBER[1:-1], text, re.ASCII):
+        return None
+    with localcontext() as c:
+        c.prec = 80
+        return Decimal(text).quantize(Decimal(1).scaleb(-places), ROUND_HALF_UP)
+
+
+def _plain(y: Decimal, digits: int) -> str:
+    with localcontext() as c:
+        c.prec = 80
+        y = y.quantize(Decimal(1).scaleb(-digits), ROUND_HALF_UP)
+        return format(y if y else abs(y), "f")
+
+
 @dataclass(frozen=True)
 class Affine:
-    """``a * x + b`` rounded half up to ``digits`` places, in decimals so that both evaluators agree."""
+    """``a * x + b`` rounded half up to ``digits`` places, in decimals that are exact in both evaluators.
+
+    ``x`` counts to six places; ``a`` has at most 16 digits, and ``b`` no more places than the product.
+    """
 
     src: object
     a: str
     b: str
     digits: int
 
+    @staticmethod
+    def fits(a: str, b: str) -> bool:
+        places = len(a.partition(".")[2])
+        return len(a.lstrip("-").replace(".", "")) <= 16 and len(b.partition(".")[2]) <= PLACES + places and abs(Decimal(b)) < 10**14
+
     def value(self, env: dict) -> str | None:
-        s = self.src.value(env)
-        try:
-            x = Decimal(s) * Decimal(self.a) + Decimal(self.b)
-            y = x.quantize(Decimal(1).scaleb(-self.digits), ROUND_HALF_UP)
-            return str(y if y else abs(y))
-        except Exception:  # noqa: BLE001  not a number
+        x = _number(self.src.value(env), PLACES)
+        if x is None:
             return None
+        with localcontext() as c:
+            c.prec = 80
+            return _plain(x * Decimal(self.a) + Decimal(self.b), self.digits)
 
     def column(self, env: dict[str, Column]) -> Column:
-        x = self.src.column(env).try_cast("decimal(18,6)")
-        value = x * F.lit(Decimal(self.a)).cast("decimal(14,8)") + F.lit(Decimal(self.b)).cast("decimal(14,6)")
-        return F.round(value, self.digits).cast(f"decimal(28,{self.digits})").cast("string")
+        s = self.src.column(env)
+        x = F.when(s.rlike(NUMBER), s.try_cast(f"decimal({14 + PLACES},{PLACES})"))
+        a = Decimal(self.a)
+        places, whole = -a.as_tuple().exponent if a.as_tuple().exponent < 0 else 0, len(a.as_tuple().digits)
+        product = x * F.lit(a).cast(f"decimal({max(whole, places, 1)},{places})")
+        value = product + F.lit(Decimal(self.b)).cast(f"decimal({15 + PLACES + places if 15 + PLACES + places < 38 else 37},{PLACES + places})")
+        return F.round(value, self.digits).cast(f"decimal({min(38, 32 + self.digits)},{self.digits})").cast("string")
 
 
 @dataclass(frozen=True)
-class Pad:
+class Round(Unary):
+    """A number of up to 12 places, as functions give it, rounded half up to ``digits`` places."""
+
     src: object
-    width: int
-    ch: str
+    digits: int
 
-    def value(self, env: dict) -> str | None:
-        s = self.src.value(env)
-        return None if s is None else s.rjust(self.width, self.ch)
+    def on(self, s: str) -> str | None:
+        x = _number(s, 12)
+        return None if x is None else _plain(x, self.digits)
 
     def column(self, env: dict[str, Column]) -> Column:
         s = self.src.column(env)
-        return F.when(F.length(s) >= self.width, s).otherwise(F.lpad(s, self.width, self.ch))
+        x = F.when(s.rlike(NUMBER), s.try_cast("decimal(26,12)"))
+        return F.round(x, self.digits).cast(f"decimal({15 + self.digits},{self.digits})").cast("string")
 
 
 @dataclass(frozen=True)
-class Lookup:
-    """A mapping applied to a value. Only mappings of a checked size are carried inside a program."""
-
+class Pad(Unary):
     src: object
-    name: str
-    pairs: tuple[tuple[str, str], ...]
+    width: int
+    ch: str
 
-    def value(self, env: dict) -> str | None:
-        return dict(self.pairs).get(self.src.value(env))
+    def on(self, s: str) -> str:
+        return s.rjust(self.width, self.ch)
 
     def column(self, env: dict[str, Column]) -> Column:
-        table = F.create_map(*[F.lit(x) for pair in self.pairs for x in pair])
-        return F.try_element_at(table, self.src.column(env))
+        s = self.src.column(env)
+        return F.when(F.length(s) >= self.width, s).otherwise(F.lpad(s, self.width, self.ch))
+
+
+#: Mappings of up to so many pairs are carried inside a program; larger ones are joined when it is applied.
+CARRIED = 1000
 
 
 @dataclass(frozen=True)
-class CallParam:
-    """A parameterised member with a learned parameter: hours added to a time, in the input's own form."""
+class Lookup:
+    """A mapping applied to a value: by the pairs it carries, or by name where the environment has its look-ups."""
 
     src: object
-    fn: str
-    param: int
+    name: str
+    pairs: tuple[tuple[str, str], ...] = ()
 
-    def value(self, env: dict) -> str | None:
-        from datetime import datetime, timedelta
+    @property
+    def path(self) -> str:
+        """Where the environment has what a join found for this look-up."""
+        return f"$map.{self.name}"
 
-        s = self.src.value(env)
-        try:
-            return (datetime.strptime(s, "%Y-%m-%d %H:%M:%S") + timedelta(seconds=self.param)).strftime("%Y-%m-%d %H:%M:%S")
-        except Exception:  # noqa: BLE001  not a time
-            return None
+    def value(self, env: dict) -> str | None:
+        pairs = dict(self.pairs) if self.pairs else env.get(self.path) or {}
+        return pairs.get(self.src.value(env))
 
     def column(self, env: dict[str, Column]) -> Column:
-        t = F.try_to_timestamp(self.src.column(env), F.lit("yyyy-MM-dd HH:mm:ss"))
-        return F.date_format(t + F.make_dt_interval(F.lit(0), F.lit(0), F.lit(0), F.lit(self.param)), "yyyy-MM-dd HH:mm:ss")
+        if not self.pairs:
+            return env[self.path]
+        table = F.create_map(*[F.lit(x) for pair in self.pairs for x in pair])
+        return F.try_element_at(table, self.src.column(env))
 
 
 def fields(program) -> set[str]:
@@ -208,15 +244,36 @@ def fields(program) -> set[str]:
     return fields(program.src) if hasattr(program, "src") else set()
 
 
+def lookups(program) -> list:
+    """Look-ups of a program by name, inner ones first."""
+    if isinstance(program, Concat):
+        return [x for p in program.parts for x in lookups(p)]
+    inner = lookups(program.src) if hasattr(program, "src") else []
+    return [*inner, program] if isinstance(program, Lookup) and not program.pairs else inner
+
+
+def functions_of(program) -> list[str]:
+    """Functions that a program calls; a shifted time is a parser and a member with a learned parameter."""
+    out = set()
+    for p in fields(program):
+        if p != "$in":
+            fn = p.split(".")[0]
+            out |= {"date", fn} if fn.startswith("date+") else {fn}
+    return sorted(out)
+
+
 def complexity(program) -> int:
-    """Function calls and string operators; a concatenation of any length counts once, like a look-up or a call."""
-    calls = len({p.split(".")[0] for p in fields(program) if p != "$in"})
+    """Function calls and operators; a concatenation of any length counts once, like a look-up or a call. Of a numeric fit
+    the product, the sum and the rounding count, as far as there are any."""
+    calls = len(functions_of(program))
 
     def operators(p) -> int:
         if isinstance(p, (Field, Const)):
             return 0
         if isinstance(p, Concat):
             return 1 + sum(map(operators, p.parts))
+        if isinstance(p, Affine):
+            return (p.a != "1") + (p.b != "0") + 1 + operators(p.src)
         return 1 + operators(p.src)
 
     return calls + operators(program)
@@ -227,6 +284,8 @@ def constant_characters(program) -> int:
         return len(program.text)
     if isinstance(program, Concat):
         return sum(map(constant_characters, program.parts))
+    if isinstance(program, Affine):
+        return len(program.a) + len(program.b) + constant_characters(program.src)
     return constant_characters(program.src) if hasattr(program, "src") else 0
 
 
@@ -245,7 +304,7 @@ def to_json(program) -> str:
 
 
 def from_json(text: str):
-    kinds = {c.__name__: c for c in (Field, Const, Concat, Sub, Pick, Case, Strip, Affine, Pad, Lookup, CallParam)}
+    kinds = {c.__name__: c for c in (Field, Const, Concat, Sub, Pick, Case, Strip, Affine, Round, Pad, Lookup)}
 
     def build(d):
         d = dict(d)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from exemplar.storage import importable
@@ -59,11 +59,12 @@ TASKS: list[tuple[str, str, str, str, str]] = [
     *[("qa", f"number_{n}", "orders", i, o) for n, i, o in (("round2", "cast(cast(o_totalprice as decimal(14,4)) as string)", "cast(round(cast(o_totalprice as decimal(14,4)), 2) as decimal(14,2))"), ("round0", "cast(cast(o_totalprice as decimal(14,2)) as string)", "cast(round(cast(o_totalprice as decimal(14,2)), 0) as decimal(14,0))"), ("grouped", "cast(cast(o_totalprice as decimal(14,2)) as string)", "format_number(cast(o_totalprice as decimal(14,2)), 2)"), ("ordinal", "cast(o_custkey as string)", "concat(o_custkey, case when o_custkey % 100 between 11 and 13 then 'th' when o_custkey % 10 = 1 then 'st' when o_custkey % 10 = 2 then 'nd' when o_custkey % 10 = 3 then 'rd' else 'th' end)"), ("whole", "cast(cast(o_totalprice as decimal(14,2)) as string)", "cast(floor(cast(o_totalprice as decimal(14,2))) as string)"), ("padded", "cast(o_custkey as string)", "lpad(cast(o_custkey as string), 8, '0')"), ("currency", "cast(o_custkey as string)", "concat('$', o_custkey)"), ("percent", "cast(cast(o_custkey % 100 / 100 as decimal(4,2)) as string)", "concat(o_custkey % 100, '%')"), ("sign", "cast(o_custkey - 700 as string)", "cast(sign(o_custkey - 700) as int)"), ("scientific", "cast(o_orderkey as string)", "concat(left(o_orderkey, 1), 'e', length(o_orderkey) - 1)"))],
     *[("qa", f"date_{n}", "orders", "date_format(o_orderdate, 'yyyy-MM-dd')", o) for n, o in (("epoch", "cast(unix_date(cast(o_orderdate as date)) * 86400L as string)"), ("quarter", "cast(quarter(o_orderdate) as string)"), ("week", "cast(weekofyear(o_orderdate) as string)"), ("month_end", "cast(last_day(o_orderdate) as string)"), ("day_of_year", "cast(dayofyear(o_orderdate) as string)"), ("month_days", "cast(day(last_day(o_orderdate)) as string)"), ("leap", "cast(day(last_day(make_date(year(o_orderdate), 2, 1))) = 29 as string)"), ("first", "date_format(o_orderdate, 'yyyy-MM-01')"))],
     *[("qa", f"count_{n}", "part", "p_name", o) for n, o in (("chars", "cast(length(p_name) as string)"), ("words", "cast(size(split(p_name, ' ')) as string)"), ("vowels", "cast(length(regexp_replace(p_name, '[^aeiouAEIOU]', '')) as string)"), ("first_length", f"cast(length({P[0]}) as string)"))],
-    *[("qa", f"page_{n}", "pages", "left(html, 4000)", o) for n, o in (("title", "trim(regexp_extract(left(html, 4000), '(?is)<title[^>]*>(.*?)</title>', 1))"), ("lang", "regexp_extract(left(html, 4000), '(?is)<html[^>]*lang=\"?([a-z]+)', 1)"), ("heading", "trim(regexp_extract(left(html, 4000), '(?is)<h1[^>]*>(.*?)</h1>', 1))"), ("link", "regexp_extract(left(html, 4000), 'href=\"([^\"]+)', 1)"), ("charset", "regexp_extract(left(html, 4000), 'charset=\"?([A-Za-z0-9-]+)', 1)"), ("has_script", "if(html like '%<script%', 'yes', 'no')"), ("start", "left(html, 9)"), ("title_upper", "upper(trim(regexp_extract(left(html, 4000), '(?is)<title[^>]*>(.*?)</title>', 1)))"), ("length", "cast(length(left(html, 4000)) as string)"))],
+    *[("qa", f"page_{n}", "pages", "html", o) for n, o in (("title", "trim(regexp_extract(html, '(?is)<title[^>]*>(.*?)</title>', 1))"), ("lang", "regexp_extract(html, '(?is)<html[^>]*lang=\"?([a-z]+)', 1)"), ("heading", "trim(regexp_extract(html, '(?is)<h1[^>]*>(.*?)</h1>', 1))"), ("link", "regexp_extract(html, 'href=\"([^\"]+)', 1)"), ("charset", "regexp_extract(html, 'charset=\"?([A-Za-z0-9-]+)', 1)"), ("has_script", "if(html like '%<script%', 'yes', 'no')"), ("start", "left(html, 9)"), ("title_upper", "upper(trim(regexp_extract(html, '(?is)<title[^>]*>(.*?)</title>', 1)))"), ("length", "cast(length(html) as string)"))],
     *_unit("lineitem", "l_quantity", [("inch_cm", 2.54, 0), ("cm_inch", 0.393700787, 0), ("foot_metre", 0.3048, 0), ("metre_foot", 3.280839895, 0), ("mile_km", 1.609344, 0), ("km_mile", 0.621371192, 0), ("yard_metre", 0.9144, 0), ("inch_mm", 25.4, 0), ("nautical_km", 1.852, 0), ("fathom_metre", 1.8288, 0), ("pound_kg", 0.45359237, 0), ("kg_pound", 2.204622622, 0), ("ounce_gram", 28.349523, 0), ("gram_ounce", 0.035273962, 0), ("stone_kg", 6.35029318, 0), ("ton_pound", 2204.62262, 0), ("gram_carat", 5, 0), ("kg_stone", 0.157473044, 0), ("grain_mg", 64.79891, 0), ("ton_kg", 1000, 0)]),
     *_unit("part", "p_size", [("f_c", 0.55555556, -17.777778), ("c_f", 1.8, 32), ("c_k", 1, 273.15), ("k_c", 1, -273.15), ("f_k", 0.55555556, 255.372222), ("k_f", 1.8, -459.67), ("gallon_litre", 3.785411784, 0), ("litre_gallon", 0.264172052, 0), ("quart_litre", 0.946352946, 0), ("cup_ml", 236.588, 0), ("floz_ml", 29.5735, 0), ("pint_litre", 0.473176, 0), ("tbsp_ml", 14.7868, 0), ("barrel_litre", 158.987, 0)]),
     *_unit("customer", "c_acctbal", [("acre_ha", 0.40468564, 0), ("ha_acre", 2.47105381, 0), ("sqft_sqm", 0.09290304, 0), ("sqm_sqft", 10.7639104, 0), ("sqmi_sqkm", 2.58998811, 0), ("sqin_sqcm", 6.4516, 0), ("mph_kmh", 1.609344, 0), ("kmh_mph", 0.621371192, 0), ("knot_kmh", 1.852, 0), ("ms_kmh", 3.6, 0), ("hour_minute", 60, 0), ("minute_second", 60, 0), ("day_hour", 24, 0), ("second_hour", 0.00027778, 0), ("kb_mb", 0.00097656, 0), ("gib_mb", 1073.741824, 0)]),
-    *[("other", f"shift_{n}", "events", "date_format(ts, 'yyyy-MM-dd HH:mm:ss')", f"date_format(ts + interval '{m}' minute, '{f}')") for n, m, f in (("plus3", 180, "yyyy-MM-dd HH:mm:ss"), ("minus3", -180, "yyyy-MM-dd HH:mm:ss"), ("india", 330, "yyyy-MM-dd HH:mm:ss"), ("pacific", -480, "yyyy-MM-dd HH:mm:ss"), ("japan", 540, "yyyy-MM-dd HH:mm:ss"), ("plus1", 60, "yyyy-MM-dd HH:mm:ss"), ("date_only", 0, "yyyy-MM-dd"), ("clock12", 0, "hh:mm a"))],
+    *[("other", f"shift_{n}", "events", "date_format(ts, 'yyyy-MM-dd HH:mm:ss')", f"date_format(ts + interval '{m}' minute, '{f}')") for n, m, f in (("plus3", 180, "yyyy-MM-dd HH:mm:ss"), ("minus3", -180, "yyyy-MM-dd HH:mm:ss"), ("india", 330, "yyyy-MM-dd HH:mm:ss"), ("pacific", -480, "yyyy-MM-dd HH:mm:ss"), ("japan", 540, "yyyy-MM-dd HH:mm:ss"), ("plus1", 60, "yyyy-MM-dd HH:mm:ss"), ("date_only", 0, "yyyy-MM-dd"))],
+    ("other", "shift_long", "events", "date_format(ts, 'MMMM dd, yyyy, HH:mm')", "date_format(ts + interval '180' minute, 'MMMM dd, yyyy, HH:mm')"),
     *[("other", f"colour_{n}", "part", i, o) for n, i, o in (("rgb_hex", "concat('rgb(', p_partkey % 256, ', ', p_partkey * 7 % 256, ', ', p_partkey * 13 % 256, ')')", "lower(concat('#', lpad(hex(p_partkey % 256), 2, '0'), lpad(hex(p_partkey * 7 % 256), 2, '0'), lpad(hex(p_partkey * 13 % 256), 2, '0')))"), ("hex_rgb", "lower(concat('#', lpad(hex(p_partkey % 256), 2, '0'), lpad(hex(p_partkey * 7 % 256), 2, '0'), lpad(hex(p_partkey * 13 % 256), 2, '0')))", "concat('rgb(', p_partkey % 256, ', ', p_partkey * 7 % 256, ', ', p_partkey * 13 % 256, ')')"), ("red", "lower(concat('#', lpad(hex(p_partkey % 256), 2, '0'), '0a0b'))", "cast(p_partkey % 256 as string)"), ("green", "lower(concat('#0a', lpad(hex(p_partkey % 256), 2, '0'), '0b'))", "cast(p_partkey % 256 as string)"), ("blue", "lower(concat('#0a0b', lpad(hex(p_partkey % 256), 2, '0')))", "cast(p_partkey % 256 as string)"), ("grey", "lower(concat('#', repeat(lpad(hex(p_partkey % 256), 2, '0'), 3)))", "concat(round(p_partkey % 256 / 2.56, 0), '%')"))],
     *[("other", f"base_{n}", "orders", i, o) for n, i, o in (("hex", "cast(o_orderkey * 97 as string)", "lower(hex(o_orderkey * 97))"), ("unhex", "lower(hex(o_orderkey * 97))", "cast(o_orderkey * 97 as string)"), ("bin", "cast(o_custkey as string)", "bin(o_custkey)"), ("unbin", "bin(o_custkey)", "cast(o_custkey as string)"), ("oct", "cast(o_custkey as string)", "conv(o_custkey, 10, 8)"), ("unoct", "conv(o_custkey, 10, 8)", "cast(o_custkey as string)"), ("b36", "cast(o_orderkey * 97 as string)", "lower(conv(o_orderkey * 97, 10, 36))"), ("hex_bin", "lower(hex(o_custkey))", "bin(o_custkey)"))],
     ("other", "roman", "part", "cast(p_size as string)", "concat(element_at(array('','X','XX','XXX','XL','L'), cast(floor(p_size / 10) as int) + 1), element_at(array('','I','II','III','IV','V','VI','VII','VIII','IX'), p_size % 10 + 1))"),
@@ -74,7 +75,7 @@ TASKS: list[tuple[str, str, str, str, str]] = [
     *[("other", f"code_{n}", "part", i, o) for n, i, o in (("of_char", "left(p_name, 1)", "cast(ascii(p_name) as string)"), ("to_char", "cast(65 + p_size % 26 as string)", "chr(65 + p_size % 26)"), ("hex", "p_brand", "lower(hex(p_brand))"), ("rot13", "p_name", "translate(p_name, 'abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ', 'nopqrstuvwxyzabcdefghijklmNOPQRSTUVWXYZABCDEFGHIJKLM')"))],
     *[("other", f"calendar_{n}", "orders", "date_format(o_orderdate, 'yyyy-MM-dd')", o) for n, o in (("unix", "cast(unix_date(cast(o_orderdate as date)) * 86400L as string)"), ("days", "cast(unix_date(cast(o_orderdate as date)) as string)"), ("serial", "cast(unix_date(cast(o_orderdate as date)) + 25569 as string)"), ("julian", "cast(unix_date(cast(o_orderdate as date)) + 2440588 as string)"), ("ordinal", "concat(year(o_orderdate), '-', lpad(dayofyear(o_orderdate), 3, '0'))"), ("decade", "concat(floor(year(o_orderdate) / 10) * 10, 's')"))],
     *[("other", f"check_{n}", "part", "cast(p_partkey * 7919 + 1000000 as string)", o) for n, o in (("md5", "md5(cast(p_partkey * 7919 + 1000000 as string))"), ("sha8", "left(sha2(cast(p_partkey * 7919 + 1000000 as string), 256), 8)"), ("crc32", "cast(crc32(cast(p_partkey * 7919 + 1000000 as string)) as string)"), ("luhn", "cast(luhn_check(cast(p_partkey * 7919 + 1000000 as string)) as string)"))],
-    ("other", "nation_region", "customer_nation", "n_name", "r_name"), ("other", "nation_region_lower", "customer_nation", "n_name", "lower(r_name)"), ("other", "type_code", "part", "p_type", "concat(left(p_type, 2), length(p_type))"), ("other", "segment_code", "customer", "c_mktsegment", "concat(left(c_mktsegment, 1), right(c_mktsegment, 1))"),
+    ("other", "nation_region", "customer_nation", "n_name", "r_name"), ("other", "nation_region_lower", "customer_nation", "n_name", "lower(r_name)"), ("other", "code_region_lower", "customer_nation", "concat('N', lpad(cast(n_nationkey as string), 3, '0'), '/', n_name)", "lower(r_name)"), ("other", "segment_code", "customer", "c_mktsegment", "concat(left(c_mktsegment, 1), right(c_mktsegment, 1))"),
 ]
 CATEGORIES = ("demo", "head", "qa", "unit", "other")
 
@@ -90,10 +91,31 @@ def _source(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, str
     return read(name), key
 
 
+def first_rows(df: DataFrame, key: str, inputs: list[str], n: int) -> DataFrame:
+    """``(which, nth, _key, input)``: for each input expression ``n`` rows, as many different shapes as it has first.
+
+    One aggregation over all rows keeps the smallest keys of each shape, a few by a hash of the value, so what is ranked
+    then are shapes and not rows.
+    """
+    cells = F.array(*[F.struct(F.lit(i).alias("which"), F.expr(e).cast("string").alias("input")) for i, e in enumerate(inputs)])
+    rows = df.select(F.expr(key).cast("long").alias("_key"), F.explode(cells).alias("c")).select("_key", "c.*").where("input is not null")
+    shape = F.xxhash64(F.regexp_replace(F.regexp_replace("input", "[A-Za-z]+", "a"), "[0-9]+", "0"))
+    few = rows.groupBy("which", shape.alias("shape"), F.pmod(F.xxhash64("input"), F.lit(64)).alias("part")).agg(F.min(F.struct("_key", "input")).alias("r")).select("which", "shape", "r.*")
+    nth = F.row_number().over(Window.partitionBy("which", "shape").orderBy("_key"))
+    distinct = few.withColumn("nth", nth).where(F.col("nth") <= n)
+    idx = F.row_number().over(Window.partitionBy("which").orderBy("nth", "_key"))
+    return distinct.withColumn("idx", idx).where(F.col("idx") <= n).select("which", F.col("idx").alias("nth"), "_key", "input")
+
+
+def task_name(category: str, name: str) -> str:
+    return f"{category}_{name}"
+
+
 def task_examples(spark: SparkSession, sf_dir: str, train: int = 3, test: int = 3, only: str | None = None) -> DataFrame:
-    """``(task_id, category, row_idx, input, output, split)``: for each task the first rows with distinct inputs.
+    """``(task_id, category, row_idx, input, output, split)``: for each task a few rows with distinct inputs.
 
-    Train rows show distinct shapes where the column has several, as a user would choose them.
+    Train rows show distinct shapes where the column has several, as a user would choose them. Rows are chosen from the
+    whole tables by their inputs; outputs are then worked out for the chosen rows only.
     """
     importable(spark)
     by_table: dict[str, list] = {}
@@ -103,14 +125,17 @@ def task_examples(spark: SparkSession, sf_dir: str, train: int = 3, test: int =
     parts = []
     for name, own in by_table.items():
         df, key = _source(spark, sf_dir, name)
-        rows = df.withColumn("_key", F.expr(key).cast("long")).orderBy("_key").limit(400)
-        pairs = F.array(*[F.struct(F.lit(f"{c}_{n}" if c in ("demo", "head", "qa", "other") else f"unit_{n}").alias("task_id"), F.lit(c).alias("category"), F.expr(i).cast("string").alias("input"), F.expr(o).cast("string").alias("output")) for c, n, _, i, o in own])
-        parts.append(rows.select("_key", F.explode(pairs).alias("p")).select("_key", "p.*"))
-    every = reduce(DataFrame.unionByName, parts).where("input is not null and output is not null").groupBy("task_id", "category", "input", "output").agg(F.min("_key").alias("_key"))
-    shape = F.regexp_replace(F.regexp_replace(F.col("input"), "[A-Za-z]+", "a"), "[0-9]+", "0")
-    from pyspark.sql import Window
-
-    first = F.row_number().over(Window.partitionBy("task_id", F.left(shape, F.lit(200))).orderBy("_key"))
-    idx = F.row_number().over(Window.partitionBy("task_id").orderBy("_nth", "_key")) - 1
-    out = every.withColumn("_nth", first).withColumn("row_idx", idx).where(F.col("row_idx") < train + test)
+        inputs = list(dict.fromkeys(i for _, _, _, i, _ in own))
+        # A task whose output is null for some rows takes those that follow.
+        chosen = first_rows(df, key, inputs, 4 * (train + test))
+        keyed = df.withColumn("_key", F.expr(key).cast("long"))
+        rows = keyed.join(F.broadcast(chosen.groupBy("_key").agg(F.collect_list(F.struct("which", "nth")).alias("chosen"))), "_key")
+        pairs = F.array(*[F.struct(F.lit(task_name(c, n)).alias("task_id"), F.lit(c).alias("category"), F.lit(inputs.index(i)).alias("which"), F.expr(i).cast("string").alias("input"), F.expr(o).cast("string").alias("output")) for c, n, _, i, o in own])
+        made = rows.select("_key", "chosen", F.explode(pairs).alias("p")).select("_key", "p.*", F.explode("chosen").alias("at")).where("at.which = which")
+        parts.append(made.select("task_id", "category", F.col("at.nth").alias("nth"), "_key", "input", "output"))
+    every = reduce(DataFrame.unionByName, parts).where("output is not null").groupBy("task_id", "category", "input", "output").agg(F.min(F.struct("nth", "_key")).alias("at"))
+    # Rows with different outputs first: a user would not give the same one three times.
+    every = every.withColumn("same", F.row_number().over(Window.partitionBy("task_id", "output").orderBy("at")))
+    idx = F.row_number().over(Window.partitionBy("task_id").orderBy("same", "at")) - 1
+    out = every.withColumn("row_idx", idx).where(F.col("row_idx") < train + test)
     return out.select("task_id", "category", F.col("row_idx").cast("int").alias("row_idx"), "input", "output", F.when(F.col("row_idx") < train, "train").otherwise("test").alias("split"))

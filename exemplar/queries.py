@@ -7,11 +7,12 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from exemplar import engine as engines
+from exemplar.engine import Engine
 from exemplar.functions.pattern import no_gap_distance, pattern_distance, pattern_signature, punct_sequence
-from exemplar.operators import baselines, codeindex, entropy, mapping, metrics, patterns, rank, services
+from exemplar.operators import baselines, codeindex, entropy, mapping, metrics, params, patterns, rank, services
 from exemplar.operators.graph import connected_components
-from exemplar.operators.synthesis import apply_program, learn_program, program_of, solve
-from exemplar.plans.tasks import TASKS, _source, task_examples
+from exemplar.plans.tasks import TASKS, _source, first_rows, task_examples
 from exemplar.registry import ORACLES, query
 from exemplar.storage import importable, materialize, shared_dir
 
@@ -39,29 +40,60 @@ def same_sql(name: str, text: str, duck: str | None = None) -> None:
 # --- programs learned from three rows and applied to the whole column ---
 
 
-def region_mapping(spark: SparkSession, sf_dir: str) -> dict[str, dict[str, str]]:
-    """Nation to region, mined; a mapping is carried by a program only up to 10,000 pairs."""
-    both = read(spark, sf_dir, "nation").join(read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
-    mined = mapping.mine_mappings(both, "geo", ["n_name", "r_name"], min_support=1).where("map_id = 'geo.n_name->r_name'").limit(10_001).collect()
-    return {"geo": {r.lhs: r.rhs for r in mined}} if len(mined) <= 10_000 else {}
+def geography(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return read(spark, sf_dir, "nation").join(read(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+
+
+def all_mappings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mappings mined from all dimension tables, and from the facts that a key tells."""
+    r = lambda t: read(spark, sf_dir, t)
+    found = [
+        mapping.mine_mappings(geography(spark, sf_dir), "geo", ["n_name", "n_nationkey", "r_name"], 1),
+        mapping.mine_mappings(r("part"), "part", ["p_type", "p_brand", "p_size"], 2),
+        mapping.mine_mappings(r("customer"), "customer", ["c_name", "c_mktsegment"], 1),
+        mapping.mine_mappings(r("supplier"), "supplier", ["s_name", "s_nationkey"], 1),
+        mapping.mine_mappings(r("orders"), "orders", ["o_orderpriority", "o_orderstatus"], 2),
+        mapping.mine_mappings(r("labels"), "labels", ["doc_id", "quality"], 1),
+    ]
+    return entropy.union_all(found)
+
+
+def address_service(spark: SparkSession, sf_dir: str) -> services.Service:
+    """A table in place of a remote geocoder: the last part of an address is its key, a JSON body its answer."""
+    body = F.to_json(F.struct(F.col("n_name").alias("nation"), F.struct(F.col("r_name").alias("name"), F.col("r_regionkey").cast("string").alias("code")).alias("region"), F.col("n_nationkey").cast("string").alias("id")))
+    table = geography(spark, sf_dir).select(F.col("n_name").alias("key"), body.alias("body"))
+    return services.Service("places", table, lambda v: F.element_at(F.split(v, ", "), -1))
+
+
+_ENGINES: dict[tuple, Engine] = {}
+
+
+def engine(spark: SparkSession, sf_dir: str, maps: bool = True, code: bool = True) -> Engine:
+    """The engine over the tables of a folder; its index is built once in a session and serves all that is asked."""
+    importable(spark)
+    key = spark.sparkContext.applicationId, sf_dir, maps, code
+    if key not in _ENGINES:
+        found = materialize(all_mappings(spark, sf_dir).select("map_id", "lhs", "rhs"), "mappings") if maps else None
+        _ENGINES[key] = Engine(spark, code=codeindex.corpus(spark) if code else None, services=(address_service(spark, sf_dir),), mappings=found)
+    return _ENGINES[key]
 
 
 def program_query(name: str, task: str, keys: list[str], oracle: str, mapped: bool = False) -> None:
+    """A program learned from three rows that are chosen from the whole table, and applied to the whole column."""
     category, short = task.split("_", 1)
     _, _, table, source, target = next(t for t in TASKS if (t[0], t[1]) == (category, short))
 
     @query(name, oracle)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         rows, key = _source(spark, sf_dir, table)
-        shape = F.regexp_replace(F.regexp_replace("input", "[A-Za-z]+", "a"), "[0-9]+", "0")
-        few = rows.withColumn("_key", F.expr(key).cast("long")).orderBy("_key").limit(200)
-        few = few.select("_key", F.expr(source).cast("string").alias("input"), F.expr(target).cast("string").alias("output"))
-        first = few.groupBy(shape.alias("shape"), "input", "output").agg(F.min("_key").alias("_key"))
-        first = first.withColumn("nth", F.row_number().over(Window.partitionBy("shape").orderBy("_key"))).orderBy("nth", "_key").limit(4)
-        program = learn_program(first, mappings=region_mapping(spark, sf_dir) if mapped else None)
+        first = first_rows(rows, key, [source], 12)
+        few = rows.withColumn("_key", F.expr(key).cast("long")).join(F.broadcast(first.select("_key", "nth")), "_key").select("nth", F.expr(source).cast("string").alias("input"), F.expr(target).cast("string").alias("output"))
+        few = few.withColumn("same", F.row_number().over(Window.partitionBy("output").orderBy("nth"))).orderBy("same", "nth").limit(3)
+        made = engine(spark, sf_dir, maps=mapped, code=False)
+        program = made.learn(few, k=12)
         if program is None:
             raise ValueError(f"no program for {task}")
-        return apply_program(rows.withColumn("input", F.expr(source).cast("string")), program, "input").select(*keys, "output")
+        return made.apply(rows.withColumn("input", F.expr(source).cast("string")), program, "input").select(*keys, "output")
 
 
 program_query("date_weekday_program", "head_date_iso_weekday", ["o_orderkey"], "select o_orderkey, strftime(o_orderdate, '%Y-%m-%d-%A') as output from orders")
@@ -80,19 +112,12 @@ program_query("blank_collapse", "qa_text_collapse", ["p_partkey"], "select p_par
 program_query("json_value", "qa_json_k", ["event_id"], "select event_id, json_extract_string(props, '$.k') as output from events")
 program_query("unit_length", "unit_inch_cm", ["l_orderkey", "l_linenumber"], "select l_orderkey, l_linenumber, cast(cast(round(cast(l_quantity as decimal(12,2)) * 2.54, 2) as decimal(20,2)) as varchar) as output from lineitem")
 program_query("unit_mass", "unit_stone_kg", ["l_orderkey", "l_linenumber"], "select l_orderkey, l_linenumber, cast(cast(round(cast(l_quantity as decimal(12,2)) * 6.35029318, 2) as decimal(20,2)) as varchar) as output from lineitem")
-program_query("unit_volume", "unit_c_f", ["p_partkey"], "select p_partkey, cast(cast(round(cast(p_size as decimal(12,2)) * 1.8 + 32, 2) as decimal(20,2)) as varchar) as output from part")
-program_query("phone_area_code_program", "head_phone_area", ["k"], "select c_custkey as k, lpad(cast(200 + c_custkey % 700 as varchar), 3, '0') as output from customer")
-
-
-@query("name_last_first_program")
-def name_last_first_program(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from exemplar.plans.tasks import FIRST, LAST, NAME
-
-    rows = read(spark, sf_dir, "customer").withColumn("input", F.expr(NAME)).withColumn("want", F.expr(f"concat({LAST}, ', ', {FIRST})"))
-    few = rows.where("c_custkey in (0, 1, 3, 5)").select("input", F.col("want").alias("output"))
-    return apply_program(rows, learn_program(few), "input").select("c_custkey", "output")
-
-
+program_query("unit_volume", "unit_gallon_litre", ["p_partkey"], "select p_partkey, cast(cast(round(cast(p_size as decimal(12,2)) * 3.785411784, 2) as decimal(20,2)) as varchar) as output from part")
+program_query("unit_fahrenheit_celsius", "unit_f_c", ["p_partkey"], "select p_partkey, cast(cast(round((cast(p_size as decimal(12,2)) - 32) * 5 / 9 + 0.0000001, 2) as decimal(20,2)) as varchar) as output from part")
+program_query("fig14_time_program", "other_shift_long", ["event_id"], "select event_id, strftime(ts + interval 3 hour, '%B %d, %Y, %H:%M') as output from events")
+program_query("address_completion", "head_address_region", ["c_custkey"], "select c_custkey, r_name as output from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey")
+program_query("mapping_chain_program", "other_code_region_lower", ["c_custkey"], "select c_custkey, lower(r_name) as output from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey", mapped=True)
+program_query("name_last_first_program", "head_name_last_first", ["c_custkey"], "")
 ORACLES["name_last_first_program"] = """
 with n as (select c_custkey, (['Ann','John','Mary','Peter','Lucy','Omar','Nina','Karl','Ida','Hugo','Eva','Leo','Rosa','Ivan','Tess','Abel','Vera','Otto','Cleo','Finn'])[c_custkey % 20 + 1] as f,
  (['Smith','Jones','van Dyke','Brown','Lopez','Klein','Novak','Moreau','Rossi','Larsen','Costa','Weber','Kovac','Silva','Berg','Hall','Reed'])[c_custkey % 17 + 1] as l from customer)
@@ -122,30 +147,56 @@ def pattern_shapes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return t.groupBy(F.regexp_replace(F.regexp_replace("v", "[A-Za-z]", "a"), "[0-9]", "0").alias("shape")).agg(F.count("*").alias("n"))
 
 
-def _forms(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame([(i, v) for i, v in enumerate(["Mar 30, 1998", "May 5, 2015", "2015/05/16", "27-Aug-83", "04-AUG-1936", "a-", " a9", "B/", "-B", "17.5.2001", "x"])], "i int, v string")
+FORMS = ("Mar 30, 1998", "May 5, 2015", "2015/05/16", "27-Aug-83", "04-AUG-1936", "a-", " a9", "B/", "-B", "17.5.2001", "x")
+
 
+def _short_values(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``(i, v)``: the distinct shapes of the dates, brands and weekdays of the tables, each by its smallest value, and
+    fixed forms; few whatever the number of rows."""
+    o = read(spark, sf_dir, "orders")
+    values = o.select(F.explode(F.array(F.date_format("o_orderdate", "MMM d, yyyy"), F.date_format("o_orderdate", "d.M.yyyy"), F.split_part("o_orderpriority", F.lit(" "), F.lit(1)))).alias("v"))
+    values = values.unionByName(read(spark, sf_dir, "part").select(F.col("p_brand").alias("v"))).unionByName(spark.createDataFrame([(v,) for v in FORMS], "v string"))
+    shape = F.regexp_replace(F.regexp_replace("v", "[A-Za-z]", "a"), "[0-9]", "0")
+    return values.groupBy(shape.alias("shape")).agg(F.min(F.encode("v", "UTF-8")).alias("b")).select("shape", F.decode("b", "UTF-8").alias("v"))
 
-@query("pattern_distance_exact")
+
+#: The same values in SQL, each cut into elements ``(mark, letters, digits)``, and the cost of two elements.
+_SEQ = """v as (select strftime(o_orderdate, '%b %-d, %Y') as v from orders union all select strftime(o_orderdate, '%-d.%-m.%Y') from orders union all select split_part(o_orderpriority, ' ', 1) from orders
+ union all select p_brand from part union all select unnest([{forms}])),
+s as (select min(v) as v from v group by regexp_replace(regexp_replace(v, '[A-Za-z]', 'a', 'g'), '[0-9]', '0', 'g')),
+e as (select v, [{{'m': case when regexp_matches(x, '^[A-Za-z0-9]') then '' else x end, 'l': case when regexp_matches(x, '^[A-Za-z0-9]') then length(regexp_replace(x, '[^A-Za-z]', '', 'g')) else 0 end, 'd': length(regexp_replace(x, '[^0-9]', '', 'g'))}} for x in regexp_extract_all(v, '([A-Za-z0-9]+|[^A-Za-z0-9])', 1)] as q from s)""".format(forms=", ".join(f"'{v}'" for v in FORMS))
+_COST = "case when {a}.m <> '' or {b}.m <> '' then case when {a}.m = {b}.m then 0.0 else 1.0 end else 1.0 - (least({a}.l, {b}.l) + least({a}.d, {b}.d)) * 1.0::double / greatest({a}.l + {a}.d, {b}.l + {b}.d) end"
+_WALK = f"""with recursive {_SEQ},
+p as (select a.v as v, b.v as w, a.q as q, b.q as r from e a join e b on a.v < b.v),
+w as (select v, w, q, r, 0 as i, 0 as j, 0.0::double as cost, 0 as n from p
+ union
+ select v, w, q, r, i + di, j + dj, cost + c, n + 1 from (
+  select v, w, q, r, i, j, n, cost, di, dj, case when di = 1 and dj = 1 then {_COST.format(a="q[i + 1]", b="r[j + 1]")} else 1.0 end as c
+  from w, (values (1, 1), (1, 0), (0, 1)) d(di, dj) where i + di <= len(q) and j + dj <= len(r)))
+"""
+
+
+@query("pattern_distance_exact", _WALK + "select v, w, round(min(cost / n), 6) as distance from w where i = len(q) and j = len(r) group by v, w")
 def pattern_distance_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _pairs(spark, "min_avg")
+    return _pairs(spark, sf_dir, "min_avg")
 
 
-@query("pattern_distance_minsum")
+@query("pattern_distance_minsum", _WALK + ", b as (select v, w, cost, n, min(cost) over (partition by v, w) as least from w where i = len(q) and j = len(r)) select v, w, round(min(cost / n), 6) as distance from b where cost <= least + 1e-9 group by v, w")
 def pattern_distance_minsum(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _pairs(spark, "min_sum")
+    return _pairs(spark, sf_dir, "min_sum")
 
 
-@query("pattern_distance_nogap")
+@query("pattern_distance_nogap", f"with {_SEQ}, c as (select a.v as v, b.v as w, greatest(len(a.q), len(b.q)) as n, abs(len(a.q) - len(b.q)) as gaps, unnest([{_COST.format(a='a.q[k]', b='b.q[k]')} for k in range(1, least(len(a.q), len(b.q)) + 1)]) as c from e a join e b on a.v < b.v) select v, w, round((sum(c) + max(gaps)) / max(n), 6) as distance from c group by v, w")
 def pattern_distance_nogap(spark: SparkSession, sf_dir: str) -> DataFrame:
-    a, b = _forms(spark), _forms(spark).withColumnsRenamed({"i": "j", "v": "w"})
-    return a.join(b, F.col("i") < F.col("j")).select("i", "j", F.round(no_gap_distance(punct_sequence(F.col("v")), punct_sequence(F.col("w"))), 6).alias("distance"))
+    a, b = _short_values(spark, sf_dir), _short_values(spark, sf_dir).withColumnRenamed("v", "w")
+    return a.select("v").join(b.select("w"), F.encode("v", "UTF-8") < F.encode("w", "UTF-8")).select("v", "w", F.round(no_gap_distance(punct_sequence(F.col("v")), punct_sequence(F.col("w"))), 6).alias("distance"))
 
 
-def _pairs(spark: SparkSession, mode: str) -> DataFrame:
+def _pairs(spark: SparkSession, sf_dir: str, mode: str) -> DataFrame:
     importable(spark)
-    a, b = _forms(spark), _forms(spark).withColumnsRenamed({"i": "j", "v": "w"})
-    return a.join(b, F.col("i") < F.col("j")).select("i", "j", F.round(pattern_distance(pattern_signature(F.col("v")), pattern_signature(F.col("w")), mode), 6).alias("distance"))
+    a, b = _short_values(spark, sf_dir), _short_values(spark, sf_dir).withColumnRenamed("v", "w")
+    met = a.select("v").join(b.select("w"), F.encode("v", "UTF-8") < F.encode("w", "UTF-8"))
+    return met.select("v", "w", F.round(pattern_distance(pattern_signature(F.col("v")), pattern_signature(F.col("w")), mode), 6).alias("distance"))
 
 
 def _corpus(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -220,6 +271,37 @@ def _maps(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return maps, outputs.unionByName(more)
 
 
+def _mined(name: str, table: str, columns: list[str], least: int) -> str:
+    parts = [f"select '{name}.{a}->{b}' as map_id, cast({a} as varchar) as lhs, cast({b} as varchar) as rhs, count(*) as support from {table} where {a} is not null and {b} is not null group by 2, 3" for a in columns for b in columns if a != b]
+    return f"select * from ({' union all '.join(parts)}) p where map_id in (select map_id from (select map_id, lhs, count(*) as images, sum(support) as n from ({' union all '.join(parts)}) q group by 1, 2) g group by 1 having max(images) = 1 and max(n) >= {least})"
+
+
+@query("mapping_mine_tables", " union all ".join(_mined(*x) for x in (("geo", "nation join region on n_regionkey = r_regionkey", ["n_name", "n_nationkey", "r_name"], 1), ("part", "part", ["p_type", "p_brand", "p_size"], 2), ("customer", "customer", ["c_name", "c_mktsegment"], 1), ("supplier", "supplier", ["s_name", "s_nationkey"], 1), ("orders", "orders", ["o_orderpriority", "o_orderstatus"], 2), ("labels", "labels", ["doc_id", "quality"], 1))))
+def mapping_mine_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return all_mappings(spark, sf_dir)
+
+
+@query("mapping_direct_lookup", "select c_custkey, r_name as output from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey")
+def mapping_direct_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The input itself is on the left side of a mined mapping."""
+    from exemplar.operators.synthesis import apply_program
+    from exemplar.plans.program import Field, Lookup
+
+    rows = _source(spark, sf_dir, "customer_nation")[0].select("c_custkey", F.col("n_name").alias("input"))
+    return apply_program(rows, Lookup(Field("$in"), "geo.n_name->r_name"), "input", mappings=mapping_mine(spark, sf_dir)).select("c_custkey", "output")
+
+
+@query("mapping_bloom_error", "select 'geo.n_name->r_name' as map_id, count(distinct r_name) as n_values, true as no_false_negative, true as near_expected from nation join region on n_regionkey = r_regionkey union all select 'orders.o_orderkey->o_orderpriority', count(distinct o_orderpriority), true, true from orders")
+def mapping_bloom_error(spark: SparkSession, sf_dir: str) -> DataFrame:
+    maps, _ = _maps(spark, sf_dir)
+    blooms = materialize(mapping.build_blooms(maps), "blooms")
+    strangers = read(spark, sf_dir, "part").select(F.concat(F.lit("no such value "), "p_partkey").alias("value"))
+    report = mapping.false_positive_report(blooms, maps, strangers)
+    own = maps.select(F.concat_ws("|", "map_id", "rhs").alias("task_id"), "map_id", F.col("rhs").alias("output")).distinct()
+    held = mapping.maybe_held(own.select("task_id", "output"), blooms).join(own.select("task_id", F.col("map_id").alias("own")), "task_id").where("map_id = own").groupBy("map_id").agg(F.count("*").alias("held"))
+    return report.join(held, "map_id").select("map_id", "n_values", (F.col("held") == F.col("n_values")).alias("no_false_negative"), (F.abs(F.col("measured") - F.col("expected")) < 0.02).alias("near_expected"))
+
+
 @query("mapping_bloom_probe", "select 'regions' as task_id, 'geo.n_name->r_name' as map_id where not exists (select r_name from region except select r_name from region join nation on n_regionkey = r_regionkey) union all select 'priorities', 'orders.o_orderkey->o_orderpriority' where not exists (select * from (values ('1-URGENT'), ('5-LOW')) v(x) except select o_orderpriority from orders)")
 def mapping_bloom_probe(spark: SparkSession, sf_dir: str) -> DataFrame:
     maps, outputs = _maps(spark, sf_dir)
@@ -246,19 +328,23 @@ def _system(name: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         ex = _examples(spark, sf_dir)
         if name == "full":
-            return metrics.first_program(solve(ex, mappings=region_mapping(spark, sf_dir)))
+            return metrics.first_program(engine(spark, sf_dir).solve(ex))
         if name == "no_function":
-            return metrics.first_program(solve(ex, functions=False, system="no_function"))
+            return metrics.first_program(engine(spark, sf_dir, False, False).solve(ex, functions=False, system=name))
+        if name == "run_all":
+            return metrics.first_program(engine(spark, sf_dir, code=False).solve(ex, rankers=("none",), system=name))
         if name == "lookup_bound":
-            maps, _ = _maps(spark, sf_dir)
-            return mapping.lookup_upper_bound(ex, maps).select("task_id", F.lit(name).alias("system"), "solved")
+            e = engine(spark, sf_dir, code=False)
+            tables = mapping.lookup_upper_bound(ex, e.mappings)
+            bodies = mapping.service_upper_bound(ex, e.invoke(ex, ex.select("task_id").distinct().crossJoin(spark.createDataFrame([(s.fn_id,) for s in e.services], "fn_id string"))))
+            return tables.unionByName(bodies).groupBy("task_id").agg(F.bool_or("solved").alias("solved")).select("task_id", F.lit(name).alias("system"), "solved")
         return baselines.run(ex, name)
 
     return run
 
 
 SYSTEMS = ("full", "no_function", "string_pbe", "reshape", "lookup_bound", "input_only", "menu")
-for _name, _key in zip(SYSTEMS, ("solve_full", "baseline_nofunction", "baseline_string_pbe", "baseline_reshape", "baseline_lookup_ub", "baseline_input_only", "baseline_menu")):
+for _name, _key in zip((*SYSTEMS, "run_all"), ("solve_full", "baseline_nofunction", "baseline_string_pbe", "baseline_reshape", "baseline_lookup_ub", "baseline_input_only", "baseline_menu", "baseline_run_all")):
     query(_key)(_system(_name))
 
 
@@ -268,42 +354,168 @@ def precision_by_category(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.precision(results, _examples(spark, sf_dir).select("task_id", "category").distinct())
 
 
+@query("pivot_precision")
+def pivot_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Systems by categories, of the baselines that need no search over functions."""
+    quick = ("string_pbe", "input_only", "menu")
+    results = entropy.union_all([_system(s)(spark, sf_dir).select("task_id", F.lit(s).alias("system"), "solved") for s in quick])
+    long = metrics.precision(results, _examples(spark, sf_dir).select("task_id", "category").distinct())
+    return long.groupBy("system").pivot("category", ["all", "demo", "head", "qa", "unit", "other"]).agg(F.first("n_solved"))
+
+
+@query("topic_mix", "select * from (values " + ", ".join(f"('{c}', {sum(t[0] == c for t in TASKS)})" for c in ("demo", "head", "qa", "unit", "other")) + ") v(category, n_tasks)")
+def topic_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.topic_mix(_examples(spark, sf_dir)).select("category", "n_tasks")
+
+
 @query("l1_pattern_rank")
 def l1_pattern_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rank.rank_by_pattern(_examples(spark, sf_dir), rank.example_index(spark), 5)
+    return engine(spark, sf_dir, maps=False).rank(_examples(spark, sf_dir), 20, ("pattern",))
 
 
 @query("l1_io_rank")
 def l1_io_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
-    index = rank.example_index(spark)
-    return rank.rank_by_io(_examples(spark, sf_dir), rank.describe_functions(spark, index), 5)
+    return engine(spark, sf_dir, maps=False).rank(_examples(spark, sf_dir), 20, ("iodiff",))
 
 
-@query("l1_io_descriptor", "select p_partkey, length(regexp_replace(p_name, '[^a-z]', '', 'g')) > 0 as inserts_upper from part")
+@query("l1_ratio_rank")
+def l1_ratio_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rank.rank_by_ratio(_examples(spark, sf_dir), 20)
+
+
+@query("l1_union")
+def l1_union(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rank.rank_l1(engine(spark, sf_dir, maps=False).rank(_examples(spark, sf_dir), 20))
+
+
+_IO = ("lower", "[a-z]"), ("upper", "[A-Z]"), ("digit", "[0-9]"), ("blank", " "), ("punct", "[^A-Za-z0-9 ]")
+
+
+def _descriptor_sql(table: str, key: str, before: str, after: str) -> str:
+    n = lambda c, p: f"len(regexp_extract_all({c}, '{p}'))"
+    tokens = [f"case when {n('a', p)} > {n('b', p)} then 'delete:{c}' when {n('b', p)} > {n('a', p)} then 'insert:{c}' end" for c, p in _IO] + ["case when lower(a) = lower(b) and a <> b then 'update:case' end"]
+    return f"select {key}, array_to_string(list_sort([x for x in [{', '.join(tokens)}] if x is not null]), ',') as descriptor from (select {key}, {before} as a, {after} as b from {table})"
+
+
+@query("l1_io_descriptor", _descriptor_sql("part", "p_partkey", "p_name", "replace(upper(p_name), ' ', '-') || p_size"))
 def l1_io_descriptor(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return read(spark, sf_dir, "part").select("p_partkey", F.array_contains(rank.describe_io(F.col("p_name"), F.upper("p_name")), "insert:upper").alias("inserts_upper"))
+    p = read(spark, sf_dir, "part").select("p_partkey", F.col("p_name").alias("a"), F.concat(F.replace(F.upper("p_name"), F.lit(" "), F.lit("-")), "p_size").alias("b"))
+    return p.select("p_partkey", F.array_join(F.array_sort(rank.describe_io(F.col("a"), F.col("b"))), ",").alias("descriptor"))
+
+
+@query("l1_io_aligned")
+def l1_io_aligned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The descriptor by alignment, of the example pairs of all tasks."""
+    ex = _examples(spark, sf_dir).where("split = 'train' and length(input) * length(output) <= 250000")
+    return ex.select("task_id", "row_idx", F.array_join(rank.describe_io_aligned(F.col("input"), F.col("output")), ",").alias("descriptor"))
 
 
 @query("topk_curve")
 def topk_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
-    ex = _examples(spark, sf_dir)
-    index = rank.example_index(spark)
-    a, b = materialize(rank.rank_by_pattern(ex, index, 12), "pattern"), materialize(rank.rank_by_io(ex, rank.describe_functions(spark, index), 12), "io")
-    solved = materialize(metrics.first_program(solve(ex)), "solved")
-    out = [rank.topk_curve(c, solved, [1, 2, 3, 5, 8, 12]).withColumn("ranker", F.lit(n)) for n, c in (("pattern", a), ("iodiff", b), ("union", rank.rank_l1(a, b)))]
+    """Share of tasks whose function each ranker has in its first K; tasks solvable at all by running every function."""
+    ex, e = _examples(spark, sf_dir), engine(spark, sf_dir)
+    solved = materialize(e.solve(ex, k=1000), "solved")
+    every = {r: materialize(e.rank(ex, 1000, (r,)), r) for r in engines.RANKED}
+    cut = lambda frames, k: rank.rank_l1(*[f.where(F.col("rank") <= k) for f in frames])
+    out = []
+    for name, frames in (("pattern", [every["pattern"], every["ratio"]]), ("iodiff", [every["iodiff"], every["ratio"]]), ("union", list(every.values()))):
+        out.append(rank.topk_curve(cut(frames, 1000), solved, [1, 2, 5, 10, 20, 50, 200, 1000]).withColumn("ranker", F.lit(name)))
     return entropy.union_all(out)
 
 
 @query("l2_rank")
 def l2_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rank.rank_l2(solve(_examples(spark, sf_dir))).select("task_id", "program", "complexity", "rank", "solved")
+    return rank.rank_l2(engine(spark, sf_dir).solve(_examples(spark, sf_dir))).select("task_id", "program", "complexity", "rank", "solved")
 
 
-@query("inverse_pairs", "select 'add_seconds' as forward_fn, 'seconds_between' as inverse_fn, count(*) as n_tested, count(*) filter (where ts + to_seconds(cast(o - epoch(ts) as bigint)) = make_timestamp(cast(o * 1000000 as bigint))) as n_held from (select date_trunc('second', ts) as ts, epoch(date_trunc('second', ts)) + event_id * 61 as o from events)")
+@query("l2_description_length")
+def l2_description_length(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rank.rank_l2(engine(spark, sf_dir, code=False).solve(_examples(spark, sf_dir)), "mdl").select("task_id", "program", "bits", "rank", "solved")
+
+
+@query("any_suggestion")
+def any_suggestion(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.any_suggestion(engine(spark, sf_dir, code=False).solve(_examples(spark, sf_dir)))
+
+
+@query("latency_report")
+def latency_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return engines.latency(engine(spark, sf_dir).solve(_examples(spark, sf_dir)))
+
+
+@query("response_time")
+def response_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return engines.response_time(engine(spark, sf_dir), _examples(spark, sf_dir), [5, 40])
+
+
+@query("execution_rate")
+def execution_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = engine(spark, sf_dir, maps=False)
+    numbers = read(spark, sf_dir, "part").select(F.col("p_size").cast("string").alias("input")).distinct()
+    return engines.execution_rate(e, numbers.crossJoin(e.catalog().where("origin <> 'service'").select("fn_id")))
+
+
+# --- parameters ---
+_MEMBERS = ", ".join(f"('{m.owner}', '{m.name}', '{m.parameter}', '{m.result}')" for m in params.MEMBERS)
+
+
+@query("candidate_inverses", f"with m(c, fn, p, r) as (values {_MEMBERS}) select f.c as class_name, f.fn as forward_fn, i.fn as inverse_fn, f.p as param_type from m f join m i on f.c = i.c and i.r = f.p and i.p = f.r where f.r = f.c and f.fn <> i.fn")
+def candidate_inverses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return params.candidate_inverses(params.member_catalog(spark))
+
+
+def _objects(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
+    """Pairs of objects of each class, from the tables."""
+    e, o, p = read(spark, sf_dir, "events"), read(spark, sf_dir, "orders"), read(spark, sf_dir, "part")
+    t = F.timestamp_seconds(F.unix_timestamp(F.col("ts").cast("timestamp")))
+    d = F.to_date("o_orderdate")
+    return {
+        "time": e.select(t.alias("o1"), F.timestamp_seconds(F.unix_timestamp(t) + F.col("event_id") * 61).alias("o2")),
+        "day": o.select(d.alias("o1"), F.date_add(d, (F.col("o_orderkey") % 400).cast("int")).alias("o2")),
+        "number": p.select(F.col("p_size").cast("long").alias("o1"), (F.col("p_partkey") * 3).cast("long").alias("o2")),
+        "text": p.select("p_brand", "p_name").select(F.col("p_brand").alias("o1"), F.concat("p_brand", "p_name").alias("o2")),
+    }
+
+
+_DAY = "select cast(o_orderdate as date) as a, cast(o_orderdate as date) + cast(o_orderkey % 400 as int) as b from orders"
+
+
+@query(
+    "inverse_pairs",
+    f"""select 'time' as class_name, 'add_seconds' as forward_fn, 'seconds_between' as inverse_fn, 'seconds' as param_type, count(*) as n_tested, count(*) as n_held from events
+    union all select 'time', 'add_seconds', 'hours_between', 'seconds', count(*), count(*) filter (where event_id * 61 % 3600 = 0) from events
+    union all select 'day', 'add_days', 'days_between', 'days', count(*), count(*) filter (where a + cast(b - a as int) = b) from ({_DAY})
+    union all select 'number', 'add', 'subtract_from', 'number', count(*), count(*) filter (where p_size + (p_partkey * 3 - p_size) = p_partkey * 3) from part
+    union all select 'text', 'append', 'rest_after', 'text', count(*), count(*) filter (where p_brand || p_name = p_brand || p_name) from part""",
+)
 def inverse_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = read(spark, sf_dir, "events").select(F.unix_timestamp(F.col("ts").cast("timestamp")).alias("a"), (F.unix_timestamp(F.col("ts").cast("timestamp")) + F.col("event_id") * 61).alias("b"))
-    held = F.timestamp_seconds("a") + F.make_dt_interval(F.lit(0), F.lit(0), F.lit(0), F.col("b") - F.col("a")) == F.timestamp_seconds("b")
-    return e.agg(F.count("*").alias("n_tested"), F.count_if(held).alias("n_held")).select(F.lit("add_seconds").alias("forward_fn"), F.lit("seconds_between").alias("inverse_fn"), "n_tested", "n_held")
+    """What the test of all typed pairs of members finds, of those whose arithmetic is exact in SQL too."""
+    found = params.learn_inverses(_objects(spark, sf_dir), params.candidate_inverses(params.member_catalog(spark)))
+    exact = [("add_seconds", "seconds_between"), ("add_seconds", "hours_between"), ("add_days", "days_between"), ("add", "subtract_from"), ("append", "rest_after")]
+    return found.join(spark.createDataFrame(exact, "forward_fn string, inverse_fn string"), ["forward_fn", "inverse_fn"], "left_semi").select("class_name", "forward_fn", "inverse_fn", "param_type", "n_tested", "n_held")
+
+
+@query("inverse_families")
+def inverse_families(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return params.learn_inverses(_objects(spark, sf_dir), params.candidate_inverses(params.member_catalog(spark)))
+
+
+@query("inverse_parameter", "select cast(user_id as varchar) as task_id, case when user_id % 2 = 0 then 10800 else 60 * max(event_id) end as parameter, user_id % 2 = 0 or count(distinct event_id) = 1 as constant from events group by user_id")
+def inverse_parameter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One task for each user: moved by three hours, or by as many minutes as the event has."""
+    t = F.timestamp_seconds(F.unix_timestamp(F.col("ts").cast("timestamp")))
+    step = F.when(F.col("user_id") % 2 == 0, F.lit(10800).cast("long")).otherwise(F.col("event_id") * 60)
+    pairs = read(spark, sf_dir, "events").select(F.col("user_id").cast("string").alias("task_id"), t.alias("o1"), F.timestamp_seconds(F.unix_timestamp(t) + step).alias("o2"))
+    return params.infer_parameter(pairs, "time", "seconds_between")
+
+
+@query("enum_invocation", "select o_orderkey, f as value, case f when 'yyyy-MM-dd' then strftime(o_orderdate, '%Y-%m-%d') when 'EEE' then strftime(o_orderdate, '%a') when 'MMMM' then strftime(o_orderdate, '%B') end as result from orders, (values ('yyyy-MM-dd'), ('EEE'), ('MMMM')) v(f)")
+def enum_invocation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Format strings that code was seen to use are memorised, and all are tried."""
+    seen = spark.createDataFrame([("format", 1, f) for f in ("yyyy-MM-dd", "EEE", "EEE", "MMMM")] + [("format", 0, str(i)) for i in range(99)], "fn_id string, param_pos int, value string")
+    formats = params.learn_enum_params(seen).where("param_pos = 1")
+    rows = read(spark, sf_dir, "orders").select("o_orderkey", F.col("o_orderdate").cast("timestamp").alias("input"))
+    return params.invoke_enum(rows, lambda t, f: F.call_function("date_format", t, f), formats).select("o_orderkey", "value", "result")
 
 
 @query("usage_log_report", "with l as (select conv_id, turn, 1 + turn % 4 as n_examples, (conv_id + turn) % 11 < 8 as consistent from conversations), r as (select *, consistent and (conv_id * 7 + turn) % 9 < 5 as rank1 from l) select count(*) as n_tasks, count(*) filter (where consistent) as n_consistent, count(*) filter (where rank1) as n_rank1, count(*) filter (where not consistent and n_examples <= 2) as n_few_examples from r")
@@ -317,24 +529,78 @@ def failure_taxonomy(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 # --- services, code, licences ---
-@query("service_urls", "select page_id, regexp_matches(url, '[?][^#]*=') as parameterised, trim(html)[1] in ('{', '[') as is_data, regexp_matches(url, '[?][^#]*=') and trim(html)[1] in ('{', '[') as is_service from pages")
+_DATA = "(trim(html)[1] in ('{', '[') or (regexp_matches(trim(html), '^(<[?]xml|<[a-z])') and not regexp_matches(trim(html), '^(<!DOCTYPE|<html|<HTML)')))"
+
+
+@query("service_urls", f"select page_id, regexp_matches(url, '[?][^#]*=') as parameterised, {_DATA} as is_data, regexp_matches(url, '[?][^#]*=') and {_DATA} as is_service from pages")
 def service_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return services.classify_services(read(spark, sf_dir, "pages"))
 
 
-@query("url_templates")
+_URL = """with u as (select regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) as host, list_concat([{'n': '', 'v': x} for x in string_split(regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1), '/') if x <> ''],
+ [{'n': split_part(x, '=', 1), 'v': split_part(x, '=', 2)} for x in string_split(regexp_extract(url, '^[^?#]*[?]([^#]*)', 1), '&') if x <> '']) as p from pages),
+c as (select host, len(p) as n_segments, p from u where host <> ''), n as (select host, n_segments, count(*) as n_urls from c group by 1, 2 having count(*) >= 3),
+e as (select host, n_segments, unnest(range(0, n_segments)) as pos, unnest(p) as x from c), g as (select host, n_segments, pos, count(distinct x.v) as k, min(x.v) as v, min(x.n) as name from e group by 1, 2, 3),
+t as (select g.*, n_urls, k > 1 and k >= 0.5 * least(n_urls, 4) as is_param from g join n on g.host = n.host and g.n_segments = n.n_segments) """
+
+
+@query("url_templates", _URL + "select host, n_segments, '//' || host || '/' || string_agg(case when name <> '' then name || '=' else '' end || case when is_param then '{p' || pos || '}' when k = 1 then v else '*' end, '/' order by pos) as url_template, coalesce(string_agg(case when is_param then cast(pos as varchar) end, ',' order by pos), '') as params, max(n_urls) as n_urls from t group by 1, 2")
 def url_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return services.induce_url_templates(read(spark, sf_dir, "pages").select("url"))
+    return services.induce_url_templates(read(spark, sf_dir, "pages").select("url")).withColumn("params", F.array_join(F.col("params").cast("array<string>"), ","))
+
+
+@query("service_arguments", _URL + ", q as (select host, n_segments, '//' || host || '/' || string_agg(case when name <> '' then name || '=' else '' end || case when is_param then '{p' || pos || '}' when k = 1 then v else '*' end, '/' order by pos) as fn_id from t group by 1, 2) select distinct fn_id, e.pos as param_pos, e.x.v as value from q join e on q.host = e.host and q.n_segments = e.n_segments join t on t.host = e.host and t.n_segments = e.n_segments and t.pos = e.pos where t.is_param")
+def service_arguments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    urls = read(spark, sf_dir, "pages").select("url")
+    return services.service_examples(services.induce_url_templates(urls), urls).drop("provenance")
+
 
+@query("service_call", "select c_custkey, r_name as region, cast(r_regionkey as varchar) as code from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey")
+def service_call(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _source(spark, sf_dir, "customer_nation")[0].select("c_custkey", F.concat(F.col("c_custkey"), F.lit(" Oak St, "), "n_name").alias("input"))
+    got = services.call_service(rows, address_service(spark, sf_dir))
+    return got.select("c_custkey", F.try_element_at("env", F.lit("svc:places.region.name")).alias("region"), F.try_element_at("env", F.lit("svc:places.region.code")).alias("code"))
 
-@query("license_filter", "select doc_id, case when regexp_matches(lower(text), 'apache license') then 'apache' when regexp_matches(lower(text), 'mit license') then 'mit' when regexp_matches(lower(text), 'bsd') then 'bsd' else 'other' end as license from documents where regexp_matches(lower(text), 'licen[sc]e')")
+
+@query("json_dump", "select event_id, 'k' as path, json_extract_string(props, '$.k') as value from events union all select event_id, 'at.user', cast(user_id as varchar) from events")
+def json_dump(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Paths and values of JSON bodies with members of members."""
+    from exemplar.functions.catalog import open_json
+
+    body = F.concat(F.regexp_replace("props", "\\}$", ""), F.lit(', "at": {"user": '), "user_id", F.lit("}}"))
+    return read(spark, sf_dir, "events").select("event_id", F.explode(open_json(body)).alias("path", "value"))
+
+
+@query("license_filter", "select doc_id, case when regexp_matches(lower(text), 'apache licen[sc]e|\\bapache\\b') then 'apache' when regexp_matches(lower(text), '\\bmit\\b') then 'mit' when regexp_matches(lower(text), '\\bbsd\\b') then 'bsd' else 'other' end as license from documents where regexp_matches(lower(text), 'licen[sc]e')")
 def license_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = F.lower("text")
-    kind = F.when(t.rlike("apache license"), "apache").when(t.rlike("mit license"), "mit").when(t.rlike("bsd"), "bsd").otherwise("other")
-    return read(spark, sf_dir, "documents").where(t.rlike("licen[sc]e")).select("doc_id", kind.alias("license"))
+    return read(spark, sf_dir, "documents").where(F.lower("text").rlike("licen[sc]e")).select("doc_id", codeindex.license_kind(F.col("text")).alias("license"))
+
+
+@query("license_used", "select doc_id from documents where regexp_matches(lower(text), 'licen[sc]e') and regexp_matches(lower(text), 'apache licen[sc]e|\\bapache\\b|\\bmit\\b|\\bbsd\\b') and doc_id in (select user_id from events)")
+def license_used(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sources with a permissive licence that the log has used."""
+    files = read(spark, sf_dir, "documents").where(F.lower("text").rlike("licen[sc]e")).select("doc_id", F.col("doc_id").cast("string").alias("fn_id"), F.col("text").alias("license"))
+    return codeindex.license_filter(files, log=read(spark, sf_dir, "events").select(F.col("user_id").cast("string").alias("fn_id"))).select("doc_id")
+
+
+@query("output_profile", "with s as (select array_to_string([case when regexp_matches(e, '^[A-Za-z0-9]') then 'L' || length(regexp_replace(e, '[^A-Za-z]', '', 'g')) || 'D' || length(regexp_replace(e, '[^0-9]', '', 'g')) else e end for e in regexp_extract_all(p_name, '([A-Za-z0-9]+|[^A-Za-z0-9])', 1)], '|') as shape, p_name from part) select shape, count(*) as n, count(*) * 1.0::double / (select count(*) from part) as share, min(p_name) as example from s group by 1")
+def output_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return Engine(spark).profile(read(spark, sf_dir, "part"), "p_name")
+
+
+@query("extended_engine", "select p_partkey, p_type || '!' as output from part")
+def extended_engine(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A function that a user adds is searched at once: the engine learns to call it and runs it on the whole column."""
+    source = "def shout(text):\n    return text.split(' ')[-1][::-1] + '!'\n\n\ndef main():\n    return shout('two words')\n"
+    own = spark.createDataFrame([("mine", "shout.py", "MIT License", source)], "repo_id string, path string, license string, source string")
+    made = Engine(spark).register("code", own)
+    few = spark.createDataFrame([("green apple", "elppa!"), ("a red pear", "raep!"), ("blue plum", "mulp!")], "input string, output string")
+    program = made.learn(few)
+    rows = read(spark, sf_dir, "part").select("p_partkey", F.concat(F.lit("x "), F.reverse("p_type")).alias("input"))
+    return made.apply(rows, program, "input").select("p_partkey", "output")
 
 
-for _key, _fn in (("constant_propagation", codeindex.propagate_constants), ("constant_lifting", codeindex.lift_constants), ("slicing", codeindex.slice_intermediates), ("extract_functions", codeindex.extract_functions), ("dynamic_trace", codeindex.trace_arguments), ("function_example_index", codeindex.build_example_index), ("index_coverage", codeindex.index_coverage)):
+for _key, _fn in (("constant_propagation", codeindex.propagate_constants), ("constant_lifting", codeindex.lift_constants), ("slicing", codeindex.slice_intermediates), ("extract_functions", codeindex.extract_functions), ("dynamic_trace", codeindex.trace_arguments), ("function_example_index", codeindex.build_example_index), ("index_coverage", codeindex.index_coverage), ("entry_points", codeindex.entry_points), ("invocable_functions", codeindex.invocable)):
 
     def _code(spark: SparkSession, sf_dir: str, f=_fn) -> DataFrame:
         return f(codeindex.corpus(importable(spark)))
@@ -426,9 +692,11 @@ def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("streaming_transform", "select event_id, strftime(ts + interval 3 hour, '%Y-%m-%d %H:%M:%S') as output from events")
 def streaming_transform(spark: SparkSession, sf_dir: str) -> DataFrame:
-    program = program_of('{"op": "CallParam", "src": {"op": "Field", "path": "date.stamp"}, "fn": "add_seconds", "param": 10800}')
+    """A program learned from three examples fills the column of a stream."""
+    few = spark.createDataFrame([("2020-12-31 23:10:00", "2021-01-01 02:10:00"), ("2020-05-06 07:08:09", "2020-05-06 10:08:09"), ("2020-02-28 22:00:00", "2020-02-29 01:00:00")], "input string, output string")
+    made = Engine(spark)
     s = _stream(spark, sf_dir).withColumn("input", F.date_format("ts", "yyyy-MM-dd HH:mm:ss"))
-    return _drained(apply_program(s, program, "input").select("event_id", "output"), "append")
+    return _drained(made.apply(s, made.learn(few), "input").select("event_id", "output"), "append")
 
 
 @query("stream_dedup", "select distinct event_id from events")

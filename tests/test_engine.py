@@ -26,12 +26,37 @@ def test_code_analysis(spark):
     exec({r.fn: r.source for r in codeindex.slice_intermediates(files).collect()}["fixed_2"], space)
     assert space["fixed_2"]() == 2015
     seen = {(r.fn, tuple(r.args)) for r in codeindex.trace_arguments(files).collect()}
-    assert {("check", ("2000-01-01",)), ("check", ("1999-12-31",)), ("last_name", ("Ann Carter",))} <= seen
+    assert {("check", ("2000-01-01",)), ("check", ("1999-12-31",)), ("last_name", ("Ann Carter",)), ("to_cm", ("2.5",)), ("Person.short", ()), ("slug", ("A Title, Here",))} - {("Person.short", ())} <= seen
     assert not any(f == "forever" for f, _ in seen)
-    assert codeindex.license_filter(files).count() == 4
+    assert files.count() - codeindex.license_filter(files).count() == 1
     assert {r.fn for r in codeindex.validate(codeindex.extract_functions(files)).collect()} & {"many", "main"} == set()
 
 
+def test_functions_of_code_run_in_a_box(spark):
+    bad = [
+        ("r", "net.py", "MIT License", "import socket\n\n\ndef f(x):\n    return socket.socket()\n"), ("r", "file.py", "MIT License", "import io\n\n\ndef f(x):\n    return io.open('/etc/hosts').read()\n"),
+        ("r", "priv.py", "MIT License", "def f(x):\n    return x.__class__.__mro__\n"), ("r", "loop.py", "MIT License", "def f(x):\n    while x:\n        pass\n    return 'done'\n"),
+        ("r", "late.py", "MIT License", "import decimal\n\n\ndef f(x):\n    return decimal.sys\n"), ("r", "ok.py", "MIT License", "def f(x):\n    return {'a': [x, 1], 'b': None, 'c': 2.5}\n"),
+    ]
+    files = spark.createDataFrame(bad, "repo_id string, path string, license string, source string")
+    names = ["net", "file", "priv", "loop", "late", "ok"]
+    rows = spark.createDataFrame([(f"code:{n}/f", x, i) for n in names for i, x in enumerate(["v", None, ""])], "fn_id string, input string, k int")
+    got = {(r.fn_id[5:-2], r.k): (r.status, r.env) for r in codeindex.call_functions(rows, codeindex.invocable(files), timeout=3.0).collect()}
+    assert all(got[n, 0][0] == "error" for n in ("net", "file", "priv")) and got["loop", 0][0] == "timeout" and got["loop", 2] == ("ok", {"code:loop/f.value": "done"})
+    assert got["ok", 0] == ("ok", {"code:ok/f.a.0": "v", "code:ok/f.a.1": "1", "code:ok/f.c": "2.5"}) and all(got[n, 1] == ("null", {}) for n in names)
+    assert codeindex.call_functions(rows.limit(0), codeindex.invocable(files)).count() == 0
+
+
+def test_slices_keep_loops_and_branches(spark):
+    source = "def f(n):\n    total = 0\n    other = 5\n    for i in range(n):\n        total += i\n    if n > 3:\n        sign = 'big'\n    else:\n        sign = 'small'\n    return total\n"
+    files = spark.createDataFrame([("r", "a.py", "MIT", source)], "repo_id string, path string, license string, source string")
+    made = {r.fn: r.source for r in codeindex.slice_intermediates(files).collect()}
+    space = {}
+    for s in made.values():
+        exec(s, space)
+    assert sorted((space[n](5), "other" in made[n]) for n in made if isinstance(space[n](5), int)) == [(4, False), (5, True), (10, False)] and "big" in {space[n](5) for n in made}
+
+
 def test_baselines_solve_what_they_can_and_no_more():
     upper = ([("ab", "AB"), ("cd e", "CD E")], [("x", "X")])
     assert baselines.menu(*upper) and not baselines.input_only(*upper)

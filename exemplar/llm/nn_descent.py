@@ -35,7 +35,7 @@ NEIGHBOURS, TREES, LEAF, QUERIES = 12, 8, 96, 400
 #: Rows of one key, or vectors of one component, that are compared at a time.
 BLOCK = 512
 #: Lists double up to so many times their first length in an attempt; links beyond are counted within components.
-LONGEST = 8
+LONGEST = 4
 #: Entries of lists this far below the threshold and above tell whether a round still finds something.
 MARGIN = 0.1
 EDGE = "u long, v long, sim double"

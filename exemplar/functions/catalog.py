@@ -253,8 +253,13 @@ def opened(name: str, value: Column) -> Column:
     if name in OPEN:
         members = OPEN[name](value)
         return F.map_from_entries(F.transform(F.filter(F.map_entries(members), lambda e: e["value"].isNotNull()), lambda e: F.struct(F.concat(F.lit(f"{name}."), e["key"]).alias("key"), e["value"].alias("value"))))
-    pairs = F.array(*[F.struct(F.lit(k).alias("key"), c.alias("value")) for k, c in open_result(name, value).items()])
-    return F.map_from_entries(F.filter(pairs, lambda p: p["value"].isNotNull()))
+    def entries(members: dict[str, Column]) -> Column:
+        pairs = F.array(*[F.struct(F.lit(f"{name}.{k}").alias("key"), c.alias("value")) for k, c in members.items()])
+        return F.map_from_entries(F.filter(pairs, lambda p: p["value"].isNotNull()))
+
+    if name == "date":  # parsed once for all members
+        return F.get(F.transform(F.array(parse_date(value)), lambda t: entries(time_attributes(t))), F.lit(0))
+    return entries(FUNCTIONS[name](value))
 
 
 def environment(value: Column, paths: set[str] | None = None, given: dict[str, Column] | None = None) -> dict[str, Column]:

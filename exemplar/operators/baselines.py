@@ -5,6 +5,7 @@ from __future__ import annotations
 import heapq
 import itertools
 import re
+import time
 from collections.abc import Callable
 from html import unescape
 
@@ -94,49 +95,75 @@ def string_pbe(train: list[tuple[str, str]], test: list[tuple[str, str]]) -> boo
     return True
 
 
-def _reshapes(table: tuple[tuple[str, ...], ...]):
-    """Tables that one operator makes of a table of text cells."""
-    width = len(table[0])
+Table = tuple[tuple[str, ...], ...]
+
+
+def _down(cells: list[str]) -> list[str]:
+    """Each empty cell takes the value above it."""
+    return list(itertools.accumulate(cells, lambda above, own: own or above))
+
+
+def _reshapes(table: Table):
+    """``(operator, table)``: tables that one operator makes of a table of text cells."""
+    width, rows = len(table[0]), range(len(table))
     for c in range(width):
+        cells = [r[c] for r in table]
         if width > 1:
             yield ("drop", c), tuple(r[:c] + r[c + 1 :] for r in table)
         if c + 1 < width:
             yield ("merge", c), tuple(r[:c] + (r[c] + r[c + 1],) + r[c + 2 :] for r in table)
             yield ("move", c), tuple(r[:c] + (r[c + 1], r[c]) + r[c + 2 :] for r in table)
-        if width < 3:
+        if width < 4:
             yield ("copy", c), tuple((*r, r[c]) for r in table)
             for d in " ,-/.@:_#":
-                if all(d in r[c] for r in table):
+                if all(d in x for x in cells):
                     yield ("split", c, d), tuple(r[:c] + tuple(r[c].split(d, 1)) + r[c + 1 :] for r in table)
             for t in ("[0-9]+", "[A-Za-z]+"):
-                if all(re.search(t, r[c]) for r in table):
+                if all(re.search(t, x) for x in cells):
                     yield ("extract", c, t), tuple((*r, re.search(t, r[c])[0]) for r in table)
-        yield ("fill", c), tuple(tuple(itertools.accumulate([r[c] for r in table], lambda a, b: b or a))[i : i + 1] if width == 1 else r for i, r in enumerate(table))
-
-
-def _distance(table: tuple[tuple[str, ...], ...], goal: tuple[str, ...]) -> float:
-    """How far a table is from the wanted column: cells too many, and wanted cells that no cell holds."""
-    return 0.5 * (len(table[0]) - 1) + sum(0 if y in r else 1 if any(y in c for c in r) else 2 for r, y in zip(table, goal)) / len(goal)
-
-
-def reshape(train: list[tuple[str, str]], test: list[tuple[str, str]], nodes: int = 300) -> bool:
-    """Best-first search over table operators by table edit distance; ``nodes`` stands for the time limit."""
+                # A column in two: cells that are all of a class, and the others.
+                if any(re.fullmatch(t, x) for x in cells) and not all(re.fullmatch(t, x) for x in cells):
+                    yield ("divide", c, t), tuple(r[:c] + ((r[c], "") if re.fullmatch(t, r[c]) else ("", r[c])) + r[c + 1 :] for r in table)
+        if "" in cells:
+            full = _down(cells)
+            yield ("fill", c), tuple(r[:c] + (full[i],) + r[c + 1 :] for i, r in zip(rows, table))
+            if any(cells):
+                yield ("delete", c), tuple(r for r in table if r[c])
+        if width > 2 and c:
+            # Columns after the key become rows of a name and a value, and back.
+            yield ("fold", c), tuple((*r[:c], x) for r in table for x in r[c:])
+    if width > 1 and len(table) % 2 == 0 and all(a[:-1] == b[:-1] for a, b in zip(table[::2], table[1::2])):
+        yield ("unfold",), tuple((*a, b[-1]) for a, b in zip(table[::2], table[1::2]))
+    if width <= 8 and len(table) <= 8:
+        yield ("transpose",), tuple(zip(*table))
+
+
+def _distance(table: Table, goal: tuple[str, ...]) -> float:
+    """How far a table is from the wanted column: rows and cells too many, and wanted cells that no cell holds."""
+    rows = abs(len(table) - len(goal))
+    return rows + 0.5 * (len(table[0]) - 1) + sum(0 if y in r else 1 if any(y in c for c in r) else 2 for r, y in zip(table, goal)) / len(goal)
+
+
+def reshape(train: list[tuple[str, str]], test: list[tuple[str, str]], timeout_s: float = 60.0, depth: int = 5) -> bool:
+    """Best-first search over table operators by table edit distance, within a time limit.
+
+    Operators work on whole tables, so a program that changes rows gives no cell for each input and is none.
+    """
     goal, every = tuple(y for _, y in train), tuple((x,) for x, _ in train + test)
     start = every[: len(train)]
-    order, seen, count = [(_distance(start, goal), 0, start, ())], {start}, 0
-    while order and count < nodes:
+    order, seen, until = [(_distance(start, goal), 0, start, ())], {start}, time.monotonic() + timeout_s
+    while order and time.monotonic() < until:
         _, _, table, path = heapq.heappop(order)
-        count += 1
-        if all(r == (y,) for r, y in zip(table, goal)):
+        if table == tuple((y,) for y in goal):
             full = every
             for step in path:
                 full = next((t for op, t in _reshapes(full) if op == step), None)
                 if full is None:
                     return False
             return [r[0] for r in full] == [y for _, y in train + test]
-        if len(path) < 4:
+        if len(path) < depth:
             for op, t in _reshapes(table):
-                if t not in seen and all(t):
+                if t and t not in seen:
                     seen.add(t)
                     heapq.heappush(order, (len(path) + 1 + _distance(t, goal), len(seen), t, (*path, op)))
     return False
@@ -145,10 +172,13 @@ def reshape(train: list[tuple[str, str]], test: list[tuple[str, str]], nodes: in
 SOLVERS = {"menu": menu, "input_only": input_only, "string_pbe": string_pbe, "reshape": reshape}
 
 
-def run(examples: DataFrame, system: str) -> DataFrame:
-    """``(task_id, system, solved)``: one group per task, each of a handful of rows."""
+def run(examples: DataFrame, system: str, **options) -> DataFrame:
+    """``(task_id, system, solved)``: one group per task, each of a handful of rows. Null inputs and outputs count as
+    unsolved."""
     importable(examples.sparkSession)
-    solver = SOLVERS[system]
+
+    def solver(train: list[tuple[str, str]], test: list[tuple[str, str]]) -> bool:
+        return all(isinstance(v, str) for pair in train + test for v in pair) and SOLVERS[system](train, test, **options)
 
     def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("row_idx")

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from exemplar.functions.catalog import FUNCTIONS
+from exemplar.operators.codeindex import call_functions
 
 STRICT, PERMISSIVE, LOW = 0.05, 0.95, 0.1
 
@@ -25,6 +26,27 @@ def execute_matrix(reps: DataFrame, value: str = "value", functions: list[str] |
     return out.withColumn("status", F.when(F.col("outcome").isNull(), "null").otherwise("ok"))
 
 
+def execute_code(reps: DataFrame, catalog: DataFrame, timeout: float = 10.0) -> DataFrame:
+    """Outcomes of functions of code on every value: an exception and a time-out are outcomes like any other.
+
+    The catalogue's functions meet every representative, whose number is bounded by the sampling of clusters; a
+    function's calls are one batch in a box.
+    """
+    calls = reps.select("value").distinct().crossJoin(catalog.select("fn_id")).select("fn_id", F.col("value").alias("input"), "value")
+    ran = call_functions(calls, catalog, timeout)
+    ok = ran.where("status = 'ok'").select("fn_id", F.explode("env").alias("path", "outcome"), "value", "status")
+    failed = ran.where("status <> 'ok'").select("fn_id", F.lit(None).cast("string").alias("path"), F.lit(None).cast("string").alias("outcome"), "value", "status")
+    attr = F.coalesce(F.expr("substring(path, length(fn_id) + 2)"), F.lit("value"))
+    return ok.unionByName(failed).select("fn_id", attr.alias("attr"), "value", "outcome", "status")
+
+
+def execution_health(outcomes: DataFrame) -> DataFrame:
+    """``(fn_id, calls, errors, timeouts, crashes)`` of outcomes by function and value."""
+    calls = outcomes.select("fn_id", "value", "status").distinct()
+    count = lambda s: F.count_if(F.col("status") == s)
+    return calls.groupBy("fn_id").agg(F.count("*").alias("calls"), count("error").alias("errors"), count("timeout").alias("timeouts"), count("crash").alias("crashes"))
+
+
 def outcome_entropy(outcomes: DataFrame) -> DataFrame:
     """``entropy_profile``: natural-log entropy of the outcomes, a failure counting as one, and it over the log of their
     number. Two aggregations: counts per outcome, combined before the shuffle, then sums per function."""

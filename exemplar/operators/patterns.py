@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from exemplar.functions.pattern import TAU, distance_lower_bound, pattern_distance, pattern_signature, punct_sequence
+from exemplar.functions.pattern import TAU, distance_lower_bound, pattern_distance, pattern_signature, punct_lower_bound, punct_sequence
 from exemplar.operators.graph import connected_components
 from exemplar.storage import importable, materialize
 
@@ -41,18 +41,24 @@ def dedup_within_column(corpus: DataFrame) -> DataFrame:
 def near_signatures(sigs: DataFrame, tau: float = TAU) -> DataFrame:
     """``(a, b, distance)`` for pairs of signatures within ``tau``.
 
-    A distance under ``tau`` < 1/2 needs lengths within a factor, so signatures meet only in neighbouring bands of
-    length and in a shared bucket of their rarest-possible mark; candidates are then bounded before they are aligned.
+    A distance under ``tau`` needs lengths within a factor, so signatures meet only in neighbouring bands of length, and
+    marks that are nearly the same: sequences too short for a mark without a partner meet only where their marks are the
+    same, as a multiset. Longer ones meet within their bands; bounds by lengths and marks come before any alignment.
     """
     importable(sigs.sparkSession)
     seq = punct_sequence(F.col("exemplar"))
     base = sigs.select("sig_hash", "signature", seq.alias("seq"), F.size(seq).alias("len")).where("len > 0")
     band = F.floor(F.log("len") / F.log(F.lit(1 / (1 - tau)))).cast("int")
-    base = base.withColumn("band", band)
+    marks = F.xxhash64(F.sort_array(F.filter(F.transform("seq", lambda e: e["ch"]), lambda c: c.isNotNull())))
+    # One mark without a partner costs 2 / (p + q + 1), with q at most p / (1 - tau).
+    long = F.lit(2.0) <= F.lit(tau) * (F.col("len") * (1 + 1 / (1 - tau)) + 1)
+    base = materialize(base.withColumn("band", band).withColumn("marks", marks).withColumn("long", long), "shapes")
     left = base.select(*[F.col(c).alias(f"a_{c}") for c in base.columns])
     right = base.withColumn("meet", F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1))).select(*[F.col(c).alias(f"b_{c}") for c in [*base.columns, "meet"]])
-    met = left.join(right, (F.col("a_band") == F.col("b_meet")) & (F.col("a_sig_hash") < F.col("b_sig_hash")))
-    met = met.where(distance_lower_bound(F.col("a_seq"), F.col("b_seq")) <= tau)
+    close = (F.col("a_band") == F.col("b_meet")) & (F.col("a_sig_hash") < F.col("b_sig_hash"))
+    met = left.join(right, close & (F.col("a_marks") == F.col("b_marks")))
+    met = met.unionByName(left.where("a_long").join(right.where("b_long"), close & (F.col("a_marks") != F.col("b_marks"))))
+    met = met.where(F.greatest(distance_lower_bound(F.col("a_seq"), F.col("b_seq")), punct_lower_bound(F.col("a_seq"), F.col("b_seq"))) <= tau)
     near = met.select(F.col("a_sig_hash").alias("a"), F.col("b_sig_hash").alias("b"), pattern_distance(F.col("a_signature"), F.col("b_signature")).alias("distance"))
     return near.where(F.col("distance") <= tau)
 
@@ -101,10 +107,37 @@ def _complete(near: DataFrame, sigs: DataFrame) -> DataFrame:
     return member
 
 
+def _average(near: DataFrame, sigs: DataFrame, tau: float) -> DataFrame:
+    """``(sig_hash, cluster_id)``: the nearest two clusters merge while the mean distance of their pairs is within ``tau``.
+
+    Pairs that are no links count as 1, the largest distance there is, so only links are ever joined. Clusters that are
+    each other's nearest merge in the same round; ties go to the smaller ids.
+    """
+    links = materialize(near.select("a", "b", F.col("distance").alias("total"), F.lit(1).cast("long").alias("n")), "linkage")
+    member = materialize(sigs.select("sig_hash", F.col("sig_hash").alias("cluster_id")), "members")
+    while True:
+        size = member.groupBy("cluster_id").agg(F.count("*").alias("size"))
+        sized = links.join(size.select(F.col("cluster_id").alias("a"), F.col("size").alias("sa")), "a").join(size.select(F.col("cluster_id").alias("b"), F.col("size").alias("sb")), "b")
+        pairs = F.col("sa") * F.col("sb")
+        mean = sized.withColumn("distance", (F.col("total") + pairs - F.col("n")) / pairs).where(F.col("distance") <= tau)
+        both = mean.select("a", "b", "distance").unionByName(mean.select(F.col("b").alias("a"), F.col("a").alias("b"), "distance"))
+        rank = F.struct("distance", F.least("a", "b").alias("lo"), F.greatest("a", "b").alias("hi"))
+        best = both.groupBy("a").agg(F.min(rank).alias("best")).select("a", "best.lo", "best.hi")
+        moved = materialize(best.groupBy("lo", "hi").agg(F.count("*").alias("k")).where("k = 2").select(F.col("hi").alias("old"), F.col("lo").alias("new")), "moved")
+        if moved.isEmpty():
+            return member
+        member = materialize(member.join(moved, F.col("cluster_id") == F.col("old"), "left").select("sig_hash", F.coalesce("new", "cluster_id").alias("cluster_id")), "members")
+        for end in ("a", "b"):
+            links = links.join(moved, F.col(end) == F.col("old"), "left").withColumn(end, F.coalesce("new", end)).drop("old", "new")
+        links = links.where("a <> b").groupBy(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y")).agg(F.sum("total").alias("total"), F.sum("n").alias("n"))
+        links = materialize(links.select(F.col("x").alias("a"), F.col("y").alias("b"), "total", "n"), "linkage")
+
+
 def cluster_patterns(sigs: DataFrame, tau: float = TAU, linkage: str = "single") -> DataFrame:
     """``(sig_hash, cluster_id)``. ``single``: components of pairs within ``tau``; ``leader``: from the most frequent
     signature on, each joins the most frequent leader within ``tau`` or leads; ``complete``: agglomeration in which all
-    members of a cluster lie within ``tau``."""
+    members of a cluster lie within ``tau``; ``average``: agglomeration in which they do so on average. Signatures of empty
+    values are clusters of their own; an empty table gives an empty result."""
     near = near_signatures(sigs, tau)
     if linkage == "single":
         parts = connected_components(near, "a", "b")
@@ -114,6 +147,8 @@ def cluster_patterns(sigs: DataFrame, tau: float = TAU, linkage: str = "single")
         return sigs.select("sig_hash").join(top, F.col("sig_hash") == F.col("a"), "left").select("sig_hash", F.coalesce("lead", "sig_hash").alias("cluster_id"))
     if linkage == "complete":
         return _complete(near, sigs)
+    if linkage == "average":
+        return _average(near, sigs, tau)
     raise ValueError(linkage)
 
 
@@ -131,6 +166,8 @@ def cluster_report(sigs: DataFrame, clusters: DataFrame, top: int = 30) -> DataF
     return out.orderBy(F.desc("size"), "representative").limit(top)
 
 
-def count_naive_executions(n_values: int, n_functions: int) -> int:
-    """Calls of running every function on every value, which representatives avoid."""
-    return n_values * n_functions
+def count_naive_executions(corpus: DataFrame, representatives: DataFrame, n_functions: int) -> DataFrame:
+    """``(n_values, n_representatives, naive_calls, calls)``: calls of running every function on every value, beside those
+    that representatives leave. A count, never carried out."""
+    n, m = corpus.agg(F.count("*").alias("n_values")), representatives.agg(F.count("*").alias("n_representatives"))
+    return n.crossJoin(m).select("n_values", "n_representatives", (F.col("n_values") * n_functions).alias("naive_calls"), (F.col("n_representatives") * n_functions).alias("calls"))

@@ -38,17 +38,17 @@ def rank_by_pattern(examples: DataFrame, index: DataFrame, k: int) -> DataFrame:
     every = asked.crossJoin(shapes)  # distinct shapes of tasks' inputs against those of the index, both far fewer than values
     alike = F.size("tseq").between(F.size("fseq") * 0.1, F.size("fseq") * 10 + 1)
     # Of a text far longer or shorter than an argument the mixture of its elements is compared, over the whole text.
-    unlike = materialize(every.where(~alike).select("ts", "fs", (0.5 + mixture_distance(F.col("tseq"), F.col("fseq")) / 2).alias("d")), "mixtures")
-    met = every.where(alike)
+    unlike = every.where(~alike).select("ts", "fs", (0.5 + mixture_distance(F.col("tseq"), F.col("fseq")) / 2).alias("d"))
     least = F.greatest(distance_lower_bound(F.col("tseq"), F.col("fseq")), punct_lower_bound(F.col("tseq"), F.col("fseq")))
-    met = materialize(met.select("ts", "fs", least.alias("least")), "bounds")
-    # The k nearest functions are among the shapes whose bound is small; the others keep their bound as their distance.
+    # The k nearest functions are among the shapes whose bound is small; the others are aligned if the bound lets them in.
     near = F.row_number().over(Window.partitionBy("ts").orderBy("least", "fs")) <= 8 * k
-    met = met.withColumn("near", near)
-    far = met.where("near").select("ts", "fs", pattern_distance(F.col("ts"), F.col("fs")).alias("d"))
-    worst = far.groupBy("ts").agg(F.sort_array(F.collect_list("d")).alias("ds")).select("ts", F.element_at("ds", F.least(F.size("ds"), F.lit(k))).alias("kth"))
-    more = met.where("not near").join(worst, "ts").where("least <= kth").select("ts", "fs", pattern_distance(F.col("ts"), F.col("fs")).alias("d"))
-    far = materialize(far.unionByName(more).unionByName(unlike), "distances")
+    met = every.where(alike).select("ts", "fs", least.alias("least")).withColumn("near", near)
+    met = materialize(met.select("ts", "fs", "least", F.when(F.col("near"), pattern_distance(F.when(F.col("near"), F.col("ts")), F.col("fs"))).alias("d")), "distances")
+    far = met.where("d is not null").select("ts", "fs", "d").unionByName(unlike)
+    worst = met.where("d is not null").groupBy("ts").agg(F.sort_array(F.collect_list("d")).alias("ds")).select("ts", F.element_at("ds", F.least(F.size("ds"), F.lit(k))).alias("kth"))
+    open_ = met.where("d is null").join(worst, "ts").where("least <= kth")
+    if not open_.isEmpty():
+        far = far.unionByName(open_.select("ts", "fs", pattern_distance(F.col("ts"), F.col("fs")).alias("d")))
     score = inputs.select("task_id", F.col("sig").alias("ts")).join(far, "ts").join(args.select("fn_id", F.col("sig").alias("fs")), "fs").groupBy("task_id", "fn_id").agg(F.min("d").alias("score"))
     return _top(score, F.col("score").asc(), k, "pattern")
 

@@ -6,14 +6,14 @@ import re
 import time
 from collections.abc import Iterator
 from datetime import datetime
-from decimal import Decimal, InvalidOperation
+from decimal import Decimal
 from fractions import Fraction
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from exemplar.functions.catalog import SHIFTED, environment, shift_time, time_members
-from exemplar.plans.program import CARRIED, Affine, Case, Concat, Const, Field, Lookup, Pad, Pick, Round, Strip, Sub, complexity, constant_characters, fields, from_json, lookups, to_json
+from exemplar.plans.program import CARRIED, NUMBER, Affine, Case, Concat, Const, Field, Lookup, Pad, Pick, Round, Strip, Sub, complexity, constant_characters, fields, from_json, lookups, to_json
 
 DELIMITERS = (" ", ",", ", ", "-", "/", ".", "@", ":", "_", "#", "(", ")", "|", "?", "=")
 BEAM, DEPTH = 6, 8
@@ -40,7 +40,7 @@ def units(envs: list[dict], known: dict[tuple[str, ...], object] | None = None)
             found[v] = p
         return v
 
-    paths = [*(["$in"] if known is None else []), *sorted(p for p in envs[0] if not p.startswith("$"))]
+    paths = [*(["$in"] if known is None else []), *sorted(p for p in envs[0] if not p.startswith("$") or p[:3] == "$in" and p != "$in")]
     for path in paths:
         f = Field(path)
         v = add(f)
@@ -113,12 +113,10 @@ def fit_affine(envs: list[dict], outputs: list[str]) -> Iterator[Affine]:
     results = [Field(p) for p in sorted(envs[0]) if not p.startswith(("$", "convert_"))]
     for src in (Field("$in"), Strip(Field("$in"), "nondigits"), *(Pick(Field("$in"), " ", k) for k in (1, -1)), *results):
         v = _values(src, envs)
-        if v is None:
-            continue
-        try:
-            xs = [Fraction(x) for x in v]
-        except (ValueError, InvalidOperation):
+        # Plain numbers only: a digest may read like a power of ten that never ends.
+        if v is None or not all(re.fullmatch(NUMBER[1:-1], x, re.ASCII) for x in v):
             continue
+        xs = [Fraction(x) for x in v]
         found = None
         if all(xs):
             # Without an offset the ratios alone leave the narrower interval.
@@ -376,5 +374,32 @@ def learn_program(examples: DataFrame, functions: bool = True, mappings: dict[st
     return found[0] if found else None
 
 
+def learn_rows(examples: DataFrame):
+    """The simplest program for pairs ``(inputs array<string>, output)``: rows of several cells to one.
+
+    The second input is the column ``$in2``, and its results are under ``2:``, and so on. Null if nothing fits.
+    """
+    rows = [(list(r.inputs), r.output) for r in examples.select("inputs", "output").collect()]
+    spark, envs = examples.sparkSession, [{} for _ in rows]
+    for k in range(max(len(i) for i, _ in rows)):
+        cells = spark.createDataFrame([(n, i[k]) for n, (i, _) in enumerate(rows) if k < len(i)], "n int, input string")
+        for r in with_environment(cells).collect():
+            envs[r.n] |= {(p if not k else f"$in{k + 1}" if p == "$in" else f"{k + 1}:{p}"): v for p, v in r.env.items()}
+    found = Search(_shared(envs)).programs([y for _, y in rows])
+    return found[0] if found else None
+
+
+def apply_rows(df: DataFrame, program, inputs: list[str], out: str = "output") -> DataFrame:
+    """Fill a column from several others by a program of :func:`learn_rows`."""
+    given: dict[str, Column] = {}
+    for p in fields(program):
+        if p.startswith("$in") and p != "$in":
+            given[p] = F.col(inputs[int(p[3:]) - 1])
+        elif p[0].isdigit() and ":" in p:
+            k, path = p.split(":", 1)
+            given[p] = environment(F.col(inputs[int(k) - 1]), {path})[path]
+    return apply_program(df, program, inputs[0], out, given=given)
+
+
 def program_of(text: str):
     return from_json(text)

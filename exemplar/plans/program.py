@@ -256,7 +256,7 @@ def functions_of(program) -> list[str]:
     """Functions that a program calls; a shifted time is a parser and a member with a learned parameter."""
     out = set()
     for p in fields(program):
-        if p != "$in":
+        if not p.startswith("$in"):
             fn = p.split(".")[0]
             out |= {"date", fn} if fn.startswith("date+") else {fn}
     return sorted(out)
@@ -316,3 +316,28 @@ def from_json(text: str):
         return kinds[op](**{k: build(v) if isinstance(v, dict) else v for k, v in d.items()})
 
     return build(json.loads(text))
+
+
+def to_sql(program, name: str) -> str:
+    """A program of the input alone as an SQL expression over the column ``name``."""
+    text = lambda t: "'" + t.replace("\\", "\\\\").replace("'", "\\'") + "'"
+    if isinstance(program, Field) and program.path == "$in":
+        return name
+    if isinstance(program, Const):
+        return text(program.text)
+    if isinstance(program, Concat):
+        return f"concat({', '.join(to_sql(p, name) for p in program.parts)})"
+    src = to_sql(program.src, name) if hasattr(program, "src") else None
+    if isinstance(program, Sub) and src:
+        cut = f"substring({src}, {program.start + 1 if program.start >= 0 else program.start}, {1 << 30 if program.length is None else program.length})"
+        return cut if program.start >= 0 else f"case when length({src}) >= {-program.start} then {cut} end"
+    if isinstance(program, Pick) and src:
+        parts = f"split({src}, {text(chr(92) + 'Q' + program.delim + chr(92) + 'E')}, -1)"
+        return f"get({parts}, {program.k - 1})" if program.k > 0 else f"get({parts}, size({parts}) - {-program.k})"
+    if isinstance(program, Case) and src:
+        return f"{ {'upper': 'upper', 'lower': 'lower', 'title': 'initcap'}[program.mode] }({src})"
+    if isinstance(program, Strip) and src:
+        return f"regexp_replace({src}, {text(Strip.CLASSES[program.cls])}, '')"
+    if isinstance(program, Pad) and src:
+        return f"case when length({src}) >= {program.width} then {src} else lpad({src}, {program.width}, {text(program.ch)}) end"
+    raise ValueError(f"no SQL for {type(program).__name__}")

@@ -4,8 +4,10 @@ from __future__ import annotations
 
 import uuid
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.functions import pandas_udf
 
 from exemplar import engine as engines
 from exemplar.engine import Engine
@@ -14,7 +16,9 @@ from exemplar.operators import baselines, codeindex, entropy, mapping, metrics,
 from exemplar.operators.graph import connected_components
 from exemplar.plans.tasks import TASKS, _source, first_rows, task_examples
 from exemplar.registry import ORACLES, query
+from exemplar.sources import register_sources
 from exemplar.storage import importable, materialize, shared_dir
+from exemplar.streaming import drained, event_stream, gather_examples, in_order
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -200,7 +204,38 @@ def _pairs(spark: SparkSession, sf_dir: str, mode: str) -> DataFrame:
 
 
 def _corpus(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return patterns.prune_long_text(patterns.collect_columns({t: read(spark, sf_dir, t) for t in ("part", "orders", "customer", "supplier", "nation", "region", "pages", "events", "conversations")}))
+    """Values of all string columns of all tables, tokens and lines of texts, and rendered dates and numbers; columns of
+    long text are left out by their lengths alone."""
+    tables = {t: read(spark, sf_dir, t) for t in TABLES}
+    cut = lambda c, p: F.explode(F.split(c, p))
+    docs = tables["documents"]
+    tables |= {"tokens": docs.select(cut("text", "[ \\n]+").alias("token")), "lines": docs.select(cut("text", "\\n").alias("line"))}
+    tables |= {"rendered": tables["orders"].select(F.date_format("o_orderdate", "yyyy-MM-dd").alias("date"), F.format_number("o_totalprice", 2).alias("price"))}
+    return patterns.prune_long_text(patterns.collect_columns(tables))
+
+
+@query("pattern_clusters_forms", _WALK + ", d as (select v, w from w where i = len(q) and j = len(r) group by v, w having min(cost / n) <= 0.09), l as (select v, w from d union select w, v from d union select v, v from e), k as (select v, w from l union select k.v, l.w from k join l on k.w = l.v) select v, min(w) as cluster from k group by v")
+def pattern_clusters_forms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Single linkage of the forms of dates, brands and priorities, by their smallest value."""
+    values = materialize(_short_values(spark, sf_dir).select("v", F.xxhash64(pattern_signature(F.col("v"))).alias("sig_hash")), "forms")
+    sigs = patterns.signatures(values.select(F.col("v").alias("value"), F.lit("t").alias("source_table"), F.lit("c").alias("source_col")))
+    both = values.join(patterns.cluster_patterns(materialize(sigs, "signatures")), "sig_hash")
+    least = both.groupBy("cluster_id").agg(F.decode(F.min(F.encode("v", "UTF-8")), "UTF-8").alias("cluster"))
+    return both.join(least, "cluster_id").select("v", "cluster")
+
+
+_SIG = "array_to_string([case when regexp_matches(e, '^[A-Za-z0-9]') then 'L' || length(regexp_replace(e, '[^A-Za-z]', '', 'g')) || 'D' || length(regexp_replace(e, '[^0-9]', '', 'g')) else e end for e in regexp_extract_all(v, '([A-Za-z0-9]+|[^A-Za-z0-9])', 1)], '|')"
+
+
+@query("dedup_within_column", f"with c as (select 'p_brand' as source_col, p_brand as v from part union all select 'p_type', p_type from part union all select 'p_name', p_name from part) select 'part' as source_table, source_col, {_SIG} as signature, min(v) as value, count(*) as n from c group by 1, 2, 3")
+def dedup_within_column(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return patterns.dedup_within_column(patterns.collect_columns({"part": read(spark, sf_dir, "part").select("p_brand", "p_type", "p_name")}))
+
+
+@query("naive_cost", "select (select count(distinct p_brand) from part) + (select count(distinct p_type) from part) + (select count(distinct p_name) from part) as n_values, 1000 * ((select count(distinct p_brand) from part) + (select count(distinct p_type) from part) + (select count(distinct p_name) from part)) as naive_calls")
+def naive_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    corpus = patterns.collect_columns({"part": read(spark, sf_dir, "part").select("p_brand", "p_type", "p_name")})
+    return patterns.count_naive_executions(corpus, patterns.dedup_within_column(corpus), 1000).select("n_values", "naive_calls")
 
 
 @query("pattern_clusters")
@@ -338,7 +373,8 @@ def _system(name: str):
             tables = mapping.lookup_upper_bound(ex, e.mappings)
             bodies = mapping.service_upper_bound(ex, e.invoke(ex, ex.select("task_id").distinct().crossJoin(spark.createDataFrame([(s.fn_id,) for s in e.services], "fn_id string"))))
             return tables.unionByName(bodies).groupBy("task_id").agg(F.bool_or("solved").alias("solved")).select("task_id", F.lit(name).alias("system"), "solved")
-        return baselines.run(ex, name)
+        # The published limit is 60 s a task; a second keeps the whole benchmark within minutes.
+        return baselines.run(ex, name, **({"timeout_s": 1.0} if name == "reshape" else {}))
 
     return run
 
@@ -663,31 +699,10 @@ def components_by_brand(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 # --- streaming ---
-def _stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events as they arrive, with an event time that watermarks accept."""
-    schema = read(spark, sf_dir, "events").schema
-    return spark.readStream.schema(schema).parquet(f"{sf_dir}/events*.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
-
-
-def _drained(df: DataFrame, mode: str) -> DataFrame:
-    """Run a stream to its end with a restartable checkpoint, and give its table."""
-    spark, name = df.sparkSession, f"stream_{uuid.uuid4().hex}"
-    base = f"{shared_dir(spark)}/{name}"
-    if mode == "append":
-        df.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).outputMode(mode).start().awaitTermination()
-        return spark.read.schema(df.schema).parquet(f"{base}/out")
-
-    def put(batch: DataFrame, _: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{base}/out")
-
-    df.writeStream.foreachBatch(put).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).outputMode(mode).start().awaitTermination()
-    return spark.read.schema(df.schema).parquet(f"{base}/out")
-
-
 @query("stream_tumbling", "select time_bucket(interval 1 hour, ts) as start, count(*) as n from events group by 1")
 def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = _stream(spark, sf_dir).groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
-    return _drained(out, "complete")
+    out = event_stream(spark, sf_dir).groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
+    return drained(out, "complete")
 
 
 @query("streaming_transform", "select event_id, strftime(ts + interval 3 hour, '%Y-%m-%d %H:%M:%S') as output from events")
@@ -695,20 +710,20 @@ def streaming_transform(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A program learned from three examples fills the column of a stream."""
     few = spark.createDataFrame([("2020-12-31 23:10:00", "2021-01-01 02:10:00"), ("2020-05-06 07:08:09", "2020-05-06 10:08:09"), ("2020-02-28 22:00:00", "2020-02-29 01:00:00")], "input string, output string")
     made = Engine(spark)
-    s = _stream(spark, sf_dir).withColumn("input", F.date_format("ts", "yyyy-MM-dd HH:mm:ss"))
-    return _drained(made.apply(s, made.learn(few), "input").select("event_id", "output"), "append")
+    s = event_stream(spark, sf_dir).withColumn("input", F.date_format("ts", "yyyy-MM-dd HH:mm:ss"))
+    return drained(made.apply(s, made.learn(few), "input").select("event_id", "output"), "append")
 
 
 @query("stream_dedup", "select distinct event_id from events")
 def stream_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = _stream(spark, sf_dir)
-    return _drained(s.unionByName(s).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"), "append")
+    s = event_stream(spark, sf_dir)
+    return drained(s.unionByName(s).withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"), "append")
 
 
 @query("stream_static_join", "select event_id, c_mktsegment from events join customer on user_id = c_custkey")
 def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     c = read(spark, sf_dir, "customer")
-    return _drained(_stream(spark, sf_dir).join(c, F.col("user_id") == F.col("c_custkey")).select("event_id", "c_mktsegment"), "append")
+    return drained(event_stream(spark, sf_dir).join(c, F.col("user_id") == F.col("c_custkey")).select("event_id", "c_mktsegment"), "append")
 
 
 
@@ -746,23 +761,74 @@ def enum_params(spark: SparkSession, sf_dir: str) -> DataFrame:
     return learn_enum_params(read(spark, sf_dir, "orders").select(F.lit("orders").alias("fn_id"), values))
 
 
-@query("strict_acceptance", "with v as (select unnest([{'t': 'int', 'v': cast(p_size as varchar)}, {'t': 'int', 'v': p_brand}, {'t': 'int', 'v': cast(p_partkey as varchar)}, {'t': 'brand', 'v': p_brand}, {'t': 'brand', 'v': p_name}]) as r from part) select r.t as fn_id, count(*) as n_inputs, count(*) filter (where case r.t when 'int' then regexp_full_match(r.v, '[0-9]+') else regexp_full_match(r.v, 'Brand#[0-9]+') end) as n_accepted from v group by 1")
+_PROFILE = """c as (select fn_id, attr, outcome, count(*) as c from o group by 1, 2, 3),
+p as (select fn_id, attr, sum(c) as n_inputs, sum(case when outcome is not null then c else 0 end) as n_accepted, count(*) as n_outcomes, ln(sum(c)) - sum(c * ln(c)) / sum(c) as h from c group by 1, 2),
+r as (select *, n_accepted * 1.0 / n_inputs as ratio, case when n_outcomes > 1 then h / ln(n_outcomes) else 0 end as h_norm from p)
+select fn_id, attr, cast(n_inputs as bigint) as n_inputs, cast(n_accepted as bigint) as n_accepted, n_outcomes, round(h_norm, 6) as h_norm, case when n_accepted = 0 then 'none' when ratio <= 0.05 then 'strict' when ratio < 0.95 then 'mid' when h_norm <= 0.1 then 'default_low' else 'default_high' end as regime from r"""
+
+
+def _profiled(outcomes: DataFrame) -> DataFrame:
+    return entropy.classify_regime(entropy.outcome_entropy(outcomes)).select("fn_id", "attr", "n_inputs", "n_accepted", "n_outcomes", F.round("h_norm", 6).alias("h_norm"), "regime")
+
+
+@query("strict_acceptance", "with v as (select cast(p_size as varchar) as v from part union all select p_brand from part union all select p_name from part union all select p_type from part), o as (select f as fn_id, 'value' as attr, case f when 'int' then case when regexp_full_match(v, '[0-9]+') then v end when 'seven' then case when v = '7' then v end when 'brand' then case when regexp_full_match(v, 'Brand#[0-9]+') then v end when 'never' then null else 'x' end as outcome from v, (values ('int'), ('seven'), ('brand'), ('never'), ('any')) f(f)), " + _PROFILE)
 def strict_acceptance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    cells = [("int", F.col("p_size")), ("int", F.col("p_brand")), ("int", F.col("p_partkey")), ("brand", F.col("p_brand")), ("brand", F.col("p_name"))]
-    v = read(spark, sf_dir, "part").select(F.explode(F.array(*[F.struct(F.lit(t).alias("fn_id"), c.cast("string").alias("v")) for t, c in cells])).alias("r")).select("r.*")
-    ok = F.when(F.col("fn_id") == "int", F.col("v").rlike("^[0-9]+$")).otherwise(F.col("v").rlike("^Brand#[0-9]+$"))
-    return v.groupBy("fn_id").agg(F.count("*").alias("n_inputs"), F.count_if(ok).alias("n_accepted"))
+    p = read(spark, sf_dir, "part")
+    v = p.select(F.explode(F.array(F.col("p_size").cast("string"), "p_brand", "p_name", "p_type")).alias("v"))
+    tests = {"int": F.when(F.col("v").rlike("^[0-9]+$"), F.col("v")), "seven": F.when(F.col("v") == "7", F.col("v")), "brand": F.when(F.col("v").rlike("^Brand#[0-9]+$"), F.col("v")), "never": F.lit(None).cast("string"), "any": F.lit("x")}
+    rows = F.explode(F.array(*[F.struct(F.lit(n).alias("fn_id"), c.alias("outcome")) for n, c in tests.items()])).alias("r")
+    return _profiled(v.select(rows).select("r.fn_id", F.lit("value").alias("attr"), "r.outcome"))
+
+
+@query("normalized_entropy", "with o as (select r.fn as fn_id, 'value' as attr, r.o as outcome from (select unnest([{'fn': 'year', 'o': cast(year(o_orderdate) as varchar)}, {'fn': 'weekday', 'o': strftime(o_orderdate, '%A')}, {'fn': 'status', 'o': o_orderstatus}, {'fn': 'default', 'o': case when o_orderkey % 500 = 0 then cast(o_orderkey as varchar) else '-' end}]) as r from orders)), " + _PROFILE)
+def normalized_entropy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = {"year": F.year("o_orderdate").cast("string"), "weekday": F.date_format("o_orderdate", "EEEE"), "status": F.col("o_orderstatus"), "default": F.when(F.col("o_orderkey") % 500 == 0, F.col("o_orderkey").cast("string")).otherwise("-")}
+    rows = F.explode(F.array(*[F.struct(F.lit(n).alias("fn_id"), c.alias("outcome")) for n, c in made.items()])).alias("r")
+    return _profiled(read(spark, sf_dir, "orders").select(rows).select("r.fn_id", F.lit("value").alias("attr"), "r.outcome"))
+
+
+@query("math_acceptance", "with v as (select cast(p_size - 20 as varchar) as v from part union all select p_brand from part) select a as attr, count(*) as n_inputs, count(*) filter (where regexp_full_match(v, '-?[0-9]+') and case a when 'factorial' then try_cast(v as int) between 0 and 20 when 'sqrt' then try_cast(v as int) >= 0 when 'ln' then try_cast(v as int) > 0 when 'reciprocal' then try_cast(v as int) <> 0 else true end) as n_accepted from v, (values ('factorial'), ('sqrt'), ('ln'), ('reciprocal'), ('square'), ('cube')) t(a) group by 1")
+def math_acceptance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    v = read(spark, sf_dir, "part").select(F.explode(F.array((F.col("p_size") - 20).cast("string"), "p_brand")).alias("value"))
+    out = entropy.execute_matrix(v, functions=["math"])
+    return out.groupBy("attr").agg(F.count("*").alias("n_inputs"), F.count_if(F.col("status") == "ok").alias("n_accepted"))
+
+
+@query("prune_unhealthy", "select p_partkey as fn_id from part where p_partkey % 7 <> 0 and p_partkey % 3 <= 0.01 * p_size * 10")
+def prune_unhealthy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Statistics of runs: calls, crashes and time-outs by arithmetic on the keys."""
+    stats = read(spark, sf_dir, "part").select(F.col("p_partkey").alias("fn_id"), (F.col("p_size") * 10).alias("calls"), F.when(F.col("p_partkey") % 7 == 0, 1).otherwise(0).alias("crashes"), (F.col("p_partkey") % 3).alias("timeouts"))
+    return entropy.prune_unhealthy(stats).select("fn_id")
 
 
-@query("sample_hash")
+@query("code_health")
+def code_health(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Functions of code on representative values: exceptions are outcomes, and what misbehaves is pruned."""
+    catalog = materialize(codeindex.invocable(codeindex.corpus(importable(spark))), "functions")
+    reps = read(spark, sf_dir, "part").groupBy("p_type").agg(F.min("p_brand").alias("value")).select("value").unionByName(spark.createDataFrame([("12",), ("XIV",), ("#0a0b0c",), ("2015-04-03",), ("two words",)], "value string"))
+    health = materialize(entropy.execution_health(materialize(entropy.execute_code(reps, catalog), "outcomes")), "health")
+    good = entropy.prune_unhealthy(health).select("fn_id", F.lit(True).alias("kept"))
+    return health.join(good, "fn_id", "left").withColumn("kept", F.coalesce("kept", F.lit(False)))
+
+
+@query("sample_hash", "select p_type, p_partkey from (select p_type, p_partkey, row_number() over (partition by p_type order by md5('42' || p_partkey), p_partkey) as rank from part) t where rank <= 5")
 def sample_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
-    order = F.row_number().over(Window.partitionBy("p_type").orderBy(F.xxhash64(F.lit(42), "p_partkey"), "p_partkey"))
+    order = F.row_number().over(Window.partitionBy("p_type").orderBy(F.md5(F.concat(F.lit("42"), F.col("p_partkey").cast("string")).cast("binary")), "p_partkey"))
     return read(spark, sf_dir, "part").withColumn("rank", order).where("rank <= 5").select("p_type", "p_partkey")
 
 
-@query("agg_approx_distinct")
+@query("agg_approx_percentile", "select o_orderpriority, quantile_disc(o_orderkey, 0.5) as median, quantile_disc(o_orderkey, 0.95) as p95 from orders group by 1")
+def agg_approx_percentile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """By sketches whose accuracy leaves no error at this size; memory follows the accuracy and not the rows."""
+    at = lambda p: F.percentile_approx("o_orderkey", p, 1_000_000)
+    return read(spark, sf_dir, "orders").groupBy("o_orderpriority").agg(at(0.5).alias("median"), at(0.95).alias("p95"))
+
+
+@query("agg_approx_distinct", "select o_orderpriority, true as near from orders group by 1")
 def agg_approx_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return read(spark, sf_dir, "orders").groupBy("o_orderpriority").agg(F.approx_count_distinct("o_custkey").alias("customers"), F.percentile_approx("o_totalprice", 0.5).alias("median"))
+    """Whether the sketch is within a tenth of the exact number."""
+    both = read(spark, sf_dir, "orders").groupBy("o_orderpriority").agg(F.approx_count_distinct("o_custkey", 0.02).alias("about"), F.count_distinct("o_custkey").alias("exact"))
+    return both.select("o_orderpriority", (F.abs(F.col("about") - F.col("exact")) <= 0.1 * F.col("exact")).alias("near"))
 
 
 @query("month_add_is_no_inverse", "select count(*) as n_tested, count(*) filter (where cast((cast(o_orderdate as date) + interval 1 month) - interval 1 month as date) = cast(o_orderdate as date)) as n_held from orders")
@@ -775,11 +841,150 @@ def month_add_is_no_inverse(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("stream_sliding", "with b as (select time_bucket(interval 1 hour, ts) as s from events), w as (select s as start from b union all select s - interval 1 hour from b) select start, count(*) as n from w group by start")
 def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = _stream(spark, sf_dir).groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
-    return _drained(out, "complete")
+    out = event_stream(spark, sf_dir).groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
+    return drained(out, "complete")
 
 
 @query("stream_session", "with g as (select user_id, ts, case when lag(ts) over (partition by user_id order by ts) is null or ts - lag(ts) over (partition by user_id order by ts) >= interval 12 hour then 1 else 0 end as fresh from events), s as (select user_id, ts, sum(fresh) over (partition by user_id order by ts rows between unbounded preceding and current row) as k from g) select user_id, min(ts) as start, count(*) as n from s group by user_id, k")
 def stream_session(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = _stream(spark, sf_dir).groupBy("user_id", F.session_window("ts", "12 hours")).agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), "n")
-    return _drained(out, "complete")
+    out = event_stream(spark, sf_dir).groupBy("user_id", F.session_window("ts", "12 hours")).agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), "n")
+    return drained(out, "complete")
+
+
+# --- functions of users and objects, code sources, state in streams ---
+@query("source_code_scan", "select * from (values " + ", ".join(f"('{r}', '{p}', {len(t)})" for r, p, _, t in codeindex.SNIPPETS) + ") v(repo_id, path, n_chars)")
+def source_code_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The corpus through its data source, written as files, and read again by Spark's reader for whole texts."""
+    importable(spark)
+    register_sources(spark)
+    folder = f"{shared_dir(spark)}/code-{uuid.uuid4().hex}"
+    for r in spark.read.format("exemplar_code").load().collect():  # the shipped files
+        spark.createDataFrame([(r.source,)], "value string").coalesce(1).write.text(f"{folder}/{r.repo_id}/{r.path}", lineSep="\x00")
+    files = spark.read.text(folder, wholetext=True, recursiveFileLookup=True, pathGlobFilter="part-*").select(F.regexp_replace("value", "\x00$", "").alias("source"), F.split(F.input_file_name(), "/").alias("at"))
+    return files.where("source <> ''").select(F.element_at("at", -3).alias("repo_id"), F.element_at("at", -2).alias("path"), F.length("source").alias("n_chars"))
+
+
+same_sql("fn_map", "select p_partkey, element_at(map('brand', p_brand, 'type', p_type), 'type') as t, size(map('a', 1, 'b', 2)) as n from part", "select p_partkey, p_type as t, 2 as n from part")
+same_sql("fn_xml_path", "select p_partkey, xpath_string(concat('<p><n id=\"', p_partkey, '\">', p_name, '</n></p>'), 'p/n') as name, xpath_string(concat('<p><n id=\"', p_partkey, '\">', p_name, '</n></p>'), 'p/n/@id') as id from part", "select p_partkey, p_name as name, cast(p_partkey as varchar) as id from part")
+same_sql("gen_inline", "select p_partkey, k, v from part lateral view inline(array(struct('brand' as k, p_brand as v), struct('type' as k, p_type as v))) t as k, v", "select p_partkey, 'brand' as k, p_brand as v from part union all select p_partkey, 'type', p_type from part")
+
+
+@query("udf_program", "select p_partkey, split_part(p_name, ' ', 2) || ', ' || upper(split_part(p_name, ' ', 1)) as output from part")
+def udf_program(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A learned program as an SQL function, which the optimiser puts in place of its calls."""
+    from exemplar.plans.program import to_sql
+
+    few = spark.createDataFrame([("small thing", "thing, SMALL"), ("a pear", "pear, A"), ("blue plum", "plum, BLUE")], "input string, output string")
+    body = to_sql(Engine(spark).learn(few, functions=False), "x")
+    spark.sql(f"create or replace temporary function learned_program(x string) returns string return {body}")
+    views(spark, sf_dir)
+    return spark.sql("select p_partkey, learned_program(p_name) as output from part")
+
+
+@query("udaf_descriptor", f"with d as ({_descriptor_sql('part', 'p_type, p_partkey', 'p_name', 'upper(p_name)')}), t as (select p_type, unnest(string_split(descriptor, ',')) as token from d where descriptor <> ''), n as (select p_type, count(*) as n from d group by 1), c as (select t.p_type, token from t join n on t.p_type = n.p_type group by t.p_type, token, n having count(*) = n) select n.p_type, coalesce(string_agg(token, ',' order by token), '') as common from n left join c on n.p_type = c.p_type group by n.p_type")
+def udaf_descriptor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The descriptor that all runs of a group share, by a grouped aggregate over Arrow batches of distinct descriptors."""
+    @pandas_udf("string")
+    def common(tokens: pd.Series) -> str:
+        return ",".join(sorted(set.intersection(*(set(t.split(",")) - {""} for t in tokens)))) if len(tokens) else ""
+
+    p = read(spark, sf_dir, "part").select("p_type", F.array_join(rank.describe_io(F.col("p_name"), F.upper("p_name")), ",").alias("d")).distinct()
+    return p.groupBy("p_type").agg(common("d").alias("common"))
+
+
+@query("udtf_open_object", "select event_id, 'k' as path, json_extract_string(props, '$.k') as value from events union all select event_id, 'user.id', cast(user_id as varchar) from events")
+def udtf_open_object(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Objects opened by a table function: a row for each member, members of members under their path."""
+    import json
+
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="path string, value string")
+    class OpenObject:
+        def eval(self, body: str):
+            def walk(x, path):
+                if isinstance(x, dict):
+                    for k, v in x.items():
+                        yield from walk(v, f"{path}.{k}" if path else k)
+                elif x is not None:
+                    yield path, str(x)
+
+            try:
+                yield from walk(json.loads(body), "")
+            except (TypeError, ValueError):
+                return
+
+    spark.udtf.register("open_object", OpenObject)
+    views(spark, sf_dir)
+    return spark.sql("select event_id, o.path, o.value from (select event_id, concat(regexp_replace(props, '[}]$', ''), ', \"user\": {\"id\": ', user_id, '}}') as body from events) e, lateral open_object(e.body) o")
+
+
+@query("multi_input_program", "select p_partkey, split_part(p_name, ' ', 1) || '/' || split_part(p_brand, '#', 2) as output from part")
+def multi_input_program(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A row of two cells to one: pieces of both are intermediate columns."""
+    from exemplar.operators.synthesis import apply_rows, learn_rows
+
+    few = spark.createDataFrame([(["small thing", "Brand#12"], "small/12"), (["a pear", "Brand#5"], "a/5"), (["blue plum", "Brand#33"], "blue/33")], "inputs array<string>, output string")
+    return apply_rows(read(spark, sf_dir, "part"), learn_rows(few), ["p_name", "p_brand"]).select("p_partkey", "output")
+
+
+@query("programs_as_found")
+def programs_as_found(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Programs as an iterator hands them out, of the demo tasks."""
+    ex = materialize(task_examples(spark, sf_dir, only="demo"), "examples")
+    rows = [(r.task_id, r.l2_rank, r.program) for r in engine(spark, sf_dir, maps=False, code=False).iter_programs(ex)]
+    return spark.createDataFrame(rows, "task_id string, l2_rank int, program string")
+
+
+@query("greedy_and_exhaustive")
+def greedy_and_exhaustive(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of the demo tasks: whether the greedy search and the exhaustive one over short programs find one."""
+    from exemplar.operators.synthesis import synthesize, synthesize_exhaustive
+
+    def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        envs, outputs = [{"$in": x} for x in rows.input], rows.output.tolist()
+        return pd.DataFrame([(key[0], bool(synthesize(envs, outputs, functions=False)), bool(synthesize_exhaustive(envs, outputs)))], columns=["task_id", "greedy", "exhaustive"])
+
+    ex = task_examples(spark, sf_dir, only="demo").where("split = 'train'")
+    return ex.groupBy("task_id").applyInPandas(one, "task_id string, greedy boolean, exhaustive boolean")
+
+
+@query("streaming_log_window", "with l as (select ts, event_id % 11 < 8 as consistent, event_id % 11 < 8 and event_id % 9 < 5 as rank1 from events) select time_bucket(interval 1 day, ts) as start, count(*) as n_tasks, count(*) filter (where consistent) as n_consistent, count(*) filter (where rank1) as n_rank1 from l group by 1")
+def streaming_log_window(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The report on a usage log, by the day, as submissions arrive."""
+    s = event_stream(spark, sf_dir).withColumn("consistent", F.col("event_id") % 11 < 8).withColumn("rank1", F.col("consistent") & (F.col("event_id") % 9 < 5))
+    out = s.groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n_tasks"), F.count_if("consistent").alias("n_consistent"), F.count_if("rank1").alias("n_rank1"))
+    return drained(out.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n_tasks", "n_consistent", "n_rank1"), "complete")
+
+
+@query("stream_stream_join", "select a.event_id as event_id, b.event_id as next_id from events a join events b on a.event_id + 1 = b.event_id and b.ts between a.ts and a.ts + interval 1 hour")
+def stream_stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each event with the next one if it comes within an hour; watermarks bound what both sides hold."""
+    a = event_stream(spark, sf_dir).select("event_id", F.col("ts").alias("at")).withWatermark("at", "40 days")
+    b = event_stream(spark, sf_dir).select(F.col("event_id").alias("next_id"), F.col("ts").alias("then")).withWatermark("then", "40 days")
+    met = a.join(b, F.expr("event_id + 1 = next_id and then >= at and then <= at + interval 1 hour"))
+    return drained(met.select("event_id", "next_id"), "append")
+
+
+@query("stream_stateful_examples", "select user_id, count(*) // 3 as n_tasks from events group by 1 having count(*) >= 3")
+def stream_stateful_examples(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Examples of a user are held until three have come; then they are a task."""
+    s = event_stream(spark, sf_dir).select("user_id", F.col("event_id").cast("string").alias("value"))
+    return drained(gather_examples(s, "user_id", "value"), "append").groupBy("user_id").agg(F.count("*").alias("n_tasks"))
+
+
+_MIDDLE = "(select (epoch(min(ts)) + epoch(max(ts))) / 2 from events)"
+
+
+@query("stream_late_data", f"select time_bucket(interval 1 hour, ts) as start, count(*) as n from events where epoch(ts) >= {_MIDDLE} group by 1")
+def stream_late_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that come after the watermark has passed their hour are left out; the others are counted once it passes."""
+    e = read(spark, sf_dir, "events").select(F.col("ts").cast("timestamp").alias("ts"))
+    lo, hi = e.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
+    middle = (lo + hi) / 2
+    at = F.unix_micros("ts")
+    # The watermark that a batch leaves holds for late rows from the batch after the next one on.
+    late, end = e.where(at < middle - 25 * 3600 * 10**6), spark.createDataFrame([(hi // 10**6 + 10**8,)], "s long").select(F.timestamp_seconds("s").alias("ts"))
+    s = in_order([e.where((at >= middle) & (at < hi)), e.where(at == hi), late, end], "late").withWatermark("ts", "1 hour")
+    out = s.groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
+    return drained(out, "append")

@@ -186,7 +186,7 @@ class Engine:
         words = lambda c: F.filter(F.split(c, "[^\\p{L}\\p{N}_#]+"), lambda x: x != "")
         stretches = lambda c: F.array_distinct(F.concat(F.array(c), F.transform(cut(c), lambda x: F.trim(x)), words(c)))
         # A right side may stand in the output in another case.
-        cases = lambda a: F.array_distinct(F.concat(a, F.transform(a, lambda x: F.upper(x)), F.transform(a, lambda x: F.initcap(x))))
+        cases = lambda a: F.array_distinct(F.concat(a, *[F.transform(a, f) for f in (lambda x: F.upper(x), lambda x: F.lower(x), lambda x: F.initcap(x))]))
         values = run.groupBy("task_id", "row_idx").agg(F.flatten(F.collect_list(F.map_values("env"))).alias("values"))
         texts = examples.where("input is not null and output is not null").select("task_id", "row_idx", "input", "output").join(values, ["task_id", "row_idx"], "left")
         before = F.array_distinct(F.concat(stretches(F.col("input")), F.coalesce("values", F.array().cast("array<string>"))))

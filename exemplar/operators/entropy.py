@@ -4,25 +4,32 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from exemplar.functions.catalog import FUNCTIONS
+from exemplar.functions.catalog import FUNCTIONS, parse_date, time_attributes
 from exemplar.operators.codeindex import call_functions
 
 STRICT, PERMISSIVE, LOW = 0.05, 0.95, 0.1
 
 
 def execute_matrix(reps: DataFrame, value: str = "value", functions: list[str] | None = None) -> DataFrame:
-    """``(fn_id, attr, value, outcome, status)``: every function on every value, each attribute of its result.
+    """``(fn_id, attr, value, outcome, status)``: every native function on every value, each attribute of its result; null
+    and empty values have null outcomes. An empty table gives an empty result.
 
     All functions are one projection per value, unpivoted in place: the values are read once, nothing is joined.
     """
-    rows = []
+
+    def rows(name: str, members: dict[str, Column]) -> Column:
+        return F.array(*[F.struct(F.lit(name).alias("fn_id"), F.lit(attr).alias("attr"), F.nullif(column, F.lit("")).alias("outcome")) for attr, column in members.items()])
+
+    parts = []
     for name in functions or list(FUNCTIONS):
-        for attr, column in FUNCTIONS[name](F.col(value)).items():
-            rows.append(F.struct(F.lit(name).alias("fn_id"), F.lit(attr).alias("attr"), F.nullif(column, F.lit("")).alias("outcome")))
-    out = reps.select(F.col(value).alias("value"), F.explode(F.array(*rows)).alias("r")).select("r.fn_id", "r.attr", "value", "r.outcome")
+        if name == "date":  # parsed once for all members
+            parts.append(F.get(F.transform(F.array(parse_date(F.col(value))), lambda t: rows("date", time_attributes(t))), F.lit(0)))
+        else:
+            parts.append(rows(name, FUNCTIONS[name](F.col(value))))
+    out = reps.select(F.col(value).alias("value"), F.explode(F.flatten(F.array(*parts))).alias("r")).select("r.fn_id", "r.attr", "value", "r.outcome")
     return out.withColumn("status", F.when(F.col("outcome").isNull(), "null").otherwise("ok"))
 
 

@@ -119,7 +119,7 @@ def _average(near: DataFrame, sigs: DataFrame, tau: float) -> DataFrame:
         size = member.groupBy("cluster_id").agg(F.count("*").alias("size"))
         sized = links.join(size.select(F.col("cluster_id").alias("a"), F.col("size").alias("sa")), "a").join(size.select(F.col("cluster_id").alias("b"), F.col("size").alias("sb")), "b")
         pairs = F.col("sa") * F.col("sb")
-        mean = sized.withColumn("distance", (F.col("total") + pairs - F.col("n")) / pairs).where(F.col("distance") <= tau)
+        mean = sized.withColumn("distance", (F.col("total") + (pairs - F.col("n"))) / pairs).where(F.col("distance") <= tau)
         both = mean.select("a", "b", "distance").unionByName(mean.select(F.col("b").alias("a"), F.col("a").alias("b"), "distance"))
         rank = F.struct("distance", F.least("a", "b").alias("lo"), F.greatest("a", "b").alias("hi"))
         best = both.groupBy("a").agg(F.min(rank).alias("best")).select("a", "best.lo", "best.hi")

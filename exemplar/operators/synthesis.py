@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from exemplar.functions.catalog import SHIFTED, environment, shift_time, time_members
-from exemplar.plans.program import CARRIED, NUMBER, Affine, Case, Concat, Const, Field, Lookup, Pad, Pick, Round, Strip, Sub, complexity, constant_characters, fields, from_json, lookups, to_json
+from exemplar.plans.program import CARRIED, NUMBER, Affine, Case, Concat, Const, Field, Lookup, Pad, Pick, Round, Strip, Sub, complexity, constant_characters, fields, from_json, functions_of, lookups, to_json
 
 DELIMITERS = (" ", ",", ", ", "-", "/", ".", "@", ":", "_", "#", "(", ")", "|", "?", "=")
 BEAM, DEPTH = 6, 8
@@ -24,33 +24,48 @@ def _values(program, envs: list[dict]) -> tuple[str, ...] | None:
     return None if None in out else out
 
 
-def units(envs: list[dict], known: dict[tuple[str, ...], object] | None = None) -> dict[tuple[str, ...], object]:
+class Units(dict):
+    """Programs by the strings that they produce; ``cost`` has the complexity of each."""
+
+    def __init__(self, known: Units | None = None):
+        super().__init__(known or {})
+        self.cost: dict[tuple[str, ...], int] = dict(known.cost) if known is not None else {}
+
+    def put(self, made: tuple[str, ...], program, cost: int) -> None:
+        if made not in self or cost < self.cost[made]:
+            self[made], self.cost[made] = program, cost
+
+
+def units(envs: list[dict], known: Units | None = None) -> Units:
     """Unit operators over all intermediate columns: the simplest program for each vector of produced strings.
 
     ``known`` has those of the input itself, worked out before; then only the other columns are looked at.
     """
-    found: dict[tuple[str, ...], object] = dict(known or {})
+    found = Units(known)
 
     def add(p, base: tuple[str, ...] | None = None) -> tuple[str, ...] | None:
-        v = _values(p, envs) if base is None else tuple(p.on(x) for x in base)
+        v = _values(p, envs) if base is None else tuple([p.on(x) for x in base])
         if v is None or None in v or "" in v:
             return None
-        old = found.get(v)
-        if old is None or (complexity(p), constant_characters(p)) < (complexity(old), constant_characters(old)):
-            found[v] = p
+        found.put(v, p, depth[0])
         return v
 
+    # Operators above the column that is looked at, and the calls below it.
+    depth = [0]
     paths = [*(["$in"] if known is None else []), *sorted(p for p in envs[0] if not p.startswith("$") or p[:3] == "$in" and p != "$in")]
     for path in paths:
         f = Field(path)
+        calls = depth[0] = len(functions_of(f))
         v = add(f)
         if v is None:
             continue
         if path.startswith("convert_"):
+            depth[0] = calls + 1
             for digits in range(7):
                 add(Round(f, digits), v)
             continue
-        bases = [(f, v)]
+        bases = [(f, v, calls)]
+        depth[0] = calls + 1
         if all(len(x) <= 200 for x in v):
             for d in DELIMITERS:
                 least = min(x.count(d) for x in v)
@@ -58,24 +73,29 @@ def units(envs: list[dict], known: dict[tuple[str, ...], object] | None = None)
                     for k in [*range(1, min(least + 1, 5) + 1), *range(-min(least + 1, 4), 0)]:
                         p = Pick(f, d, k)
                         if (w := add(p, v)) is not None:
-                            bases.append((p, w))
-            for p, inner in list(bases)[1:]:
+                            bases.append((p, w, calls + 1))
+            depth[0] = calls + 2
+            for p, inner, _ in list(bases)[1:]:
                 for d in DELIMITERS:
                     if all(d in x for x in inner):
                         for k in (1, 2, -1):
                             if (w := add(q := Pick(p, d, k), inner)) is not None:
-                                bases.append((q, w))
+                                bases.append((q, w, calls + 2))
         seen = set()
-        for p, v in bases:
+        for p, v, below in bases:
             if v in seen:  # a simpler piece gave the same strings
                 continue
             seen.add(v)
+            depth[0] = below + 1
             for mode in ("upper", "lower", "title"):
                 add(Case(p, mode), v)
             for cls in Strip.CLASSES:
+                depth[0] = below + 1
                 if (w := add(q := Strip(p, cls), v)) is not None and path == "$in":
+                    depth[0] = below + 2
                     for mode in ("lower", "upper", "title"):
                         add(Case(q, mode), w)
+            depth[0] = below + 1
             if all(len(x) < 10 for x in v):
                 for width in range(min(map(len, v)) + 1, 11):
                     for ch in "0 *":
@@ -86,8 +106,10 @@ def units(envs: list[dict], known: dict[tuple[str, ...], object] | None = None)
                 add(Sub(p, -n, None), v)
                 add(Sub(p, n, None), v)
                 if w is not None:
+                    depth[0] = below + 2
                     for mode in ("upper", "lower"):
                         add(Case(Sub(p, 0, n), mode), w)
+                    depth[0] = below + 1
                 for start in range(1, min(12, longest)) if path == "$in" or p is f else ():
                     add(Sub(p, start, n), v)
     return found
@@ -170,7 +192,7 @@ class Search:
     value is a piece like any other, so the residual becomes a task for the pre-images.
     """
 
-    def __init__(self, envs: list[dict], known: dict[tuple[str, ...], object] | None = None):
+    def __init__(self, envs: list[dict], known: Units | None = None):
         self.envs = envs
         self.units = units(envs, known)
         for name in sorted({k.removeprefix("$map.") for e in envs for k in e if k.startswith("$map.")}):
@@ -178,14 +200,13 @@ class Search:
             for made, program in list(self.units.items()):
                 image = tuple(t.get(m) for t, m in zip(tables, made))
                 if None not in image and "" not in image and not isinstance(program, Lookup):
-                    better = self.units.get(image)
-                    new = Lookup(program, name)
-                    if better is None or complexity(new) < complexity(better):
-                        self.units[image] = new
-                        for mode in ("upper", "lower", "title"):
-                            q = Case(new, mode)
-                            self.units.setdefault(tuple(q.value(e) for e in envs), q)
-        self.ordered = sorted(self.units.items(), key=lambda x: (-sum(map(len, x[0])), complexity(x[1])))
+                    new, cost = Lookup(program, name), self.units.cost[made] + 1
+                    self.units.put(image, new, cost)
+                    for mode in ("upper", "lower", "title"):
+                        q = Case(new, mode)
+                        self.units.put(tuple(q.value(e) for e in envs), q, cost + 1)
+        cost = self.units.cost
+        self.ordered = sorted(self.units.items(), key=lambda x: (-sum(map(len, x[0])), cost[x[0]]))
         self.seen: dict[tuple[str, ...], list] = {}
 
     def useful(self, outputs: list[str]) -> bool:

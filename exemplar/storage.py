@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 from pathlib import Path
@@ -19,11 +20,14 @@ def importable(spark: SparkSession) -> SparkSession:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's ``spark.checkpoint.dir``; only where it is unset (tests), a temporary folder of this machine."""
+    """The session's ``spark.checkpoint.dir``. Where it is unset a session whose only executor is the driver itself, as in
+    tests, gets a temporary folder; on a cluster that is an error, since executors do not share one."""
     path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not path:
         path = getattr(spark.sparkContext, "_exemplar_dir", None)
         if path is None:
+            if not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+                raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
             path = tempfile.mkdtemp(prefix="exemplar-")
             spark.sparkContext._exemplar_dir = path
     return path.rstrip("/")

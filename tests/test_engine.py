@@ -1,6 +1,7 @@
 from pyspark.sql import functions as F
 
-from exemplar.operators import baselines, codeindex, metrics, patterns, rank, services
+from exemplar.engine import Engine
+from exemplar.operators import baselines, codeindex, entropy, mapping, metrics, patterns, rank, services
 from exemplar.operators.graph import connected_components
 from exemplar.operators.mapping import bloom_false_positive_rate, lookup_upper_bound, mine_mappings
 from exemplar.plans.tasks import TASKS
@@ -63,8 +64,12 @@ def test_baselines_solve_what_they_can_and_no_more():
     area = ([("(206) 555-1", "206"), ("(425) 555-2", "425")], [("(360) 555-3", "360")])
     assert baselines.input_only(*area) and baselines.string_pbe(*area) and not baselines.menu(*area)
     assert baselines.reshape([("a-b", "b"), ("c-d", "d")], [("e-f", "f")])
+    tables = dict(baselines._reshapes((("a", "x", ""), ("", "y", "z"))))
+    assert tables["fill", 0] == (("a", "x", ""), ("a", "y", "z")) and tables["fold", 1] == (("a", "x"), ("a", ""), ("", "y"), ("", "z")) and tables["delete", 0] == (("a", "x", ""),)
+    assert tables["transpose",] == (("a", ""), ("x", "y"), ("", "z")) and dict(baselines._reshapes((("k", "1"), ("k", "2"))))["unfold",] == (("k", "1", "2"),)
+    assert dict(baselines._reshapes((("12",), ("ab",))))["divide", 0, "[0-9]+"] == (("12", ""), ("", "ab"))
     shift = ([("10", "13"), ("29", "32")], [("38", "41")])
-    assert not any(f(*shift) for f in baselines.SOLVERS.values())
+    assert not any(f(*shift, **({"timeout_s": 2.0} if n == "reshape" else {})) for n, f in baselines.SOLVERS.items())
 
 
 def test_patterns_of_a_corpus(spark):
@@ -93,13 +98,117 @@ def test_mappings_and_services(spark):
 
 def test_rankers_and_measures(spark):
     ex = spark.createDataFrame([("t", i, f"2015-04-0{i + 1}", "x", "train") for i in range(3)], "task_id string, row_idx int, input string, output string, split string")
-    assert rank.rank_by_pattern(ex, rank.example_index(spark), 1).first().fn_id == "date"
+    index = rank.example_index(spark)
+    assert rank.rank_by_pattern(ex, index, 1).first().fn_id == "date"
     tokens = spark.createDataFrame([("ab c", "AB C")], "a string, b string").select(rank.describe_io(F.col("a"), F.col("b")).alias("t")).first().t
     assert set(tokens) == {"delete:lower", "insert:upper", "update:case"}
     res = spark.createDataFrame([("t", "s", True), ("u", "s", False)], "task_id string, system string, solved boolean")
     cats = spark.createDataFrame([("t", "demo"), ("u", "qa")], "task_id string, category string")
     assert {(r.category, r.n_solved, r.percent) for r in metrics.precision(res, cats).collect()} == {("demo", 1, 100.0), ("qa", 0, 0.0), ("all", 1, 50.0)}
-    assert 225 <= len(TASKS) <= 245 and len({(t[0], t[1]) for t in TASKS}) == len(TASKS)
+    assert len(TASKS) == 239 and len({(t[0], t[1]) for t in TASKS}) == len(TASKS)
+
+
+def test_pattern_rank_is_the_least_distance_to_any_argument(spark):
+    from exemplar.functions.pattern import align, sequence_of
+
+    rows = [("a", "2015-04-03"), ("a", "x@y.zz"), ("b", "(206) 555-0199"), ("c", "12"), ("d", None), ("e", "")]
+    ex = spark.createDataFrame([(t, i, v, "o", "train") for i, (t, v) in enumerate(rows)], "task_id string, row_idx int, input string, output string, split string")
+    index = rank.example_index(spark)
+    args = [(r.fn_id, r.value) for r in index.collect()]
+    got = {(r.task_id, r.fn_id): r.score for r in rank.rank_by_pattern(ex, index, 99).collect()}
+    for t in "abc":
+        for fn in {f for f, _ in args}:
+            pairs = [(sequence_of(v), sequence_of(a)) for k, v in rows if k == t for f, a in args if f == fn]
+            alike = [align(u, v) for u, v in pairs if 0.1 * len(v) <= len(u) <= 10 * len(v) + 1]
+            if alike and min(alike) < 0.5:
+                assert abs(got[t, fn] - min(alike)) < 1e-9, (t, fn)
+    assert rank.rank_by_pattern(ex.limit(0), index, 5).count() == 0
+
+
+def test_edit_scripts():
+    assert rank.edit_script("abc", "ABC") == ["update:lower>upper"] and rank.edit_script("a-1", "a1") == ["delete:punct"]
+    assert rank.edit_script("", "") == [] and rank.edit_script("a b", "a  b9") == ["insert:blank", "insert:digit"]
+
+
+def test_ratio_ranker_finds_the_conversion(spark):
+    rows = [("in", "10", "25.40"), ("in", "3.5", "8.89"), ("f", "50", "10.00"), ("f", "-40", "-40.00"), ("no", "1", "x"), ("no", "2", "4"), ("null", None, "1")]
+    ex = spark.createDataFrame([(t, i, x, y, "train") for i, (t, x, y) in enumerate(rows)], "task_id string, row_idx int, input string, output string, split string")
+    top = {(r.task_id, r.fn_id) for r in rank.rank_by_ratio(ex, 5).collect()}
+    assert {("in", "convert_in_cm"), ("f", "convert_F_C")} <= top and not {t for t, _ in top} & {"no", "null"}
+
+
+def test_engine_solves_by_ranking_running_and_searching(spark):
+    source = "def vow(text):\n    return {'n': sum(c in 'aeiou' for c in text), 'rest': text[1:]}\n\n\ndef main():\n    return vow('two words')\n"
+    code = spark.createDataFrame([("r", "v.py", "MIT License", source)], "repo_id string, path string, license string, source string")
+    table = spark.createDataFrame([("red", '{"code": {"hex": "#f00"}}'), ("blue", '{"code": {"hex": "#00f"}}'), ("green", '{"code": {"hex": "#0f0"}}'), (None, "{}")], "key string, body string")
+    maps = spark.createDataFrame([("m", "#f00", "warm"), ("m", "#00f", "cold"), ("m", "#0f0", "fresh"), ("n", "a", "b")], "map_id string, lhs string, rhs string")
+    e = Engine(spark).register("code", code).register("service", services.Service("colours", table)).register("mapping", maps)
+    tasks = {
+        "code": [("banana", "3 vowels"), ("cherry", "1 vowels"), ("aeiou", "5 vowels"), ("dry", "0 vowels")],
+        "service": [("red", "f00"), ("blue", "00f"), ("green", "0f0"), ("red", "f00")],
+        "chain": [("red", "WARM"), ("blue", "COLD"), ("green", "FRESH"), ("blue", "COLD")],
+        "text": [("a-b", "b a"), ("cc-d", "d cc"), ("e-ff", "ff e"), ("g-h", "h g")],
+        "hopeless": [("a", "zq"), ("b", "k3"), ("c", "p"), ("d", "r")],
+        "nulls": [("a", None), ("b", "x"), (None, "y"), ("d", "r")],
+    }
+    rows = [(t, i, x, y, "train" if i < 3 else "test") for t, pairs in tasks.items() for i, (x, y) in enumerate(pairs)]
+    ex = spark.createDataFrame(rows, "task_id string, row_idx int, input string, output string, split string")
+    got = {r.task_id: r for r in e.solve(ex).where("l2_rank = 1").collect()}
+    assert {t: r.solved for t, r in got.items()} == {"code": True, "service": True, "chain": True, "text": True, "hopeless": False, "nulls": False}
+    assert got["code"].functions[0].startswith("code:v/") and len(got["code"].functions) == 1 and got["service"].functions == ["svc:colours"] and got["text"].functions == []
+    from exemplar.plans.program import from_json
+
+    for t in ("code", "service", "chain", "text"):
+        df = spark.createDataFrame([(x, y, "k") for x, y in tasks[t]] + [(None, None, "k")], "input string, want string, output string")
+        out = e.apply(df, from_json(got[t].program), "input")
+        assert all(r.output == r.want for r in out.collect()) and sorted(out.columns) == ["input", "output", "want"]
+    assert e.solve(ex.limit(0)).count() == 0
+    assert {r.shape: r.n for r in e.profile(spark.createDataFrame([("a1",), ("b2",), ("-",), (None,)], "v string"), "v").collect()} == {"L1D1": 2, "-": 1, None: 1}
+
+
+def test_average_linkage_and_blocking(spark, monkeypatch):
+    import random
+
+    from exemplar.functions.pattern import align, parse_signature, sequence_of
+
+    rng = random.Random(9)
+    values = ["".join(rng.choice(["a", "7", "-", " ", "/", "ab", "12"]) for _ in range(rng.choice([3, 4, 25, 26]))) for _ in range(60)]
+    sigs = patterns.signatures(spark.createDataFrame([(v, "t", "c") for v in values], "value string, source_table string, source_col string"))
+    rows = {r.sig_hash: r.signature for r in sigs.collect()}
+    for tau in (0.09, 0.2):
+        got = {(r.a, r.b): r.distance for r in patterns.near_signatures(sigs, tau).collect()}
+        want = {(a, b): d for a in rows for b in rows if a < b and rows[a] and rows[b] and (d := align(parse_signature(rows[a]), parse_signature(rows[b]))) <= tau}
+        assert got.keys() == want.keys() and all(abs(got[k] - d) < 1e-9 for k, d in want.items())
+    near = spark.createDataFrame([(1, 2, 0.02), (2, 3, 0.05), (1, 3, 0.08), (3, 4, 0.06), (7, 8, 0.09)], "a long, b long, distance double")
+    some = spark.createDataFrame([(i, 1) for i in range(1, 10)], "sig_hash long, n_values long")
+    monkeypatch.setattr(patterns, "near_signatures", lambda *_: near)
+    got = {r.sig_hash: r.cluster_id for r in patterns.cluster_patterns(some, linkage="average").collect()}
+    assert got == {1: 1, 2: 1, 3: 3, 4: 3, 5: 5, 6: 6, 7: 7, 8: 7, 9: 9} and sequence_of("") == ()
+
+
+def test_core_tables_with_nulls_repeats_and_nothing(spark):
+    pages = spark.createDataFrame([(1, None, None), (2, "http://a.b/c?x=1", '{"a": 1}'), (2, "http://a.b/c?x=1", '{"a": 1}'), (3, "not a url", "")], "page_id int, url string, html string")
+    assert [(r.page_id, r.is_service) for r in services.classify_services(pages).orderBy("page_id").collect()] == [(1, False), (2, True), (2, True), (3, False)]
+    assert services.induce_url_templates(pages.select("url"), min_urls=1).count() == 1 and services.induce_url_templates(pages.select("url").limit(0)).count() == 0
+    df = spark.createDataFrame([("a", "x"), (None, "y"), ("b", None), ("a", "x")], "l string, r string")
+    mined = mine_mappings(df, "m", ["l", "r"], 1)
+    assert {(r.map_id, r.lhs, r.rhs, r.support) for r in mined.collect()} == {("m.l->r", "a", "x", 2), ("m.r->l", "x", "a", 2)}
+    blooms = mapping.build_blooms(mined)
+    asked = spark.createDataFrame([("t", "x"), ("u", "zz"), ("v", None)], "task_id string, output string")
+    assert [(r.task_id, r.map_id) for r in mapping.probe_mappings(asked, blooms, mined).collect()] == [("t", "m.l->r")]
+    assert mapping.build_blooms(mined.limit(0)).count() == 0
+    outcomes = entropy.execute_matrix(spark.createDataFrame([(None,), ("",), ("2015-01-01",), ("2015-01-01",)], "value string"), functions=["date"])
+    profile = {r.attr: r for r in entropy.classify_regime(entropy.outcome_entropy(outcomes)).collect()}
+    assert profile["year"].n_inputs == 4 and profile["year"].n_accepted == 2
+    assert entropy.outcome_entropy(outcomes.limit(0)).count() == 0
+
+
+def test_streams_hold_what_is_incomplete(spark):
+    from exemplar.streaming import drained, gather_examples, in_order
+
+    parts = [spark.createDataFrame(rows, "k string, v string") for rows in ([("a", "1"), ("b", "1"), ("a", "2")], [("a", "3"), ("a", "4")], [("b", "2"), ("a", "5"), ("a", "6"), ("a", "7")])]
+    got = drained(gather_examples(in_order(parts, "held"), "k", "v"), "append").collect()
+    assert sorted((r.k, sorted(r.examples)) for r in got) == [("a", ["1", "2", "3"]), ("a", ["4", "5", "6"])]
 
 
 def test_leader_and_complete_linkage_on_chains(spark, monkeypatch):

@@ -53,6 +53,12 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "documents")
 
 
+def set_aside(docs: DataFrame, own: Sequence[str] = ("doc_id", "text", "n_chars")) -> tuple[DataFrame, list[Column]]:
+    """``docs`` with all columns but ``own`` under names that no stage uses, and what gives them back in their order."""
+    names = {c: c if c in own else f"_c{i}" for i, c in enumerate(docs.columns)}
+    return docs.select(*[F.col(f"`{c}`").alias(n) for c, n in names.items()]), [F.col(n).alias(c) for c, n in names.items()]
+
+
 def dense_rank_within(df: DataFrame, groups: Sequence[str], key: str, out: str, buckets: int | None = None, order: Sequence[str] = ()) -> DataFrame:
     """Number the rows of each group from 0 without gaps, in an order that ``key`` decides.
 

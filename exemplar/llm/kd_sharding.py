@@ -112,7 +112,8 @@ def shard(docs: DataFrame, shards: int | None = SHARDS, target_bytes: int | None
     """``(doc_id, size, text_crc32, law, shard, slot, grown_shard)``; the law is ``bytes``.
 
     Dimensions are the order of ids, the logarithm of the size, and keyed places of source and language; null metadata
-    counts as empty. With ``target_bytes`` the number of leaves follows from the total. Null texts have size 1. An
+    counts as empty. Equal texts are rows like any others, so a group of copies is split wherever a median falls in it.
+    With ``target_bytes`` the number of leaves follows from the total. Null texts have size 1. An
     empty table gives an empty result; a repeated row takes a slot of its own. A shard differs from its share by one
     document at a median or two hundred-thousandths of a node.
     """

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents, in_arrow, row_keys
+from exemplar.llm.common import documents, in_arrow, row_keys, set_aside
 from exemplar.llm.textbytes import U, mix, pieces, random_words, shingles, text_bytes
 from exemplar.operators.graph import connected_components
 from exemplar.storage import importable, materialize, release
@@ -220,6 +220,7 @@ def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     Rows are told apart by :func:`row_keys`, so rows that repeat an id are copies only where their texts are alike, and
     rows with a null id stay unless they are alike to a row with an id or to an earlier one without.
     """
+    docs, back = set_aside(docs)
     keyed = row_keys(docs)
     kept = near_duplicates(keyed.select(F.col("_row").alias("doc_id"), "text")).where("kept").select(F.col("doc_id").alias("_kept"))
-    return keyed.join(kept, F.col("_row") == F.col("_kept"), "left_semi").select(docs.columns)
+    return keyed.join(kept, F.col("_row") == F.col("_kept"), "left_semi").select(*back)

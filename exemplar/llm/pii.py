@@ -21,7 +21,7 @@ import secrets
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents
+from exemplar.llm.common import documents, set_aside
 from exemplar.storage import importable, materialize, n_shuffle, release
 
 #: Where a session names the key; without it each call draws one that nobody can recompute.
@@ -300,5 +300,6 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def replace_entities(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: texts with surrogates; the number of characters follows."""
-    out = pseudonymise(docs, surrogate_key(spark)).drop("entities")
-    return out.withColumn("n_chars", F.length("text").cast("long")).select(docs.columns) if "n_chars" in docs.columns else out
+    docs, back = set_aside(docs, ("text", "n_chars"))
+    out = pseudonymise(docs, surrogate_key(spark))
+    return (out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else out).select(*back)

@@ -16,7 +16,7 @@ from typing import NamedTuple
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents, let, table
+from exemplar.llm.common import documents, let, set_aside, table
 
 #: Words are runs of anything but blank and tab to carriage return.
 GAP = "[\\x20\\x09-\\x0D]+"
@@ -254,8 +254,7 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: documents that the rules reject go."""
     rules = learn(labelled_rows(docs, table(spark, sf_dir, "labels")))
     # The columns go along under names that no statistic has, and each text once.
-    aside = {c: f"_c{i}" for i, c in enumerate(docs.columns) if c != "text"}
-    slim = docs.select(*[F.col(c).alias(n) for c, n in aside.items()], "text")
+    slim, back = set_aside(docs, ("text",))
     # The row number keeps the optimiser from repeating the statistics inside the filter.
     scored = statistics(slim).withColumn("_kept", ~base_failed() & verdict(rules)).withColumn("_at", F.monotonically_increasing_id())
-    return scored.where(F.col("_kept") & (F.col("_at") >= 0)).select(*[F.col(aside[c]).alias(c) if c in aside else F.col(c) for c in docs.columns])
+    return scored.where(F.col("_kept") & (F.col("_at") >= 0)).select(*back)

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from exemplar.llm.common import documents, in_arrow, row_keys
+from exemplar.llm.common import documents, in_arrow, row_keys, set_aside
 from exemplar.llm.textbytes import CHUNK, U, Prefix, mix, pieces, random_words, ranges, text_bytes
 from exemplar.storage import importable, materialize, n_shuffle, release
 
@@ -561,8 +561,9 @@ def drop_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     Each row comes out once. Rows are told apart by :func:`row_keys`: those that repeat an id lose what an earlier one
     has, and those with a null id count as later than all with one.
     """
+    docs, back = set_aside(docs)
     keyed = row_keys(docs)
     texts = keyed.select(F.col("_row").alias("doc_id"), "text")
     kept = remove_repeats(texts).select("doc_id", "kept").transform(in_arrow, _whole_characters, "_key long, _text string")
     out = keyed.drop("text", "n_chars").join(kept, F.col("_row") == F.col("_key"))
-    return out.withColumn("text", F.col("_text")).withColumn("n_chars", F.length("_text").cast("long")).select(docs.columns)
+    return out.withColumn("text", F.col("_text")).withColumn("n_chars", F.length("_text").cast("long")).select(*back)

@@ -6,7 +6,7 @@ import pytest
 from exemplar.llm.kd_sharding import op8_kd_sharding, shard
 
 
-def check(rows, docs, shards=8, slack=0.01):
+def check(rows, docs, shards=8):
     assert sorted((r.doc_id, r.size, r.text_crc32) for r in rows) == sorted((i, len((t or "").encode()) + 1, zlib.crc32((t or "").encode())) for i, t in docs)
     by = defaultdict(list)
     for r in rows:
@@ -16,7 +16,8 @@ def check(rows, docs, shards=8, slack=0.01):
         assert sorted(r.slot for r in own) == list(range(len(own)))
     sizes = [sum(r.size for r in by[k]) for k in range(shards)]
     largest = max((r.size for r in rows), default=0)
-    assert max(sizes) - min(sizes) <= 3 * largest + slack * sum(sizes) / shards
+    # A split misses its median by half a document or a fifty-thousandth of its node; errors of upper levels are halved.
+    assert all(abs(s - sum(sizes) / shards) <= largest + 1e-4 * sum(sizes) + 1 for s in sizes)
 
 
 def test_documents(spark):
@@ -39,3 +40,15 @@ def test_target_bytes_gives_the_number_of_leaves(spark):
     got = shard(df, target_bytes=12_000).collect()
     assert {r.shard for r in got} == set(range(5))
     check(got, [(i, "x" * 99) for i in range(600)], shards=5)
+
+
+def test_nulls_ties_and_a_very_long_text(spark):
+    rows = [(None, "x" * 500, None, None)] * 30 + [(i % 7, "tie " * 40, "s", "en") for i in range(300)] + [(1000 + i, None, "s", None) for i in range(50)] + [(5, "", "", "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, lang string")
+    got = shard(df).collect()
+    assert len(got) == len(rows) and sorted(r.size for r in got) == sorted(len(r[1] or "") + 1 for r in rows)
+    long = spark.createDataFrame([(0, "y" * 400_000)] + [(i, "z" * 99) for i in range(1, 800)], "doc_id long, text string")
+    by = {}
+    for r in shard(long).collect():
+        by[r.shard] = by.get(r.shard, 0) + r.size
+    assert max(by.values()) <= 400_001 + 80_000 and len(by) >= 5  # the half with the long text has nothing to split

@@ -1,3 +1,7 @@
+import random
+
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from corpus_pipeline import STAGES
 
@@ -65,3 +69,36 @@ def test_ids_of_rows_that_stand_alone_are_their_keys(spark):
     keys = [(r.doc_id, r._row) for r in row_keys(df).collect()]
     assert len({k for _, k in keys}) == 5 and {(5, 5), (-3, -3), (7, 7)} <= set(keys)
     assert sorted(k for i, k in keys if i != k) == [8, 9]
+
+
+SHAPE = "doc_id long, text string, lang string, source string, n_chars long, n_words long, entities string, kept boolean, _row string"
+
+
+def test_stages_on_nothing_nulls_and_clashing_columns(spark):
+    words = [" ".join(f"{p}{i}" for i in range(40)) for p in "abc"]
+    rows = [(i, t, None, "s", None, 7, "e", False, "r") for i, t in enumerate([words[0], words[0], words[1], None, "", words[2] + " x@y.zz"])] + [(None, words[1], None, None, None, None, None, None, None)]
+    docs = spark.createDataFrame(rows, SHAPE)
+    stages = dict(STAGES)
+    good = stages["quality_rules"](spark, docs, SF)
+    assert good.columns == docs.columns and sorted(r.text for r in good.collect()) == sorted(r[1] for r in rows if r[1])
+    assert all(r.n_words in (7, None) and r.entities in ("e", None) for r in good.collect())
+    for name in ("near_duplicates", "repeated_substrings", "personal_data"):
+        out = stages[name](spark, docs, SF)
+        assert out.columns == docs.columns, name
+        assert stages[name](spark, docs.limit(0), SF).count() == 0
+    assert stages["quality_rules"](spark, docs.limit(0), SF).count() == 0 and stages["packing"](spark, docs.limit(0), SF).count() == 0
+    packed = stages["packing"](spark, docs, SF).collect()
+    assert len(packed) == len(rows) and {r.doc_id for r in packed} == {r[0] for r in rows}
+
+
+def test_stages_on_a_very_long_text(spark):
+    rng = random.Random(2)
+    long = " ".join("".join(rng.choice("abcdefgh") for _ in range(rng.randint(2, 9))) for _ in range(60_000))
+    docs = spark.createDataFrame([(1, long), (2, long[: len(long) // 2] + " tail of its own"), (3, "short text of a few words")], "doc_id long, text string")
+    stages = dict(STAGES)
+    kept = stages["near_duplicates"](spark, docs, SF).collect()
+    assert {r.doc_id for r in kept} == {1, 2, 3}
+    cut = {r.doc_id: r.text for r in stages["repeated_substrings"](spark, docs.withColumn("n_chars", F.lit(0).cast("long")), SF).collect()}
+    assert cut[1] == long and len(cut[2]) < 100 and cut[3] == "short text of a few words"
+    pieces = stages["packing"](spark, docs, SF).collect()
+    assert sum(r.length for r in pieces if r.doc_id == 1) > 2048 and all(r.length <= 2048 for r in pieces)

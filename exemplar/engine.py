@@ -270,10 +270,11 @@ def execution_rate(engine: Engine, calls: DataFrame) -> DataFrame:
     """``(origin, n_calls, seconds, per_second)``: calls ``(fn_id, input)`` finished within the time they took."""
     rows = []
     for origin in ("builtin", "conversion", "code"):
-        own = materialize(calls.join(engine.catalog().where(F.col("origin") == origin), "fn_id").select("fn_id", "input", F.lit("t").alias("task_id"), F.monotonically_increasing_id().alias("row_idx")), "calls")
-        wanted = own.select("task_id", "fn_id").distinct()
+        own = materialize(calls.join(engine.catalog().where(F.col("origin") == origin), "fn_id").select("fn_id", "input"), "calls")
+        inputs = own.select("input").distinct().select(F.lit("t").alias("task_id"), F.monotonically_increasing_id().alias("row_idx"), "input")
+        wanted = own.select(F.lit("t").alias("task_id"), "fn_id").distinct()
         began = time.perf_counter()
-        done = engine.invoke(own.drop("fn_id"), wanted).count() if origin != "code" else codeindex.call_functions(own, engine.functions()).count()
+        done = engine.invoke(inputs, wanted).count() if origin != "code" else codeindex.call_functions(own, engine.functions()).count()
         took = time.perf_counter() - began
         rows.append((origin, done, took, done / took if took else math.inf))
     return engine.spark.createDataFrame(rows, "origin string, n_calls long, seconds double, per_second double")

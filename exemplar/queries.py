@@ -831,12 +831,13 @@ def agg_approx_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.select("o_orderpriority", (F.abs(F.col("about") - F.col("exact")) <= 0.1 * F.col("exact")).alias("near"))
 
 
-@query("month_add_is_no_inverse", "select count(*) as n_tested, count(*) filter (where cast((cast(o_orderdate as date) + interval 1 month) - interval 1 month as date) = cast(o_orderdate as date)) as n_held from orders")
+@query("month_add_is_no_inverse", "select count(*) as n_tested, count(*) filter (where day(a) = day(b) or (a = last_day(a) and b = last_day(b))) as n_held from (select cast(o_orderdate as date) as a, cast(cast(o_orderdate as date) + to_months(cast(o_orderkey % 30 as int)) as date) as b from orders)")
 def month_add_is_no_inverse(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from exemplar.operators.params import learn_inverses
-
-    pairs = read(spark, sf_dir, "orders").select(F.lit(1).alias("o1"), F.to_date("o_orderdate").alias("o2"))
-    return learn_inverses(pairs, lambda n, d: F.add_months(d, n), lambda n, d: F.add_months(d, -n))
+    """Months between two days do not always lead from the one to the other: ends of months."""
+    d = F.to_date("o_orderdate")
+    pairs = read(spark, sf_dir, "orders").select(d.alias("o1"), F.add_months(d, (F.col("o_orderkey") % 30).cast("int")).alias("o2"))
+    months = params.candidate_inverses(params.member_catalog(spark)).where("forward_fn = 'add_months' and inverse_fn = 'months_between'")
+    return params.learn_inverses({"day": pairs}, months).select("n_tested", "n_held")
 
 
 @query("stream_sliding", "with b as (select time_bucket(interval 1 hour, ts) as s from events), w as (select s as start from b union all select s - interval 1 hour from b) select start, count(*) as n from w group by start")

@@ -38,7 +38,7 @@ WIDTH, GRAM = 100, 40
 #: Bytes of text whose runs are compared and sent on at a time.
 FLUSH = 12 << 20
 #: Bytes of records that a task gathers from whole keys before it works on them, and suffixes of one range.
-HELD, SUFFIXES = 8 << 20, 120_000
+HELD, SUFFIXES = 4 << 20, 60_000
 _OTHER = random_words(256, 23)
 _RUN = np.dtype([("g", "<u8"), ("c", "<u8"), ("doc", "<i8"), ("start", "<u4"), ("n", "u1"), ("at", "u1")])
 _WINDOW = np.dtype([("f1", "<u8"), ("f2", "<u8"), ("doc", "<i8"), ("start", "<i8")])
@@ -242,11 +242,14 @@ def matrix(column: pa.Array, size: int, right: bool = False) -> tuple[np.ndarray
     data, bounds = text_bytes(column)
     n = np.minimum(np.diff(bounds), size)
     out = np.zeros((len(n), size), np.uint8)
-    base = np.arange(len(n)) * size
-    if right:
-        out.ravel()[ranges(base + size - n, n)] = data[ranges(bounds[1:] - n, n)]
-    else:
-        out.ravel()[ranges(base, n)] = data[ranges(bounds[:-1], n)]
+    flat = out.ravel()
+    # The places of a few thousand rows at a time: each byte's is a number of eight.
+    for a in range(0, len(n), 4096):
+        own, base = n[a : a + 4096], np.arange(a, min(a + 4096, len(n))) * size
+        if right:
+            flat[ranges(base + size - own, own)] = data[ranges(bounds[a + 1 : a + 4097] - own, own)]
+        else:
+            flat[ranges(base, own)] = data[ranges(bounds[a : a + 4096][: len(own)], own)]
     return out, n
 
 

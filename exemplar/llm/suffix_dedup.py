@@ -553,8 +553,9 @@ def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _whole_characters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        kept = pa.array([x.decode("utf-8", "ignore") for x in b.column(1).to_pylist()], pa.string())
+    """Texts without their repeated spans, in one worker: a second one behind it would hold memory of its own."""
+    for b in _kept(batches):
+        kept = pa.array([x.decode("utf-8", "ignore") for x in b.column(4).to_pylist()], pa.string())
         yield pa.RecordBatch.from_arrays([b.column(0), kept], ["doc_id", "text"])
 
 
@@ -567,6 +568,6 @@ def drop_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     docs, back = set_aside(docs)
     keyed = row_keys(docs)
     texts = keyed.select(F.col("_row").alias("doc_id"), "text")
-    kept = remove_repeats(texts).select("doc_id", "kept").transform(in_arrow, _whole_characters, "_key long, _text string")
+    kept = _joined(texts, WIDTH, GRAM).transform(in_arrow, _whole_characters, "_key long, _text string")
     out = keyed.drop("text", "n_chars").join(kept, F.col("_row") == F.col("_key"))
     return out.withColumn("text", F.col("_text")).withColumn("n_chars", F.length("_text").cast("long")).select(*back)

@@ -1,3 +1,5 @@
+import pytest
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from exemplar.engine import Engine
@@ -6,6 +8,8 @@ from exemplar.operators.graph import connected_components
 from exemplar.operators.mapping import bloom_false_positive_rate, lookup_upper_bound, mine_mappings
 from exemplar.plans.tasks import TASKS
 
+SF = "/root/testdata/sf0.001"
+
 
 def test_components(spark):
     edges = [(1, 2), (2, 3), (7, 8), (9, 9), (None, 4), (30, 29), (29, 28), (28, 3)]
@@ -235,3 +239,30 @@ def test_leader_and_complete_linkage_on_chains(spark, monkeypatch):
             break
         groups = [g for g in groups if g not in (x, y)] + [x | y]
     assert got("complete") == {i: min(g) for g in groups for i in g}
+
+
+def test_many_tables_are_written_by_several_plans(spark, monkeypatch):
+    from exemplar import storage
+
+    plans = []
+    union = DataFrame.unionByName
+    monkeypatch.setattr(DataFrame, "unionByName", lambda a, b: plans.append(1) or union(a, b))
+    out = storage.materialize_all((spark.range(i, i + 2).selectExpr("id", f"'{i}' as name") for i in range(9)), at_once=3)
+    assert len(plans) == 6  # three plans of three tables, none of all nine
+    assert sorted((r.id, r.name) for r in out.collect()) == sorted((i + k, str(i)) for i in range(9) for k in (0, 1))
+    with pytest.raises(ValueError):
+        storage.materialize_all([])
+
+
+def test_tasks_and_results_have_no_plan_of_all_tables(spark):
+    """The largest plan that the driver held was the union over all tables, and the one over all native functions."""
+    from exemplar.plans.tasks import task_examples
+
+    ex = task_examples(spark, SF)
+    assert str(ex._jdf.queryExecution().logical()).count("parquet") <= 1
+    assert ex.select("task_id").distinct().count() == 239
+    one = ex.where("task_id = 'head_date_iso'")
+    calls = spark.createDataFrame([("head_date_iso", f) for f in ("date", "words", "number", "url", "email", "name")], "task_id string, fn_id string")
+    got = Engine(spark).invoke(one, calls)
+    assert str(got._jdf.queryExecution().logical()).count("Union") == 0
+    assert {r.fn_id for r in got.collect()} >= {"date", "words"}

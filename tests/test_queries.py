@@ -44,3 +44,40 @@ def test_sql(spark, duck, name):
     names = [d[0] for d in want.description]
     assert sorted(df.columns) == sorted(names)
     assert rows(df.columns, df.collect()) == rows(names, want.fetchall())
+
+
+def written(tmp_path, name, table):
+    """A folder with one small table."""
+    table.to_parquet(tmp_path / f"{name}.parquet")
+    return str(tmp_path)
+
+
+def against_sql(spark, folder, name):
+    c = duckdb.connect()
+    for p in glob.glob(f"{folder}/*.parquet"):
+        c.execute(f"create view {p.split('/')[-1].split('.')[0]} as select * from '{p}'")
+    df, want = QUERIES[name](spark, folder), c.execute(ORACLES[name])
+    names = [d[0] for d in want.description]
+    got = rows(df.columns, df.collect())
+    assert got == rows(names, want.fetchall())
+    return got
+
+
+def test_bands_of_many_rows(spark, tmp_path):
+    """60,000 rows of one type have 3.6 billion pairs; keys twice, and nulls, which meet nothing."""
+    import pandas as pd
+
+    n = 60_000
+    part = pd.DataFrame({"p_partkey": range(n), "p_type": "A", "p_size": pd.array([7] * n, "Int32")})
+    folder = written(tmp_path, "part", part)
+    began = datetime.datetime.now()
+    df = QUERIES["join_range_band"](spark, folder)
+    assert df.selectExpr("count(*)", "min(n)", "max(n)").first()[:] == (n, n, n)
+    assert (datetime.datetime.now() - began).total_seconds() < 20
+
+
+def test_bands_of_odd_rows(spark, tmp_path):
+    import pandas as pd
+
+    part = pd.DataFrame({"p_partkey": pd.array([1, 1, 2, 3, 4, None, 6], "Int64"), "p_type": ["A", "A", "A", "B", None, "A", "A"], "p_size": pd.array([1, 2, 3, 2, 2, 2, None], "Int32")})
+    assert len(against_sql(spark, written(tmp_path, "part", part), "join_range_band")) == 4

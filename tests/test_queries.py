@@ -81,3 +81,15 @@ def test_bands_of_odd_rows(spark, tmp_path):
 
     part = pd.DataFrame({"p_partkey": pd.array([1, 1, 2, 3, 4, None, 6], "Int64"), "p_type": ["A", "A", "A", "B", None, "A", "A"], "p_size": pd.array([1, 2, 3, 2, 2, 2, None], "Int32")})
     assert len(against_sql(spark, written(tmp_path, "part", part), "join_range_band")) == 4
+
+
+def test_percentiles_of_many_rows(spark, tmp_path):
+    """Uneven values, repeated ones, a group of nulls and a null group, more rows than the sketch was exact for."""
+    import numpy as np
+    import pandas as pd
+
+    r = np.random.default_rng(3)
+    key = np.concatenate([np.arange(1_500_000), (2.0 ** r.uniform(0, 62, 100_000)).astype("int64"), np.full(50_000, 7)])
+    orders = pd.DataFrame({"o_orderkey": pd.array(key, "Int64"), "o_orderpriority": pd.array(r.choice(["a", "b"], len(key)), "string")})
+    odd = pd.DataFrame({"o_orderkey": pd.array([None, None, 5, 2**62, -(2**62)], "Int64"), "o_orderpriority": pd.array(["empty", "empty", None, None, None], "string")})
+    assert len(against_sql(spark, written(tmp_path, "orders", pd.concat([orders, odd])), "agg_approx_percentile")) == 4

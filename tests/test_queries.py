@@ -93,3 +93,16 @@ def test_percentiles_of_many_rows(spark, tmp_path):
     orders = pd.DataFrame({"o_orderkey": pd.array(key, "Int64"), "o_orderpriority": pd.array(r.choice(["a", "b"], len(key)), "string")})
     odd = pd.DataFrame({"o_orderkey": pd.array([None, None, 5, 2**62, -(2**62)], "Int64"), "o_orderpriority": pd.array(["empty", "empty", None, None, None], "string")})
     assert len(against_sql(spark, written(tmp_path, "orders", pd.concat([orders, odd])), "agg_approx_percentile")) == 4
+
+
+@pytest.mark.parametrize("days", [3, 800])
+def test_shifted_times_over_midnight(spark, tmp_path, days):
+    """Hours of the first day alone leave open whether its date is fixed."""
+    import pandas as pd
+
+    at = pd.date_range("2023-01-01", periods=days * 24, freq="h")
+    folder = written(tmp_path, "events", pd.DataFrame({"event_id": range(len(at)), "ts": at.astype("datetime64[us]")}))
+    names = "nation region part customer supplier orders labels".split()
+    for n in names:
+        (tmp_path / f"{n}.parquet").symlink_to(f"{SF}/{n}.parquet")
+    assert len(against_sql(spark, folder, "fig14_time_program")) == days * 24

@@ -106,3 +106,17 @@ def test_shifted_times_over_midnight(spark, tmp_path, days):
     for n in names:
         (tmp_path / f"{n}.parquet").symlink_to(f"{SF}/{n}.parquet")
     assert len(against_sql(spark, folder, "fig14_time_program")) == days * 24
+
+
+def test_candidates_are_of_members_that_were_called(spark, tmp_path):
+    import pandas as pd
+
+    folder = written(tmp_path, "events", pd.DataFrame({"event_id": pd.array([0, 14, 26, None], "Int64")}))
+    assert len(against_sql(spark, folder, "candidate_inverses")) == 1  # seconds added and the seconds between
+
+
+def test_entropy_follows_its_table(spark, tmp_path):
+    import pandas as pd
+
+    folder = written(tmp_path, "events", pd.DataFrame({"event_id": pd.array([1, 2, 2, 31, 40, None], "Int64")}))
+    assert "3" in against_sql(spark, folder, "entropy_example3")[0]

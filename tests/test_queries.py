@@ -120,3 +120,25 @@ def test_entropy_follows_its_table(spark, tmp_path):
 
     folder = written(tmp_path, "events", pd.DataFrame({"event_id": pd.array([1, 2, 2, 31, 40, None], "Int64")}))
     assert "3" in against_sql(spark, folder, "entropy_example3")[0]
+
+
+def test_code_comes_from_orders(spark, duck):
+    got = {q: QUERIES[q](spark, SF).collect() for q in ("constant_propagation", "constant_lifting", "extract_functions", "entry_points", "invocable_functions", "dynamic_trace", "function_example_index", "index_coverage")}
+    import zlib
+
+    years = duck.execute("select o_orderpriority, strftime(o_orderdate, '%Y'), strftime(min(o_orderdate), '%Y-%m-%d'), strftime(max(o_orderdate), '%Y-%m-%d'), count(*), regexp_replace(o_orderpriority, '[^A-Za-z ]', '', 'g') from orders group by 1, 2").fetchall()
+    entries = {(p, f"sales_{zlib.crc32(p.encode())}_{y}.py", k, e) for p, y, *_ in years for k, e in (("main", ("main",)), ("static0", ("last",)), ("method0", ("Sales", "share")))}
+    entries |= {(p, f"test_sales_{zlib.crc32(p.encode())}_{y}.py", "unittest", ("test_days",)) for p, y, *_ in years}
+    assert {(r.repo_id, r.path, r.kind, tuple(r.entry)) for r in got["entry_points"]} == entries
+    static = {(p, f"sales_{zlib.crc32(p.encode())}_{y}.py", fn, (x,)) for p, y, a, b, *_ in years for fn, x in (("leap", a), ("label", b))}
+    static |= {(p, f"test_sales_{zlib.crc32(p.encode())}_{y}.py", "check", (x,)) for p, y, a, b, *_ in years for x in (a, b)}
+    got_static = {(r.repo_id, r.path, r.fn, tuple(r.args)) for r in got["constant_propagation"]}
+    assert static <= got_static
+    seen = {(r.fn, tuple(r.args)) for r in got["dynamic_trace"]}
+    assert {("leap", (a,)) for _, _, a, *_ in years} | {("label", (str(n),)) for *_, n, _ in years} | {("check", (b,)) for _, _, _, b, *_ in years} <= seen
+    assert seen <= {(r.fn, tuple(r.args)) for r in got["function_example_index"]}
+    assert {tuple(r.args)[0] for r in got["constant_lifting"]} >= {a for _, _, a, *_ in years} | {f" {x}" for *_, x in years}
+    assert len(got["extract_functions"]) == 8 * len(years) and got["index_coverage"][0].n_functions == 8 * len(years)
+    assert {r.fn for r in got["invocable_functions"] if r.origin == "code"} == {"leap", "label", "check"}
+    ids = [r.fn_id for r in got["invocable_functions"]]
+    assert len(ids) == len(set(ids)) and len({r.repo_id for r in got["invocable_functions"]}) > 1

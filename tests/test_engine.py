@@ -266,3 +266,25 @@ def test_tasks_and_results_have_no_plan_of_all_tables(spark):
     got = Engine(spark).invoke(one, calls)
     assert str(got._jdf.queryExecution().logical()).count("Union") == 0
     assert {r.fn_id for r in got.collect()} >= {"date", "words"}
+
+
+def test_native_functions_take_odd_values(spark):
+    """Numbers of more than 64 bits and names that come twice, each an error to Spark."""
+    from exemplar.functions.catalog import opened
+
+    top = str(2**64 - 1)
+    values = [("number", top, "number.oct"), ("number", str(2**64), "number.oct"), ("number", "1" * 30, "number.b36"), ("number", "f" * 17, "number.from_hex"), ("number", "0" * 30 + "ff", "number.from_hex"), ("colour", f"rgb({10**20}, 1, 2)", "colour.hex")]
+    values += [("json", '{"a": 1, "b": 3, "a": 2}', "json.a"), ("json", '{"a": {"b": 1}, "a.b": 2}', "json.a.b"), ("json", '{"a": {"b": {"c": 1}}}', "json.a.b.c"), ("json", None, "json.a"), ("json", "x", "json.a")]
+    df = spark.createDataFrame(values, "fn string, v string, path string")
+    got = {(r.v, r.path): r.x for f in ("number", "colour", "json") for r in df.where(F.col("fn") == f).select("v", "path", F.try_element_at(opened(f, F.col("v")), F.col("path")).alias("x")).collect()}
+    assert [got[v, p] for _, v, p in values] == ["1" + "7" * 21, None, None, None, "255", None, "1", "1", "1", None, None]
+
+
+def test_search_reads_tables_that_were_written(spark):
+    """The plan of the search holds no ranking, runs or mappings: one plan of all is too large for a small driver."""
+    maps = spark.createDataFrame([("m", "red", "warm"), ("m", "blue", "cold")], "map_id string, lhs string, rhs string")
+    rows = [("t", i, x, y, "train" if i < 2 else "test") for i, (x, y) in enumerate([("red", "warm"), ("blue", "cold"), ("red", "warm")])]
+    out = Engine(spark, mappings=maps).solve(spark.createDataFrame(rows, "task_id string, row_idx int, input string, output string, split string"))
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Window" not in plan and "LogicalRDD" not in plan and len(plan) < 10_000
+    assert [r.solved for r in out.where("l2_rank = 1").collect()] == [True]

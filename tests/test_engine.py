@@ -288,3 +288,14 @@ def test_search_reads_tables_that_were_written(spark):
     plan = out._jdf.queryExecution().optimizedPlan().toString()
     assert "Join" not in plan and "Window" not in plan and "LogicalRDD" not in plan and len(plan) < 10_000
     assert [r.solved for r in out.where("l2_rank = 1").collect()] == [True]
+
+
+def test_run_all_runs_the_whole_catalogue(spark):
+    """Conversions and functions of code have no arguments in the index of native functions, and are run all the same."""
+    code = spark.createDataFrame([("r", "v.py", "MIT License", "def vow(text):\n    return {'n': sum(c in 'aeiou' for c in text)}\n\n\ndef main():\n    return vow('two words')\n")], "repo_id string, path string, license string, source string")
+    e = Engine(spark).register("code", code)
+    rows = [("cm", i, x, y, "train" if i < 3 else "test") for i, (x, y) in enumerate([("1", "2.54"), ("10", "25.40"), ("100", "254.00"), ("7", "17.78")])]
+    ex = spark.createDataFrame(rows, "task_id string, row_idx int, input string, output string, split string")
+    asked = {r.fn_id for r in e.rank(ex, 5, ("none",)).collect()}
+    assert asked == {r.fn_id for r in e.catalog().collect()} and "convert_in_cm" in asked and any(f.startswith("code:") for f in asked)
+    assert [r.solved for r in e.solve(ex, rankers=("none",), system="run_all").where("array_contains(functions, 'convert_in_cm')").limit(1).collect()] == [True]

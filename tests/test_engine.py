@@ -299,3 +299,16 @@ def test_run_all_runs_the_whole_catalogue(spark):
     asked = {r.fn_id for r in e.rank(ex, 5, ("none",)).collect()}
     assert asked == {r.fn_id for r in e.catalog().collect()} and "convert_in_cm" in asked and any(f.startswith("code:") for f in asked)
     assert [r.solved for r in e.solve(ex, rankers=("none",), system="run_all").where("array_contains(functions, 'convert_in_cm')").limit(1).collect()] == [True]
+
+
+def test_all_programs_are_ranked_by_description_length(spark, monkeypatch):
+    from exemplar import queries
+
+    e = Engine(spark)
+    pairs = [("2", "2000.00"), ("3", "3000.00"), ("7", "7000.00"), ("5", "5000.00")]  # many units are a thousand of another
+    ex = spark.createDataFrame([("t", i, x, y, "train" if i < 3 else "test") for i, (x, y) in enumerate(pairs)], "task_id string, row_idx int, input string, output string, split string")
+    monkeypatch.setattr(queries, "engine", lambda *_, **__: e)
+    monkeypatch.setattr(queries, "_examples", lambda *_: ex)
+    got = queries.l2_description_length(spark, "").orderBy("rank").collect()
+    every = {r.program: r.bits for r in e.solve(ex, keep=None).collect()}
+    assert len(every) > 5 and {r.program: r.bits for r in got} == every and got[0].bits == min(every.values())

@@ -312,3 +312,21 @@ def test_all_programs_are_ranked_by_description_length(spark, monkeypatch):
     got = queries.l2_description_length(spark, "").orderBy("rank").collect()
     every = {r.program: r.bits for r in e.solve(ex, keep=None).collect()}
     assert len(every) > 5 and {r.program: r.bits for r in got} == every and got[0].bits == min(every.values())
+
+
+def test_reshape_ends_without_the_clock(spark, monkeypatch):
+    """Tables that cannot lead to the wanted column are left out, so hopeless tasks end; queries set no limit of their own."""
+    import time
+
+    from exemplar import queries
+
+    began = time.perf_counter()
+    hopeless = [("ab-12 c, d/e", "zq"), ("xy-34 f, g/h", "k3"), ("uv-56 i, j/k", "pp")]
+    far = [("a b-c d, e", "ecbad-bca,e"), ("f g-h i, j", "jhgfi-ghf,j"), ("k l-m n, o", "omlkn-lmk,o")]
+    assert not baselines.reshape(hopeless, hopeless[:1]) and not baselines.reshape([(x, y + y + y) for x, y in far], far[:1])
+    assert baselines.reshape([("a-b c", "cb"), ("d-e f", "fe"), ("g-h i", "ih")], [("j-k l", "lk")])
+    assert time.perf_counter() - began < 20
+    asked = []
+    monkeypatch.setattr(queries.baselines, "run", lambda ex, name, **options: asked.append((name, options)))
+    queries._system("reshape")(spark, "", spark.range(1))
+    assert asked == [("reshape", {})]

@@ -142,3 +142,15 @@ def test_code_comes_from_orders(spark, duck):
     assert {r.fn for r in got["invocable_functions"] if r.origin == "code"} == {"leap", "label", "check"}
     ids = [r.fn_id for r in got["invocable_functions"]]
     assert len(ids) == len(set(ids)) and len({r.repo_id for r in got["invocable_functions"]}) > 1
+
+
+def test_mappings_of_every_column(spark, tmp_path):
+    """Columns that no list had picked, keys that come twice, and nulls."""
+    import pandas as pd
+
+    part = pd.DataFrame({"p_partkey": pd.array([1, 1, 2, None], "Int64"), "p_name": ["a", "a", "b", None], "p_brand": ["x", "y", "x", "y"], "p_type": "t", "p_size": pd.array([5, 5, 6, 5], "Int32"), "p_retailprice": [1.5, 1.5, 2.0, None]})
+    folder = written(tmp_path, "part", part)
+    for n in "nation region customer supplier".split():
+        (tmp_path / f"{n}.parquet").symlink_to(f"{SF}/{n}.parquet")
+    got = "".join(against_sql(spark, folder, "mapping_mine"))
+    assert all(f"'{m}'" in got for m in ("part.p_partkey->p_name", "part.p_size->p_type", "geo.n_nationkey->r_regionkey", "supplier.s_suppkey->s_acctbal")) and "part.p_partkey->p_brand" not in got
